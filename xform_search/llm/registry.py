@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from xform_search.llm import decontam, sentencepiece_bpe
+from xform_search.llm import ctph, decontam, license_scan, sentencepiece_bpe, simhash
 from xform_search.llm.textkit import sql_words
 
 _BENCH_SQL = f"""
@@ -24,6 +24,9 @@ FROM d LEFT JOIN h USING (doc_id) LEFT JOIN t USING (doc_id)
 
 def queries() -> dict:
     return {
+        "op2_license_scan": license_scan.op2_license_scan,
+        "op6_simhash_near_dedup": simhash.op6_simhash_near_dedup,
+        "op8_document_fingerprints": ctph.op8_document_fingerprints,
         "op7_sentencepiece": sentencepiece_bpe.op7_sentencepiece,
         "op10_benchmark_decontamination": decontam.op10_benchmark_decontamination,
     }
