@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from xform_search.llm import ctph, decontam, license_scan, sentencepiece_bpe, simhash
+from xform_search.llm import ctph, decontam, language_id, license_scan, pii, sentencepiece_bpe, simhash
 from xform_search.llm.textkit import sql_words
 
 _BENCH_SQL = f"""
@@ -25,9 +25,11 @@ FROM d LEFT JOIN h USING (doc_id) LEFT JOIN t USING (doc_id)
 def queries() -> dict:
     return {
         "op2_license_scan": license_scan.op2_license_scan,
+        "op3_language_id": language_id.op3_language_id,
         "op6_simhash_near_dedup": simhash.op6_simhash_near_dedup,
         "op8_document_fingerprints": ctph.op8_document_fingerprints,
         "op7_sentencepiece": sentencepiece_bpe.op7_sentencepiece,
+        "op9_personal_data": pii.op9_personal_data,
         "op10_benchmark_decontamination": decontam.op10_benchmark_decontamination,
     }
 
