@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from xform_search.llm import ctph, decontam, language_id, license_scan, pii, sentencepiece_bpe, simhash
+from xform_search.llm import chat_format, ctph, decontam, language_id, license_scan, line_dedup, pii, sentencepiece_bpe, simhash
 from xform_search.llm.textkit import sql_words
 
 _BENCH_SQL = f"""
@@ -24,8 +24,10 @@ FROM d LEFT JOIN h USING (doc_id) LEFT JOIN t USING (doc_id)
 
 def queries() -> dict:
     return {
+        "op1_line_dedup": line_dedup.op1_line_dedup,
         "op2_license_scan": license_scan.op2_license_scan,
         "op3_language_id": language_id.op3_language_id,
+        "op5_chat_formatting": chat_format.op5_chat_formatting,
         "op6_simhash_near_dedup": simhash.op6_simhash_near_dedup,
         "op8_document_fingerprints": ctph.op8_document_fingerprints,
         "op7_sentencepiece": sentencepiece_bpe.op7_sentencepiece,
@@ -35,4 +37,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_benchmark_decontamination": _BENCH_SQL}
+    return {"op1_line_dedup": line_dedup.ORACLE_SQL, "op5_chat_formatting": chat_format.ORACLE_SQL, "op10_benchmark_decontamination": _BENCH_SQL}
