@@ -115,7 +115,9 @@ def shared_folder(spark) -> str:
 def cut(df):
     """The rows written to the shared folder and read back, so that a lost executor costs no recomputation."""
     shared_folder(df.sparkSession)
-    return df.checkpoint(eager=True)
+    kept = df.checkpoint(eager=True)
+    # fresh column identities: a checkpoint can't be renewed in a self-join if its constraints name columns it lacks
+    return kept.select(*[kept[f"`{c}`"].alias(c) for c in kept.columns])
 
 
 def sql_words(column: str) -> str:
