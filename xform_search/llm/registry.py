@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from xform_search.llm import chat_format, ctph, decontam, language_id, license_scan, line_dedup, pii, sentencepiece_bpe, simhash
+from xform_search.llm import chat_format, ctph, decontam, language_id, license_scan, line_dedup, pii, quality, sentencepiece_bpe, simhash
 from xform_search.llm.textkit import sql_words
 
 _BENCH_SQL = f"""
@@ -27,6 +27,7 @@ def queries() -> dict:
         "op1_line_dedup": line_dedup.op1_line_dedup,
         "op2_license_scan": license_scan.op2_license_scan,
         "op3_language_id": language_id.op3_language_id,
+        "op4_quality_classifier": quality.op4_quality_classifier,
         "op5_chat_formatting": chat_format.op5_chat_formatting,
         "op6_simhash_near_dedup": simhash.op6_simhash_near_dedup,
         "op8_document_fingerprints": ctph.op8_document_fingerprints,
