@@ -17,6 +17,7 @@ that share for all (0.5 without any); other columns are not read.
 from __future__ import annotations
 
 import re
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -51,10 +52,14 @@ Rule = tuple[Condition, ...]
 
 
 def with_statistics(docs: DataFrame) -> DataFrame:
-    """The rows with a struct column ``__s`` of the statistics of ``text``."""
-    rows = docs.withColumn("__x", F.coalesce(F.col("text").cast("string"), F.lit("")))
-    parts = [F.expr(_NAMED.sub(r"__\g<0>", sql)).cast("double").alias(name) for name, sql in STATISTICS.items()]
-    return rows.withColumn("__n", F.greatest(F.char_length("__x"), F.lit(1)).cast("double")).withColumn("__s", F.struct(*parts)).drop("__x", "__n")
+    """The rows with a column ``__s_name`` for each statistic of ``text``.
+
+    The statistics come out of a generator of one row, which a later filter on
+    the score can't pass: they are computed once for each text.
+    """
+    rows = docs.withColumn("__x", F.coalesce(F.col("text").cast("string"), F.lit(""))).withColumn("__n", F.greatest(F.char_length("__x"), F.lit(1)).cast("double"))
+    parts = [F.coalesce(F.expr(_NAMED.sub(r"__\g<0>", sql)).cast("double"), F.lit(0.0)).alias(f"__s_{name}") for name, sql in STATISTICS.items()]
+    return rows.select(*docs.columns, F.inline(F.array(F.struct(*parts))))
 
 
 # ------------------------------------------------------------------ fitting
@@ -165,14 +170,14 @@ class RuleEnsemble:
         z = z / scale
         # the penalty is chosen on a fourth of the rows
         part = np.random.default_rng(SEED + 1).random(len(y)) < 0.25
-        best, w, b = (np.inf, 0.0), np.zeros(z.shape[1]), float(np.log(share / (1 - share)))
-        for penalty in (0.03, 0.015, 0.008, 0.004, 0.002, 0.001, 0.0005):
+        w, b, losses = np.zeros(z.shape[1]), float(np.log(share / (1 - share))), {}
+        for penalty in (0.03, 0.015, 0.008, 0.004, 0.002, 0.001):
             w, b = lasso(z[~part], y[~part], penalty, (w, b))
             p = np.clip(1 / (1 + np.exp(-(z[part] @ w + b))), 1e-6, 1 - 1e-6)
-            loss = -(y[part] * np.log(p) + (1 - y[part]) * np.log(1 - p)).mean() if part.any() else penalty
-            if loss < best[0] - 1e-4:
-                best = (loss, penalty)
-        w, b = lasso(z, y, best[1] or 0.01, (np.zeros(z.shape[1]), float(np.log(share / (1 - share)))), 800)
+            losses[penalty] = -(y[part] * np.log(p) + (1 - y[part]) * np.log(1 - p)).mean() if part.any() else penalty
+        # the sparsest of those that are about as good as the best
+        penalty = max(k for k, x in losses.items() if x <= 1.1 * min(losses.values()) + 0.003)
+        w, b = lasso(z, y, penalty, (np.zeros(z.shape[1]), float(np.log(share / (1 - share)))), 800)
         return RuleEnsemble([(r, float(k)) for r, k in zip(rules, w / scale, strict=True) if abs(k) > 1e-6], float(b))
 
     def score(self, x: np.ndarray) -> np.ndarray:
@@ -181,16 +186,12 @@ class RuleEnsemble:
             total += k * holds(r, x)
         return 1 / (1 + np.exp(-total))
 
-    def column(self, struct: str = "__s"):
+    def column(self):
         """The score as a column over the statistics."""
         total = F.lit(self.constant)
         for rule, weight in self.rules:
-            all_ = None
-            for f, above, at in rule:
-                value = F.col(f"{struct}.{NAMES[f]}")
-                one = value > at if above else value <= at
-                all_ = one if all_ is None else all_ & one
-            total = total + F.when(all_, F.lit(weight)).otherwise(F.lit(0.0))
+            parts = [F.col(f"__s_{NAMES[f]}") > at if above else F.col(f"__s_{NAMES[f]}") <= at for f, above, at in rule]
+            total = total + F.when(reduce(lambda a, b: a & b, parts), F.lit(weight)).otherwise(F.lit(0.0))
         return F.lit(1.0) / (F.lit(1.0) + F.exp(-total))
 
 
@@ -202,14 +203,14 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> RuleEnsembl
     chosen = good.where(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) <= F.lit(int(share * (1 << 30)))).orderBy(F.xxhash64("doc_id")).limit(sample)
     # at most `sample` rows of two numbers: small whatever the input
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id")
-    got = with_statistics(rows).select("doc_id", "quality", "__s.*").orderBy("doc_id").toLocalIterator()
-    table = np.array([[r["quality"], *(r[name] for name in NAMES)] for r in got], float).reshape(-1, 1 + len(NAMES))
+    got = with_statistics(rows).select("doc_id", "quality", *[f"__s_{n}" for n in NAMES]).orderBy("doc_id").toLocalIterator()
+    table = np.array([[r["quality"], *(r[f"__s_{n}"] for n in NAMES)] for r in got], float).reshape(-1, 1 + len(NAMES))
     return RuleEnsemble.fit(table[:, 1:], table[:, 0])
 
 
 def judge(docs: DataFrame, model: RuleEnsemble) -> DataFrame:
     """The rows with ``score`` and ``predicted``."""
-    scored = with_statistics(docs).withColumn("score", model.column()).drop("__s")
+    scored = with_statistics(docs).withColumn("score", model.column()).drop(*[f"__s_{n}" for n in NAMES])
     return scored.withColumn("predicted", F.when(F.col("score") >= CUT, 1).otherwise(0))
 
 
