@@ -140,7 +140,8 @@ def near_duplicates(docs: DataFrame, distance: int = DISTANCE, shingle: int = SH
     roots = groups.join(heads, groups["node"] == heads["fp"]).select("fp", "root", "head")
     least = roots.groupBy("root").agg(F.min("head").alias("least"))
     named = roots.join(least, "root").select("fp", "least")
-    final = heads.join(named, "fp", "left").select(F.col("fp"), F.coalesce("least", "head").alias("component_id"))
+    # written, so that the join below stands alone and a fingerprint of very many copies can be split
+    final = cut(heads.join(named, "fp", "left").select(F.col("fp"), F.coalesce("least", "head").alias("component_id")))
     return rows.join(final, "fp").select("doc_id", "fp", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
 
 
