@@ -3,13 +3,26 @@
 from __future__ import annotations
 
 
+def _parts():
+    from xform_search.catalog import search
+
+    return [search.catalog()]
+
+
 def queries() -> dict:
-    return {}
+    return {name: query for own, _ in _parts() for name, query in own.items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {name: sql() if callable(sql) else sql for _, own in _parts() for name, sql in own.items()}
 
 
 def flagship(spark, sf_dir: str):
-    raise NotImplementedError
+    """Nearest rows to affine subspaces: method, index and sketch chosen from the table."""
+    from xform_search.catalog.search import K, shown, subspaces
+    from xform_search.plans.planner import VectorTable
+    from xform_search.plans.reduce import subspace_min_dist
+    from xform_search.sources.features import embeddings
+
+    table = VectorTable.of(embeddings(spark, sf_dir))
+    return shown(table.search([subspace_min_dist(i, s, K) for i, s in enumerate(subspaces())], K))
