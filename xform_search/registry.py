@@ -4,9 +4,9 @@ from __future__ import annotations
 
 
 def _parts():
-    from xform_search.catalog import search
+    from xform_search.catalog import relational, search
 
-    return [search.catalog()]
+    return [search.catalog(), relational.catalog()]
 
 
 def queries() -> dict:
