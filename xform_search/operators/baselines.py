@@ -33,7 +33,7 @@ def l2_buckets(vectors: DataFrame, family: GaussianHash, per_table: int) -> Data
 def l2_candidates(rows: DataFrame, family: GaussianHash, per_table: int, targets: dict[int, np.ndarray], n_probe: int) -> DataFrame:
     probes = [(q, t, b) for q, y in targets.items() for t, b in probe_sequence(family.raw(y[None, :])[0], family.drawn[1], family.width, per_table, n_probe)]
     wanted = rows.sparkSession.createDataFrame(probes, "qid long, tbl int, bucket long")
-    return rows.join(F.broadcast(wanted), ["tbl", "bucket"]).select("qid", "id").distinct()
+    return rows.join(F.broadcast(wanted), ["tbl", "bucket"]).groupBy("qid", "id").agg(F.min("tbl").alias("first_table"))
 
 
 def drift(a: np.ndarray, b: np.ndarray) -> float:
@@ -121,7 +121,11 @@ def good_delta(data: DataFrame, reach: float | None = None) -> float:
 
 
 def search_cosine_map(data: DataFrame, queries: list[TransformQuery], k: int, delta: float, tables: int = 20, per_table: int = 1, width: float = 1.0, n_probe: int = 4, seed: int = 42) -> DataFrame:
-    """Weighted queries by hashing the cosine map; both sides are scaled to length one for the hash."""
+    """Weighted queries by hashing the cosine map; both sides are scaled to one length for the hash."""
+    return verify(cosine_candidates(data, queries, delta, tables, per_table, width, n_probe, seed), data, queries, k)
+
+
+def cosine_candidates(data: DataFrame, queries: list[TransformQuery], delta: float, tables: int = 20, per_table: int = 1, width: float = 1.0, n_probe: int = 4, seed: int = 42) -> DataFrame:
     d = queries[0].d
     mapped = cosine_map(usable(data, d), delta).select("id", "vec")
     length = float(np.sqrt(d))
@@ -131,8 +135,7 @@ def search_cosine_map(data: DataFrame, queries: list[TransformQuery], k: int, de
         w = t.diag
         y = cosine_query(w, np.divide(t.q, w, out=np.zeros_like(t.q), where=w != 0), delta)
         targets[t.qid] = y / max(1e-300, np.linalg.norm(y)) * length
-    found = l2_candidates(l2_buckets(mapped, family, per_table), family, per_table, targets, n_probe)
-    return verify(found, data, queries, k)
+    return l2_candidates(l2_buckets(mapped, family, per_table), family, per_table, targets, n_probe)
 
 
-__all__ = ["RebuildSearcher", "cosine_map", "cosine_query", "drift", "good_delta", "l2_buckets", "l2_candidates", "per_job_search", "search_cosine_map", "topk"]
+__all__ = ["RebuildSearcher", "cosine_candidates", "cosine_map", "cosine_query", "drift", "good_delta", "l2_buckets", "l2_candidates", "per_job_search", "search_cosine_map", "topk"]

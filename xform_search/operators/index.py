@@ -230,18 +230,21 @@ def _inline(index, queries, k, n_probe, min_hits, filtered, how):
     return topk(found.select("qid", "id", "dist"), k)
 
 
-def tables_to_recall(index: KernelAgnosticIndex, queries: list[TransformQuery], truth: DataFrame, n_probe: int = 8, **how) -> DataFrame:
-    """(tables, recall, selectivity) for every number of tables, from one pass: the first table that finds a pair decides."""
-    found = candidates(index, queries, n_probe, **how)
+def curve(found: DataFrame, truth: DataFrame, tables: int, n: int, queries: int) -> DataFrame:
+    """(tables, recall, selectivity) for every number of tables; ``found``: qid, id, first_table."""
     good = found.join(truth.select("qid", "id"), ["qid", "id"], "left_semi").groupBy("first_table").agg(F.count("*").alias("good"))
     seen = found.groupBy("first_table").agg(F.count("*").alias("seen"))
-    spark = index.rows.sparkSession
-    every = spark.range(index.tables).select(F.col("id").cast("int").alias("first_table"))
+    every = found.sparkSession.range(tables).select(F.col("id").cast("int").alias("first_table"))
     # one row for each table: at most a few hundred
     running = Window.orderBy("first_table").rowsBetween(Window.unboundedPreceding, 0)
-    n, t = index.data.count(), truth.count()
+    t = truth.count()
     rows = every.join(seen, "first_table", "left").join(good, "first_table", "left").na.fill(0)
-    return rows.select((F.col("first_table") + 1).cast("long").alias("tables"), (F.sum("good").over(running) / F.lit(max(1, t))).alias("recall"), (F.sum("seen").over(running) / F.lit(max(1, n * len(queries)))).alias("selectivity"))
+    return rows.select((F.col("first_table") + 1).cast("long").alias("tables"), (F.sum("good").over(running) / F.lit(max(1, t))).alias("recall"), (F.sum("seen").over(running) / F.lit(max(1, n * queries))).alias("selectivity"))
+
+
+def tables_to_recall(index: KernelAgnosticIndex, queries: list[TransformQuery], truth: DataFrame, n_probe: int = 8, **how) -> DataFrame:
+    """The curve of an index from one pass: the first table that finds a pair decides."""
+    return curve(candidates(index, queries, n_probe, **how), truth, index.tables, index.data.count(), len(queries))
 
 
 def tune_tables(index: KernelAgnosticIndex, queries: list[TransformQuery], truth: DataFrame, target: float, n_probe: int = 8) -> int:

@@ -4,9 +4,9 @@ from __future__ import annotations
 
 
 def _parts():
-    from xform_search.catalog import relational, search
+    from xform_search.catalog import relational, search, workloads
 
-    return [search.catalog(), relational.catalog()]
+    return [search.catalog(), relational.catalog(), workloads.catalog()]
 
 
 def queries() -> dict:
