@@ -177,9 +177,19 @@ def weighted_sweep(spark, sf, d: int = 62, tables: int = 60, n_probe: int = 4):
 
 
 def hash_timing(spark, sf, dims=(32, 64, 128, 256, 512, 1024, 4096), count: int = 256):
-    """Microseconds for one hash of one point, spectral and dense, over blocks of hashed document vectors."""
+    """Microseconds for one hash of one point over hashed document vectors: spectral, dense in blocks (one matrix
+    product for all points) and dense one point at a time, as a hash without batches has it."""
     texts = spark.read.parquet(f"{sf}/documents.parquet").select(F.col("doc_id").alias("id"), "text").orderBy("doc_id").limit(count)
     out = []
+
+    def fastest(act, times: int = 5):
+        best = np.inf
+        for _ in range(times):
+            began = time.perf_counter()
+            act()
+            best = min(best, time.perf_counter() - began)
+        return best
+
     for d in dims:
         x = np.array([r["vec"] for r in features.hashed_text(texts, d).select("vec").collect()], float)
         row = {}
@@ -187,14 +197,11 @@ def hash_timing(spark, sf, dims=(32, 64, 128, 256, 512, 1024, 4096), count: int
             family = H.QuadHash(d, functions, 1.0, kind)
             _ = family.parts
             family.raw(x[:8])
-            best = np.inf
-            for _ in range(3):
-                began = time.perf_counter()
-                family.raw(x)
-                best = min(best, time.perf_counter() - began)
-            row[kind] = best / len(x) / functions * 1e6
-        out.append((d, row["spectral"], row["dense"], row["dense"] / row["spectral"]))
-    return spark.createDataFrame(out, "d long, spectral_us double, dense_us double, ratio double")
+            row[kind] = fastest(lambda family=family: family.raw(x)) / len(x) / functions * 1e6
+        z = family.parts[0][0]
+        row["single"] = fastest(lambda z=z: [float(p @ z @ p) for p in x[:64]], 3) / len(x[:64]) * 1e6
+        out.append((d, row["spectral"], row["dense"], row["single"], row["dense"] / row["spectral"], row["single"] / row["spectral"]))
+    return spark.createDataFrame(out, "d long, spectral_us double, dense_us double, dense_single_us double, ratio double, ratio_single double")
 
 
 def scaling(spark, sf, dims=(62, 126, 254, 510, 1022)):

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+from functools import lru_cache
+
 import numpy as np
 import pyarrow as pa
 
-#: Bytes of float64 vectors that a kernel works on at once.
-BLOCK_BYTES = 16 << 20
+#: Bytes of float64 vectors that a kernel works on at once, and that a transform keeps in cache.
+BLOCK_BYTES, CACHE_BYTES = 16 << 20, 1 << 18
 
 
 def block_of(array: pa.ListArray, d: int) -> np.ndarray:
@@ -15,24 +17,47 @@ def block_of(array: pa.ListArray, d: int) -> np.ndarray:
 
 
 def blocks(batches, column: str, d: int, width: int = 0):
-    """(batch slice, block) of bounded size; ``width``: numbers per row that the kernel makes besides."""
+    """(batch slice, block) of bounded size; ``width``: numbers per row that the kernel makes besides. Rows with a null coordinate are left out."""
     rows = max(1, BLOCK_BYTES // (8 * (d + width)))
     for batch in batches:
         for at in range(0, batch.num_rows, rows):
             part = batch.slice(at, rows)
-            yield part, block_of(part.column(column), d)
+            values = part.column(column).flatten()
+            if values.null_count:
+                good = np.asarray(values.is_valid()).reshape(part.num_rows, d).all(axis=1)
+                part = part.filter(pa.array(good))
+            if part.num_rows:
+                yield part, block_of(part.column(column), d)
+
+
+@lru_cache(maxsize=32)
+def _signs(n: int) -> np.ndarray:
+    """The normalised Hadamard matrix of order n."""
+    h = np.ones((1, 1))
+    while len(h) < n:
+        h = np.block([[h, h], [h, -h]])
+    return h / np.sqrt(n)
 
 
 def fwht(block: np.ndarray) -> np.ndarray:
-    """Rows of the block times the normalised Hadamard matrix; the width is a power of two."""
-    out, n = np.array(block, dtype=np.float64), block.shape[-1]
-    lead, half = out.shape[:-1], 1
-    while half < n:
-        view = out.reshape(*lead, n // (2 * half), 2, half)
-        low, high = view[..., 0, :] + view[..., 1, :], view[..., 0, :] - view[..., 1, :]
-        view[..., 0, :], view[..., 1, :] = low, high
-        half *= 2
-    return out / np.sqrt(n)
+    """Rows of the block times the normalised Hadamard matrix; the width is a power of two.
+
+    The matrix of order ab is the Kronecker product of those of orders a and b:
+    two small products over a chunk that stays in cache, d (a + b) in all.
+    """
+    n = block.shape[-1]
+    b = 1 << ((n.bit_length() - 1 + 1) // 2) if n > 64 else n
+    a = n // b
+    x = np.ascontiguousarray(block, dtype=np.float64).reshape(-1, n)
+    if a == 1:
+        return (x @ _signs(n)).reshape(block.shape)
+    out, step = np.empty_like(x), max(1, CACHE_BYTES // (8 * n))
+    left, right = _signs(a), _signs(b)
+    for at in range(0, len(x), step):
+        part = x[at : at + step]
+        inner = (part.reshape(-1, b) @ right).reshape(len(part), a, b)
+        np.matmul(left, inner, out=out[at : at + step].reshape(len(part), a, b))
+    return out.reshape(block.shape)
 
 
 def hadamard(n: int) -> np.ndarray:

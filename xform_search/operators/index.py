@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from xform_search.functions.linalg import blocks, padded
 from xform_search.operators.qhash import QuadHash, balanced_scale, best_shift, hashed
-from xform_search.operators.scan import Best, Stack, shipped, topk, usable, verify
+from xform_search.operators.scan import Best, Stack, complete, shipped, topk, verify
 from xform_search.operators.sketch import Sketch
 from xform_search.plans.reduce import TransformQuery, homogenize, homogenize_query, largest_norm, normalize, widen_query
 
@@ -113,7 +113,7 @@ def typical_width(reduced: DataFrame, family: QuadHash, queries: list[np.ndarray
 
 def build_index(data: DataFrame, d: int, tables: int = 50, per_table: int = 1, width="auto", kind: str = "spectral", layout: str = "inline", homogenized: bool = True, length: float | None = None, seed: int = 42) -> KernelAgnosticIndex:
     """Hashes every row once. ``homogenized=False`` serves queries with q = 0 only; ``length`` leaves head-room for rows to come."""
-    good = usable(data, d)
+    good = complete(data, d)
     shaped = homogenize(good) if homogenized else good.withColumn("vec", F.col("vec").cast("array<double>"))
     v = largest_norm(shaped) if length is None else length
     reduced = normalize(shaped, v)
@@ -149,7 +149,7 @@ def coded(reduced: DataFrame, data: DataFrame, index: KernelAgnosticIndex) -> Da
 def append_index(index: KernelAgnosticIndex, new: DataFrame) -> KernelAgnosticIndex:
     """The index with more rows; the old ones are not hashed again. New rows may not be longer than the index allows."""
     own = index.family.d - 1 - index.homogenized
-    good = usable(new, own)
+    good = complete(new, own)
     shaped = homogenize(good) if index.homogenized else good.withColumn("vec", F.col("vec").cast("array<double>"))
     if largest_norm(shaped) > index.length * (1 + 1e-9):
         raise ValueError("a new row is longer than the index allows; build a part of its own")
@@ -262,7 +262,7 @@ def disk_search(data: DataFrame, d: int, queries: list[TransformQuery], k: int,
     projections' space; ``project_tree``: the points nearest in any one
     projection. ``budget`` points are verified for each query.
     """
-    good = usable(data, d)
+    good = complete(data, d)
     shaped = homogenize(good)
     v = largest_norm(shaped) if length is None else length
     family = QuadHash(d + 2, projections, 1.0, kind, seed)

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from xform_search.functions.linalg import blocks, fwht, hadamard, pad, padded
+from xform_search.functions.linalg import CACHE_BYTES, blocks, fwht, hadamard, pad, padded
 
 
 def symmetric_gaussian(d: int, rng: np.random.Generator) -> np.ndarray:
@@ -108,9 +108,15 @@ class QuadHash:
         return out
 
     def rotate(self, x: np.ndarray, signs: np.ndarray) -> np.ndarray:
-        for s in signs:
-            x = fwht(x * s)
-        return x
+        """Three rounds of signs and transform, over chunks that stay in cache."""
+        step = max(1, CACHE_BYTES // (8 * x.shape[1]))
+        out = np.empty(x.shape)
+        for at in range(0, len(x), step):
+            part = x[at : at + step]
+            for s in signs:
+                part = fwht(part * s)
+            out[at : at + step] = part
+        return out
 
     def raw(self, x: np.ndarray) -> np.ndarray:
         """N x count of x'Zx."""
@@ -125,7 +131,7 @@ class QuadHash:
             return np.einsum("ij,ij->i", x @ p[0], y)
         if self.kind == "spectral":
             u = self.rotate(x, p[1])
-            return (u * (u if x is y else self.rotate(y, p[1]))) @ p[0]
+            return np.square(u) @ p[0] if x is y else (u * self.rotate(y, p[1])) @ p[0]
         if self.kind == "haar":
             return ((x @ p[1].T) * (y @ p[1].T)) @ p[0]
         if self.kind == "sampled":

@@ -69,7 +69,20 @@ def shipped(spark, value, size: int):
 
 
 def usable(data: DataFrame, d: int) -> DataFrame:
-    return data.where(F.col("vec").isNotNull() & (F.size("vec") == d) & ~F.exists("vec", lambda x: x.isNull()))
+    """Rows whose vectors have d coordinates; the kernels leave out those with a null among them."""
+    return data.where(F.col("vec").isNotNull() & (F.size("vec") == d))
+
+
+def complete(data: DataFrame, d: int) -> DataFrame:
+    """The same without null coordinates, for plans that stay in columns."""
+    return usable(data, d).where(~F.exists("vec", lambda x: x.isNull()))
+
+
+def vectors(data: DataFrame, *more: str) -> DataFrame:
+    """id (and more) and vec as floating-point arrays; floats and doubles go to the kernels as they are."""
+    kind = data.schema["vec"].dataType.elementType.typeName()
+    vec = F.col("vec") if kind in ("float", "double") else F.col("vec").cast("array<double>")
+    return data.select(*(more or ("id",)), vec.alias("vec"))
 
 
 def rejected(data: DataFrame, d: int) -> DataFrame:
@@ -128,7 +141,7 @@ def search_exact(data: DataFrame, queries: list[TransformQuery], k: int | None =
                 if len(best.id[j]):
                     yield pa.RecordBatch.from_arrays([pa.array(np.full(len(best.id[j]), qid)), pa.array(best.id[j]), pa.array(np.sqrt(best.score[j]))], schema=_FOUND)
 
-        found = usable(data, d).select("id", F.col("vec").cast("array<double>").alias("vec")).mapInArrow(run, FOUND)
+        found = vectors(usable(data, d)).mapInArrow(run, FOUND)
         own = topk(found, max(keep))
         if len(set(keep)) > 1:
             own = own.join(F.broadcast(data.sparkSession.createDataFrame([(q, x) for q, x in zip(stack.qids, keep, strict=True)], "qid long, keep int")), "qid").where("rank <= keep").drop("keep")
@@ -141,7 +154,7 @@ def verify(candidates: DataFrame, data: DataFrame, queries: list[TransformQuery]
     d = queries[0].d
     by_id = {t.qid: Stack([t]) for t in queries}
     get = shipped(data.sparkSession, by_id, sum(8 * s.rows.size for s in by_id.values() if s.rows is not None))
-    joined = candidates.select("qid", "id").join(usable(data, d).select("id", F.col("vec").cast("array<double>").alias("vec")), "id")
+    joined = candidates.select("qid", "id").join(vectors(usable(data, d)), "id")
 
     def run(batches):
         stacks = get()
@@ -171,7 +184,7 @@ def search_native(data: DataFrame, query: TransformQuery, k: int) -> DataFrame:
     from xform_search.functions.vectors import numbers, transformed_distance
 
     rows = F.array(*[numbers(r) for r in query.matrix])
-    scored = usable(data, query.d).select(F.lit(query.qid).cast("long").alias("qid"), "id", transformed_distance(rows, F.col("vec").cast("array<double>"), numbers(query.q)).alias("dist"))
+    scored = complete(data, query.d).select(F.lit(query.qid).cast("long").alias("qid"), "id", transformed_distance(rows, F.col("vec").cast("array<double>"), numbers(query.q)).alias("dist"))
     return topk(scored, k)
 
 
@@ -185,4 +198,4 @@ def project_dataset(data: DataFrame, u: np.ndarray) -> DataFrame:
             flat = pa.ListArray.from_arrays(pa.array(np.arange(0, y.size + 1, max(1, y.shape[1]), dtype=np.int32)), pa.array(y.ravel()))
             yield pa.RecordBatch.from_arrays([part.column("id"), flat], ["id", "vec"])
 
-    return usable(data, d).select("id", F.col("vec").cast("array<double>").alias("vec")).mapInArrow(run, "id long, vec array<double>")
+    return vectors(usable(data, d)).mapInArrow(run, "id long, vec array<double>")

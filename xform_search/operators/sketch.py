@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from xform_search.functions.linalg import blocks
-from xform_search.operators.scan import Best, Stack, passes, sampled, shipped, topk, usable
+from xform_search.operators.scan import Best, Stack, passes, sampled, shipped, topk, usable, vectors
 from xform_search.plans.reduce import TransformQuery
 
 #: d -> rows of the sketch, for dimensions with a known good value.
@@ -76,7 +76,7 @@ def scored_survivors(data: DataFrame, queries: list[TransformQuery], sketch: Ske
                     dist = np.sqrt(exact[j].squared(best.extra[j])[:, 0])
                     yield pa.RecordBatch.from_arrays([pa.array(np.full(len(dist), qid)), pa.array(best.id[j]), pa.array(np.sqrt(best.score[j])), pa.array(dist)], schema=_SURVIVORS)
 
-        found = usable(data, d).select("id", F.col("vec").cast("array<double>").alias("vec")).mapInArrow(run, SURVIVORS)
+        found = vectors(usable(data, d)).mapInArrow(run, SURVIVORS)
         own = topk(found, keep, "estimate").withColumnRenamed("rank", "place")
         out = own if out is None else out.unionByName(own)
     return out

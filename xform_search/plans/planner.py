@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from xform_search.functions.linalg import blocks
 from xform_search.functions.vectors import squared_norm
 from xform_search.operators.index import build_index, search_cascade, search_index
-from xform_search.operators.scan import rejected, sampled, search_exact, usable
+from xform_search.operators.scan import complete, rejected, sampled, search_exact, usable, vectors
 from xform_search.operators.sketch import Sketch, calibrated_keep, default_rows, search_sketch
 from xform_search.plans.reduce import TransformQuery
 
@@ -49,7 +49,7 @@ class VectorTable:
         rows = data.withColumnsRenamed({id: "id", vec: "vec"}) if (id, vec) != ("id", "vec") else data
         d = (rows.where(F.col("vec").isNotNull()).agg(F.mode(F.size("vec")).alias("d")).first()["d"]) or 0
         x = F.col("vec").cast("array<double>")
-        s = usable(rows, d).agg(F.count("*").alias("n"), F.max(squared_norm(x)).alias("hi"), F.min(squared_norm(x)).alias("lo")).first()
+        s = complete(rows, d).agg(F.count("*").alias("n"), F.max(squared_norm(x)).alias("hi"), F.min(squared_norm(x)).alias("lo")).first()
         return VectorTable(rows, d, s["n"], float(np.sqrt(s["hi"] or 0)), float(np.sqrt(s["lo"] or 0)))
 
     def rejected(self) -> DataFrame:
@@ -99,5 +99,5 @@ def snr_profile(data: DataFrame, queries: list[TransformQuery], share: float = 1
             n += len(x)
         yield pa.RecordBatch.from_arrays([pa.array([t.qid for t in queries]), pa.array(total), pa.array([n] * len(ms))], ["qid", "s", "n"])
 
-    rows = usable(data if share >= 1 else sampled(data, share), d).select("id", F.col("vec").cast("array<double>").alias("vec"))
+    rows = vectors(usable(data if share >= 1 else sampled(data, share), d))
     return rows.mapInArrow(run, "qid long, s double, n long").groupBy("qid").agg((F.sum("s") / F.sum("n")).alias("snr"))
