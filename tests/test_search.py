@@ -73,7 +73,14 @@ def test_sketch_is_exact_at_full_budget_and_grows_with_it(data, points, queries)
     got = [sum(len(set(v) & truth[q]) for q, v in found(sketch.search_sketch(data, dense, 10, 4, keep)).items()) for keep in (10, 60, 300)]
     assert got == sorted(got) and got[-1] == 30
     sure = found(sketch.search_sketch(data, dense, 10, 8, None, "calibrated", recall=0.95))
-    assert sum(len(set(v) & truth[q]) for q, v in sure.items()) >= 21
+    assert sum(len(set(v) & truth[q]) for q, v in sure.items()) >= 25
+    assert 10 <= sketch.calibrated_keep(data, dense, sketch.Sketch(8), 10, 0.9) <= 300
+
+
+def test_merging_in_two_steps_changes_nothing(data, queries, monkeypatch):
+    want = found(scan.search_exact(data, queries, 7))
+    monkeypatch.setattr(scan, "MERGE_FROM", 2)
+    assert found(scan.search_exact(data, queries, 7)) == want
 
 
 def test_index_layouts_agree_and_more_probes_find_more(data, points, queries):

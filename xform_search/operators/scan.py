@@ -17,6 +17,8 @@ from xform_search.plans.reduce import TransformQuery
 
 #: Bytes of query matrices that one pass carries; more queries take more passes.
 QUERY_BYTES = 64 << 20
+#: Shuffle partitions from which the tasks' best rows are merged in two steps.
+MERGE_FROM = 1000
 
 
 class Stack:
@@ -116,10 +118,19 @@ FOUND = "qid long, id long, dist double"
 _FOUND = pa.schema([("qid", pa.int64()), ("id", pa.int64()), ("dist", pa.float64())])
 
 
-def topk(found: DataFrame, k: int | None = None, by: str = "dist") -> DataFrame:
-    """The best of each query with ranks; ``k`` or the column ``k`` bounds them."""
+def topk(found: DataFrame, k: int, by: str = "dist") -> DataFrame:
+    """The best k of each query with ranks.
+
+    Every task sends its own best, so the rows of a query grow with the tasks;
+    where these are many, parts of them are merged first.
+    """
+    parts = int(found.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    if parts >= MERGE_FROM:
+        salt = F.pmod(F.xxhash64("id"), F.lit(int(parts**0.5)))
+        first = Window.partitionBy("qid", "salt").orderBy(by, "id")
+        found = found.withColumn("salt", salt).withColumn("rank", F.row_number().over(first)).where(F.col("rank") <= k).drop("salt", "rank")
     ranked = found.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy(by, "id")))
-    return ranked.where(F.col("rank") <= (k if k is not None else F.col("k")))
+    return ranked.where(F.col("rank") <= k)
 
 
 def search_exact(data: DataFrame, queries: list[TransformQuery], k: int | None = None) -> DataFrame:

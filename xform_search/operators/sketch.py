@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from xform_search.functions.linalg import blocks
-from xform_search.operators.scan import Best, Stack, passes, sampled, shipped, topk, usable, vectors
+from xform_search.operators.scan import FOUND, Best, Stack, passes, sampled, shipped, topk, usable, vectors
 from xform_search.plans.reduce import TransformQuery
 
 #: d -> rows of the sketch, for dimensions with a known good value.
@@ -82,10 +82,14 @@ def scored_survivors(data: DataFrame, queries: list[TransformQuery], sketch: Ske
     return out
 
 
-def calibrated_keep(data: DataFrame, queries: list[TransformQuery], sketch: Sketch, k: int, recall: float, sample: float = 0.1) -> int:
-    """Survivors to keep for a target recall, from the ranks of the true best in a sample of the rows."""
+#: Rows of the sample that the number of survivors is estimated on.
+SAMPLE_ROWS = 20_000
+
+
+def calibrated_keep(data: DataFrame, queries: list[TransformQuery], sketch: Sketch, k: int, recall: float) -> int:
+    """Survivors to keep for a target recall, from the places of the true best in a bounded sample of the rows."""
     n = data.count()
-    share = min(1.0, max(sample, 20.0 * k / max(1, n)))
+    share = min(1.0, max(20.0 * k, min(0.1 * n, SAMPLE_ROWS)) / max(1, n))
     some = sampled(data, share).cache()
     size = max(1, some.count())
     ranked = scored_survivors(some, queries, sketch, size).withColumn("true_rank", F.row_number().over(Window.partitionBy("qid").orderBy("dist", "id")))
@@ -95,11 +99,50 @@ def calibrated_keep(data: DataFrame, queries: list[TransformQuery], sketch: Sket
     return int(min(n, max(k, math.ceil(place / size * n))))
 
 
+def thresholds(data: DataFrame, queries: list[TransformQuery], sketch: Sketch, k: int, recall: float) -> dict[int, float]:
+    """Estimates up to which rows must be scored for the target recall.
+
+    A pilot takes the 4k best estimates and scores them: its k-th exact length
+    is no less than the true one. A row that long has an estimate below the
+    chi-square quantile of the recall times it.
+    """
+    pilot = topk(scored_survivors(data, queries, sketch, 4 * k).select("qid", "id", "dist"), k)
+    reach = {r["qid"]: r["d"] for r in pilot.groupBy("qid").agg(F.max("dist").alias("d")).collect()}
+    factor = math.sqrt(chi_square_quantile(recall, sketch.rows) / sketch.rows)
+    return {t.qid: reach.get(t.qid, 0.0) * factor for t in queries}
+
+
+def search_below(data: DataFrame, queries: list[TransformQuery], sketch: Sketch, bounds: dict[int, float], k: int) -> DataFrame:
+    """The best k of the rows whose estimate stays within the query's bound: exact lengths in the same scan, k rows held per query."""
+    out = None
+    for group in passes(queries):
+        short, full, d = Stack([sketch.query(t) for t in group]), [Stack([t]) for t in group], group[0].d
+        limit = np.array([bounds[t.qid] for t in group]) ** 2
+        get = shipped(data.sparkSession, (short, full, limit), sum(8 * (0 if f.rows is None else f.rows.size) for f in full))
+
+        def run(batches, get=get, d=d):
+            s, exact, top = get()
+            best = Best(len(s.qids), [k] * len(s.qids))
+            for part, x in blocks(batches, "vec", d, len(s.rows)):
+                ids, score = part.column("id").to_numpy(), s.squared(x)
+                for j in range(len(s.qids)):
+                    at = np.flatnonzero(score[:, j] <= top[j] * (1 + 1e-12))
+                    if len(at):
+                        best.add(j, exact[j].squared(x[at])[:, 0], ids[at])
+            for j, qid in enumerate(s.qids):
+                if len(best.id[j]):
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(best.id[j]), qid)), pa.array(best.id[j]), pa.array(np.sqrt(best.score[j]))], ["qid", "id", "dist"])
+
+        own = topk(vectors(usable(data, d)).mapInArrow(run, FOUND), k)
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
 def search_sketch(data: DataFrame, queries: list[TransformQuery], k: int, rows: int | None = None, keep: int | None = None, rule: str = "keep", ratio: float = 1.5, recall: float = 0.8, seed: int = 42) -> DataFrame:
-    """Approximate best k. Rules for survivors: ``keep`` (that many), ``ratio`` (estimates up to ratio times the k-th), ``calibrated`` (as many as the target recall needs)."""
+    """Approximate best k. Rules for survivors: ``keep`` (that many), ``ratio`` (estimates up to ratio times the k-th), ``calibrated`` (estimates up to what the target recall needs, from a pilot)."""
     sketch = Sketch(rows or default_rows(queries[0].d), seed)
     if rule == "calibrated":
-        keep = calibrated_keep(data, queries, sketch, k, recall)
+        return search_below(data, queries, sketch, thresholds(data, queries, sketch, k, recall), k)
     keep = keep or 20 * k
     alive = scored_survivors(data, queries, sketch, keep)
     if rule == "ratio":
