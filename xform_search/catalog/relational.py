@@ -186,6 +186,8 @@ def _aggregates():
     both("agg_pivot", "SELECT * FROM (SELECT l_linestatus, l_returnflag, l_quantity FROM {lineitem}) PIVOT (sum(l_quantity) FOR l_returnflag IN ('A' AS a, 'N' AS n, 'R' AS r))", "SELECT l_linestatus, sum(l_quantity) FILTER (l_returnflag = 'A') AS a, sum(l_quantity) FILTER (l_returnflag = 'N') AS n, sum(l_quantity) FILTER (l_returnflag = 'R') AS r FROM lineitem GROUP BY l_linestatus")
     both("agg_unpivot", "SELECT s_suppkey, stack(2, 'nation', CAST(s_nationkey AS DOUBLE), 'balance', s_acctbal) AS (what, v) FROM {supplier}", "SELECT s_suppkey, 'nation' AS what, s_nationkey::DOUBLE AS v FROM supplier UNION ALL SELECT s_suppkey, 'balance', s_acctbal FROM supplier")
 
+    add("agg_histogram", lambda spark, sf: table(spark, sf, "events").groupBy("event_type").agg(F.histogram_numeric("value", F.lit(8)).alias("h")).select("event_type", F.size("h").cast("long").alias("bins"), F.round(F.aggregate("h", F.lit(0.0), lambda s, b: s + b["y"]), 0).cast("long").alias("n")), "SELECT event_type, 8::BIGINT AS bins, count(*) AS n FROM events GROUP BY event_type")
+
     def occupancy(spark, sf):
         from xform_search.catalog.search import index14
         from xform_search.operators.index import buckets
@@ -347,6 +349,25 @@ def _udfs():
 
     add("udf_udtf", tabled, lambda: S.best(f"SELECT 0 AS qid, id, sqrt({S.squared(S.mat(u), 'x', S.arr(q))}) AS d FROM ({S.emb(8)})", 10))
 
+    def probed(spark, sf):
+        """A table function that lists a raw hash value's nearest buckets, called once for each row of a lateral join."""
+        from pyspark.sql.functions import udtf
+
+        from xform_search.operators.index import probe_sequence
+
+        @udtf(returnType="place int, bucket long")
+        class ProbeBuckets:
+            def eval(self, raw: float, width: float, count: int):
+                for place, (_, bucket) in enumerate(probe_sequence(np.array([raw]), np.zeros(1), width, 1, count)):
+                    yield place, bucket
+
+        spark.udtf.register("probe_buckets", ProbeBuckets)
+        embeddings(spark, sf, 1).select("id", F.col("vec")[0].alias("v")).createOrReplaceTempView("probe_rows")
+        return spark.sql("SELECT id, CAST(p.place AS BIGINT) AS place, p.bucket FROM probe_rows, LATERAL probe_buckets(v, 0.05D, 3) p")
+
+    near = "CASE WHEN x[1] / 0.05e0 - floor(x[1] / 0.05e0) < 0.5 THEN {} ELSE {} END"
+    add("join_lateral_udtf", probed, f"SELECT id, place, floor(x[1] / 0.05e0)::BIGINT + CASE place WHEN 0 THEN 0 WHEN 1 THEN {near.format(-1, 1)} ELSE {near.format(1, -1)} END AS bucket FROM ({S.emb(1)}), (SELECT unnest(range(3)) AS place)")
+
     def parametrised(spark, sf):
         """The query matrix as a named parameter of SQL."""
         V.register(spark)
@@ -423,6 +444,22 @@ def _streams():
 
     add("stream_interval_join", interval_join, "SELECT q.event_id AS qid, f.event_id AS fid FROM events q JOIN events f ON q.user_id = f.user_id AND f.ts >= q.ts AND f.ts <= q.ts + INTERVAL 1 HOUR WHERE q.event_type = 'click' AND f.event_type = 'purchase'")
 
+    def job_state(spark, sf):
+        """Running count and total of each job, kept as state between batches."""
+        from pyspark.sql.streaming.state import GroupState
+
+        def step(key, frames, state: GroupState):
+            n, total = state.get if state.exists else (0, 0.0)
+            for rows in frames:
+                n, total = n + len(rows), total + float(rows["value"].sum())
+            state.update((n, total))
+            yield pd.DataFrame({"job": [key[0]], "n": [n], "total": [round(total, 4)]})
+
+        arriving = loops.stream_of(spark, sf, ev, ["user_id", "value"]).select((F.col("user_id") % 5).alias("job"), "value")
+        return loops.last_updates(arriving.groupBy("job").applyInPandasWithState(step, "job long, n long, total double", "n long, total double", "update", "NoTimeout"), "job")
+
+    add("stream_job_state", job_state, "SELECT user_id % 5 AS job, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1")
+
     def kernel_loop(spark, sf):
         """Batches of labelled rows arrive; each updates the kernel, and its version is kept with its drift."""
         data = embeddings(spark, sf, 14).cache()

@@ -46,6 +46,16 @@ def run_to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(stream.schema).parquet(folder)
 
 
+def last_updates(stream: DataFrame, key: str) -> DataFrame:
+    """The last row that an updating stream gives for each key."""
+    spark = stream.sparkSession
+    folder = work_folder(spark, "stream-updates")
+    act = lambda rows, batch: rows.withColumn("batch", F.lit(batch)).write.mode("append").parquet(folder)
+    stream.writeStream.outputMode("update").foreachBatch(act).option("checkpointLocation", work_folder(spark, "stream-log")).trigger(availableNow=True).start().awaitTermination()
+    rows = spark.read.parquet(folder)
+    return rows.groupBy(key).agg(F.max_by(F.struct(*stream.columns), "batch").alias("r")).select("r.*")
+
+
 def per_batch(stream: DataFrame, act) -> None:
     """Runs ``act(rows, batch)`` on each micro-batch until the stream has no more."""
     checkpoint = work_folder(stream.sparkSession, "stream-log")
