@@ -371,6 +371,32 @@ def test_pipeline_keeps_whole_tables(spark, tmp_path):
     assert all(rows[k]["decoded"] == docs[k] for k in range(30))
 
 
+def test_empty_tables_and_clashing_columns(spark, texts):
+    none = empty(spark)
+    assert license_scan.digest(license_scan.scan_licenses(none)).count() == 0
+    assert pii.digest(pii.find_personal_data(none)).count() == 0
+    assert language_id.identify(none, [("en", b"the and of")]).count() == 0
+    assert quality.judge(none, quality.RuleEnsemble([], 0.0)).count() == 0
+    names = ["keep", "key", "t", "n", "id", "mask", "head", "root", "__x1", "ids", "spans", "copies", "label"]
+    docs = table(spark, texts).select("*", *[F.lit(k).alias(c) for k, c in enumerate(names)])
+    bench = spark.createDataFrame([(1, "the of License MIT mit")], "item_id long, text string")
+    for made in (line_dedup.dedup_lines(docs), simhash.keep_one(docs), decontam.decontaminate(docs, bench)):
+        assert made.columns == docs.columns
+        rows = made.collect()
+        assert rows and all(r[c] == k for r in rows for k, c in enumerate(names))
+    assert simhash.near_duplicates(docs).count() == ctph.fingerprint_with_next(docs).count() == len(texts)
+
+
+def test_repeated_rows_and_null_ids(spark):
+    line = "a line that is long enough to count here"
+    rows = [(1, line + "\nshort"), (1, line + "\nshort"), (2, line), (None, line), (None, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [(r["doc_id"], r["text"]) for r in line_dedup.dedup_lines(docs).collect()]
+    assert sorted(got, key=str) == sorted([(1, "short"), (1, "short"), (2, ""), (None, line), (None, None)], key=str)
+    assert simhash.near_duplicates(docs).count() == ctph.fingerprint_with_next(docs).count() == 5
+    assert sorted((r["doc_id"] for r in simhash.keep_one(docs).collect()), key=str) == [1, 2, None, None]
+
+
 def test_queries_are_registered():
     import __spark_entry__ as entry
 

@@ -21,8 +21,9 @@ costs one row from there on. Then, for the distinct lines:
 Defined results: lines are cut at newlines and compared without outer spaces;
 lines under ``MIN_CHARS`` characters always stay; null texts stay null; rows
 that repeat doc_id and text count as one document and keep the same lines; a
-null doc_id comes before all others. Other columns pass through untouched;
-``n_chars`` follows the text where it is a column.
+null doc_id comes before all others. Other columns pass through untouched,
+whatever their names (those of the working columns begin with two
+underscores); ``n_chars`` follows the text where it is a column.
 """
 
 from __future__ import annotations
@@ -99,7 +100,7 @@ def kept_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True) -
     stay = firsts.select(*_ID)
     if near:
         stay = stay.join(near_lines(docs, firsts), list(_ID), "left_anti")
-    return stay.groupBy("__d", "__h").agg(F.collect_list("__p").alias("keep"))
+    return stay.groupBy("__d", "__h").agg(F.collect_list("__p").alias("__stay"))
 
 
 def dedup_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True, stats: bool = False) -> DataFrame:
@@ -107,8 +108,8 @@ def dedup_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True,
     kept = kept_lines(docs, min_chars, near)
     named = docs.withColumns({"__d": F.expr(_D), "__h": F.expr("xxhash64(text)")})
     joined = named.join(kept, ["__d", "__h"], "left").withColumn("__ls", F.split(F.col("text").cast("string"), "\n", -1))
-    stays = f"filter(__ls, (x, i) -> char_length(trim(x)) < {min_chars} OR array_contains(keep, i))"
-    joined = joined.withColumn("__keep", F.expr(f"CASE WHEN keep IS NULL THEN filter(__ls, x -> char_length(trim(x)) < {min_chars}) ELSE {stays} END"))
+    stays = f"filter(__ls, (x, i) -> char_length(trim(x)) < {min_chars} OR array_contains(__stay, i))"
+    joined = joined.withColumn("__keep", F.expr(f"CASE WHEN __stay IS NULL THEN filter(__ls, x -> char_length(trim(x)) < {min_chars}) ELSE {stays} END"))
     out = {"text": F.array_join("__keep", "\n")}
     if "n_chars" in docs.columns:
         out["n_chars"] = F.when(F.size("__keep") == F.size("__ls"), F.col("n_chars")).otherwise(F.char_length(F.array_join("__keep", "\n"))).cast(docs.schema["n_chars"].dataType)
