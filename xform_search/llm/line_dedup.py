@@ -55,8 +55,9 @@ def distinct_lines(lines: DataFrame) -> DataFrame:
 
 
 def sharing(rows: DataFrame, key: str) -> DataFrame:
-    """The rows whose key another row's line has too."""
-    many = rows.groupBy(key).agg(F.min(F.struct(*_ID)).alias("a"), F.max(F.struct(*_ID)).alias("z")).where("a <> z").select(key)
+    """The rows whose key another row's line has too. Lines are told apart by a hash of their place: numbers aggregate without a sort."""
+    place = F.xxhash64(*_ID)
+    many = rows.groupBy(key).agg(F.min(place).alias("a"), F.max(place).alias("z")).where("a <> z").select(key)
     return rows.join(many, key)
 
 
