@@ -66,13 +66,14 @@ def at_targets(found_curve, label: dict) -> list[tuple]:
     return out
 
 
-def rho_sweep(spark, sf, d: int = 62, rhos=(1, 3, 7, 15, 31), count: int = 10, tables: int = 100, n_probe: int = 6):
+def rho_sweep(spark, sf, d: int = 62, rhos=(1, 3, 7, 15, 31), count: int = 10, tables: int = 100, per_table: int = 8, n_probe: int = 8):
     """Selectivity of the index at each target recall, by dimension of the subspaces."""
     pool, data = pool_and_rest(embeddings(spark, sf, d))
     data = data.persist()
     n = data.count()
     k = 10 if n <= 1000 else 50
-    index = I.build_index(data, d, tables, 1, "auto", layout="inverted")
+    # many functions to a table: at a low signal each separates little
+    index = I.build_index(data, d, tables, per_table, "auto", layout="inverted")
     index.rows = index.rows.persist()
     out = []
     for rho in rhos:
@@ -323,7 +324,7 @@ def _register():
         return shown(scan.search_exact(data, qs, 5))
 
     add("w_wide_jobs", wide_jobs)
-    add("w_rho_sweep", lambda spark, sf: rho_sweep(spark, sf, count=4, tables=60, rhos=(1, 3, 7, 15)))
+    add("w_rho_sweep", lambda spark, sf: rho_sweep(spark, sf, count=4, rhos=(1, 3, 7, 15)))
     add("w_filter_cascade", lambda spark, sf: filter_and_cascade(spark, sf, count=4))
     add("w_d4094", lambda spark, sf: wide_spans(spark, sf, d=1022, rho=31, count=1))
     add("w_weighted", lambda spark, sf: weighted_sweep(spark, sf))
