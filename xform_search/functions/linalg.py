@@ -60,6 +60,30 @@ def fwht(block: np.ndarray) -> np.ndarray:
     return out.reshape(block.shape)
 
 
+@lru_cache(maxsize=64)
+def _factors(n: int, bits: int = 4) -> tuple[int, ...]:
+    """n as a product of powers of two of nearly equal size, each at most 2^bits."""
+    left = n.bit_length() - 1
+    parts = max(1, -(-left // bits))
+    return tuple(1 << ((left + i) // parts) for i in range(parts))
+
+
+def fwht_columns(block: np.ndarray, spare: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The normalised Hadamard matrix times the block, whose columns are the points: (result, the other buffer).
+
+    Both buffers are written. Each Kronecker factor acts along the long side of
+    the block, so that all products are wide and a point costs O(d log d).
+    """
+    n, w = block.shape
+    done = 1
+    for f in _factors(n):
+        rest = n // (done * f) * w
+        np.matmul(_signs(f), block.reshape(done, f, rest), out=spare.reshape(done, f, rest))
+        block, spare = spare, block
+        done *= f
+    return block, spare
+
+
 def hadamard(n: int) -> np.ndarray:
     return fwht(np.eye(n))
 

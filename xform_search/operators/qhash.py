@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from xform_search.functions.linalg import CACHE_BYTES, blocks, fwht, hadamard, pad, padded
+from xform_search.functions.linalg import CACHE_BYTES, blocks, fwht, fwht_columns, hadamard, pad, padded
 
 
 def symmetric_gaussian(d: int, rng: np.random.Generator) -> np.ndarray:
@@ -122,10 +122,28 @@ class QuadHash:
         """N x count of x'Zx."""
         x = pad(x, self.wide)
         out = np.empty((len(x), self.count))
+        if self.kind == "spectral":
+            self._spectral_into(x, out)
+            return out
         for t, p in enumerate(self.parts):
             out[:, t] = self._form(x, x, p)
         return out
 
+    def _spectral_into(self, x: np.ndarray, out: np.ndarray) -> None:
+        """All spectral hashes, chunk by chunk: a chunk, turned so that points are columns, stays in cache for every function."""
+        step = max(8, CACHE_BYTES // (8 * self.wide))
+        for at in range(0, len(x), step):
+            points = np.ascontiguousarray(x[at : at + step].T)
+            a, b = np.empty_like(points), np.empty_like(points)
+            for t, (spectrum, signs) in enumerate(self.parts):
+                np.multiply(points, signs[0][:, None], out=a)
+                a, b = fwht_columns(a, b)
+                for s in signs[1:]:
+                    a *= s[:, None]
+                    a, b = fwht_columns(a, b)
+                np.square(a, out=a)
+                out[at : at + step, t] = spectrum @ a
+
     def _form(self, x: np.ndarray, y: np.ndarray, p: tuple) -> np.ndarray:
         if self.kind in ("dense", "symmetric"):
             return np.einsum("ij,ij->i", x @ p[0], y)
