@@ -12,7 +12,7 @@ import uuid
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from xform_search.llm import decontam, line_dedup, quality, sentencepiece_bpe, simhash
+from xform_search.llm import decontam, line_dedup, near_copies, quality, sentencepiece_bpe, simhash
 from xform_search.llm.textkit import shared_folder
 
 
@@ -29,8 +29,8 @@ def drop_repeated_lines(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def keep_one_of_each_group(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near duplicates."""
-    return simhash.keep_one(docs)
+    """One document of each group of near copies: five-word shingles, Jaccard 0.8 or more."""
+    return simhash.keep_one(docs, near_copies.near_copies)
 
 
 def remove_benchmark_passages(spark, docs: DataFrame, sf_dir: str) -> DataFrame:

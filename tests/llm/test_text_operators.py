@@ -403,3 +403,39 @@ def test_queries_are_registered():
     names = entry.queries()
     assert [sum(n.startswith(f"op{k}_") for n in names) for k in range(1, 11)] == [1] * 10 and "pipeline" in names
     assert set(entry.oracle_sql()) <= set(names)
+
+
+def test_near_copies_stage_finds_every_pair_of_similarity_four_fifths(spark, texts):
+    import corpus_pipeline
+    from xform_search.llm import near_copies
+
+    rng = random.Random(31)
+    rows = [*texts]
+    for n in (4, 5, 6, 9, 40, 90, 300):
+        base = [f"w{rng.randrange(400)}" for _ in range(n)]
+        # scattered changes: about ten bits of a fingerprint, but a similarity on both sides of 0.8
+        for changes in (0, 1, 1, 2, 3, 4, 5, 6, 8):
+            own = list(base)
+            for i in rng.sample(range(n), min(n, changes * n // 90 + (changes > 0))):
+                own[i] = f"z{rng.randrange(10**6)}"
+            rows.append(" ".join(own))
+    passage = " ".join(f"p{k}" for k in range(12))
+    rows += [" ".join(f"q{rng.randrange(10**6)}" for _ in range(30)) + " " + passage for _ in range(30)]
+
+    def shingles(text):
+        w = re.findall(r"[^\x20\x09-\x0D]+", lower(text))
+        return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+
+    sets = [shingles(t) for t in rows]
+    root = list(range(len(rows)))
+    for i, j in combinations(range(len(rows)), 2):
+        both = len(sets[i] | sets[j])
+        if not both or 5 * len(sets[i] & sets[j]) >= 4 * both:
+            a, b = sorted((root[i], root[j]))
+            root = [a if r == b else r for r in root]
+    docs = table(spark, rows)
+    for crowded in (1, 64):
+        got = {r["doc_id"]: r["component_id"] for r in near_copies.near_copies(docs, crowded).collect()}
+        assert [got[k] for k in range(len(rows))] == root
+    assert {r["doc_id"] for r in corpus_pipeline.keep_one_of_each_group(spark, docs, "").collect()} == set(root)
+    assert corpus_pipeline.keep_one_of_each_group(spark, empty(spark), "").count() == 0

@@ -145,9 +145,9 @@ def near_duplicates(docs: DataFrame, distance: int = DISTANCE, shingle: int = SH
     return rows.join(final, "fp").select("doc_id", "fp", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
 
 
-def keep_one(docs: DataFrame) -> DataFrame:
-    """One row of each group of near duplicates, that with the smallest doc_id; of rows that repeat a doc_id, the least. Rows without doc_id stay."""
-    marked = cut(near_duplicates(docs))
+def keep_one(docs: DataFrame, find=near_duplicates) -> DataFrame:
+    """One row of each group of near duplicates (of ``find``: doc_id and component_id), that with the smallest doc_id; of rows that repeat a doc_id, the least. Rows without doc_id stay."""
+    marked = cut(find(docs))
     kept = docs.join(marked.where("doc_id <> component_id").select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
     repeated = cut(marked.groupBy("doc_id").count().where("count > 1 AND doc_id IS NOT NULL").select("doc_id"))
     if repeated.isEmpty():
