@@ -439,3 +439,14 @@ def test_near_copies_stage_finds_every_pair_of_similarity_four_fifths(spark, tex
         assert [got[k] for k in range(len(rows))] == root
     assert {r["doc_id"] for r in corpus_pipeline.keep_one_of_each_group(spark, docs, "").collect()} == set(root)
     assert corpus_pipeline.keep_one_of_each_group(spark, empty(spark), "").count() == 0
+
+
+def test_spans_of_repeated_and_null_ids_in_blocks(spark, monkeypatch):
+    items = [(k, " ".join(f"i{k}w{j}" for j in range(12))) for k in range(12)]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    rows = [(1, items[0][1]), (1, items[1][1] + " tail"), (1, "clean"), (None, items[2][1]), (None, "x y"), (None, None), (2, items[3][1]), (2, items[3][1])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    one = sorted((tuple(r) for r in decontam.contamination_spans(docs, bench).collect()), key=str)
+    monkeypatch.setattr(decontam.blocks, "__defaults__", (200,))
+    assert len(list(decontam.blocks(bench))) > 2
+    assert sorted((tuple(r) for r in decontam.contamination_spans(docs, bench).collect()), key=str) == one and len(one) == len(rows)

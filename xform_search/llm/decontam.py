@@ -16,13 +16,14 @@ nothing; further columns pass through ``decontaminate`` untouched.
 from __future__ import annotations
 
 import hashlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from xform_search.llm.textkit import Words, columns, pieces, texts_of
+from xform_search.llm.textkit import Words, columns, cut, pieces, texts_of
 
 WINDOW = 10
 #: Benchmark text a block may hold; a larger benchmark is searched block by block.
@@ -206,12 +207,12 @@ def merged(word: np.ndarray) -> list[tuple[int, int]]:
     """Runs of neighbouring words as [first, last + 1)."""
     if not len(word):
         return []
-    cut = np.flatnonzero(np.diff(word) > 1)
-    return list(zip(word[np.concatenate(([0], cut + 1))].tolist(), (word[np.concatenate((cut, [len(word) - 1]))] + 1).tolist(), strict=True))
+    gap = np.flatnonzero(np.diff(word) > 1)
+    return list(zip(word[np.concatenate(([0], gap + 1))].tolist(), (word[np.concatenate((gap, [len(word) - 1]))] + 1).tolist(), strict=True))
 
 
-def scan(batches, phrases: Phrases, keep_batches: bool):
-    """Yields (rows, spans, items, counts) for each finished shard; rows are record batches where they are kept, else doc_id columns."""
+def scan(batches, phrases: Phrases, keys: tuple[str, ...] = ()):
+    """Yields (rows, spans, items, counts) for each finished shard; rows are record batches, with only the key columns where keys are named."""
     shard, rows, counts, held, kept = Shard(phrases), [], [], 0, 0
 
     def flush():
@@ -229,9 +230,9 @@ def scan(batches, phrases: Phrases, keep_batches: bool):
     for piece in pieces(batches):
         words = Words(texts_of(piece))
         shard.add(words, len(counts))
-        rows.append(piece if keep_batches else piece.select(["doc_id"]))
+        rows.append(piece.select(list(keys)) if keys else piece)
         counts.extend(words.counts.tolist())
-        held += piece.nbytes if keep_batches else 0
+        held += 0 if keys else piece.nbytes
         if shard.size >= SHARD_SYMBOLS or len(counts) >= SHARD_DOCS or held >= SHARD_BYTES:
             held = 0
             yield flush()
@@ -252,29 +253,27 @@ def blocks(benchmark: DataFrame, limit: int = BLOCK_BYTES):
 SPANS = "doc_id long, n_words long, spans array<struct<first:long,last:long>>, items array<string>"
 
 
-def contamination_spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
-    """One row per document: its words, the merged word spans to remove ([first, last)), and the items found."""
-    out = None
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    docs = docs.withColumn("row", F.monotonically_increasing_id())
-    parts = []
-    for block in blocks(benchmark):
-        phrases = Phrases(block, window)
+def block_spans(docs: DataFrame, block: list[tuple], window: int, *keys: str) -> DataFrame:
+    """Per document its keys (longs), words, merged spans and items of one block."""
+    phrases = Phrases(block, window)
+    schema = pa.schema([*[(k, pa.int64()) for k in keys], ("n_words", pa.int64()), ("spans", pa.list_(pa.struct([("first", pa.int64()), ("last", pa.int64())]))), ("items", pa.list_(pa.string()))])
 
-        def run(batches, phrases=phrases):
-            schema = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("spans", pa.list_(pa.struct([("first", pa.int64()), ("last", pa.int64())]))), ("items", pa.list_(pa.string()))])
-            for rows, spans, items, counts in scan(batches, phrases, False):
-                ids = [i for r in rows for i in r.column("doc_id").to_pylist()]
-                yield columns(schema, {"doc_id": ids, "n_words": counts, "spans": [[{"first": a, "last": b} for a, b in s] for s in spans], "items": items})
-
-        parts.append(run)
-    if len(parts) == 1:
-        return docs.select("doc_id", "text").mapInArrow(parts[0], SPANS)
-    for run in parts:
-        own = docs.select("doc_id", "text").mapInArrow(run, SPANS)
+    def run(batches):
+        for rows, spans, items, counts in scan(batches, phrases, keys):
+            own = {k: [i for r in rows for i in r.column(k).to_pylist()] for k in keys}
+            yield columns(schema, own | {"n_words": counts, "spans": [[{"first": a, "last": b} for a, b in s] for s in spans], "items": items})
+
+    return docs.select(*keys, "text").mapInArrow(run, ", ".join([*[f"{k} long" for k in keys], *SPANS.split(", ")[1:]]))
+
+
+def merged_spans(docs: DataFrame, benchmark_blocks, window: int) -> DataFrame:
+    """__row, n_words, spans and items over all blocks, each found on the untouched texts (columns __row and text)."""
+    out = None
+    for block in benchmark_blocks:
+        own = cut(block_spans(docs, block, window, "__row"))
         out = own if out is None else out.unionByName(own)
-    # the blocks' spans of one document: an array of a document's own size
-    grouped = out.groupBy("doc_id").agg(
+    # the blocks' spans of one row: an array of a document's own size
+    grouped = out.groupBy("__row").agg(
         F.max("n_words").alias("n_words"),
         F.array_sort(F.flatten(F.collect_list("spans"))).alias("s"),
         F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"),
@@ -284,7 +283,24 @@ def contamination_spans(docs: DataFrame, benchmark: DataFrame, window: int = WIN
         "s", empty,
         lambda acc, x: F.when((F.size(acc) > 0) & (F.element_at(acc, -1)["last"] >= x["first"]), F.concat(F.slice(acc, 1, F.size(acc) - 1), F.array(F.struct(F.element_at(acc, -1)["first"].alias("first"), F.greatest(F.element_at(acc, -1)["last"], x["last"]).alias("last"))))).otherwise(F.concat(acc, F.array(x))),
     )
-    return grouped.select("doc_id", "n_words", joined.alias("spans"), "items")
+    return grouped.select("__row", "n_words", joined.alias("spans"), "items")
+
+
+def numbered(docs: DataFrame) -> DataFrame:
+    """The rows with a number each, written, so that every block sees the same numbers."""
+    return cut(docs.withColumn("__row", F.monotonically_increasing_id()))
+
+
+def contamination_spans(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
+    """One row per document: its words, the merged word spans to remove ([first, last)), and the items found."""
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    parts = blocks(benchmark)
+    first, second = next(parts), next(parts, None)
+    if second is None:
+        return block_spans(docs, first, window, "doc_id")
+    rows = numbered(docs)
+    found = merged_spans(rows, chain([first, second], parts), window)
+    return rows.select("__row", "doc_id").join(found, "__row").select("doc_id", "n_words", "spans", "items")
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
@@ -294,7 +310,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -
         phrases = Phrases(block, window)
 
         def run(batches, phrases=phrases):
-            for rows, spans, _, _ in scan(batches, phrases, True):
+            for rows, spans, _, _ in scan(batches, phrases):
                 at = 0
                 for piece in rows:
                     own = spans[at : at + piece.num_rows]
