@@ -450,3 +450,17 @@ def test_spans_of_repeated_and_null_ids_in_blocks(spark, monkeypatch):
     monkeypatch.setattr(decontam.blocks, "__defaults__", (200,))
     assert len(list(decontam.blocks(bench))) > 2
     assert sorted((tuple(r) for r in decontam.contamination_spans(docs, bench).collect()), key=str) == one and len(one) == len(rows)
+
+
+def test_decontamination_in_blocks_cuts_once(spark, monkeypatch):
+    # neighbouring items share six words, so a passage's rest would fall under the window if items were cut one after another
+    words = [f"w{j}" for j in range(80)]
+    items = [(k, " ".join(words[6 * k : 6 * k + 12])) for k in range(11)] + [(100, " ".join(f"c{j}" for j in range(12)))]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    rows = [" ".join(["aa", *words[:72], "zz"]), " ".join(words[3:21]), "c0 c1 c2 c3 c4 c5 " + items[4][1] + " c6 c7 c8 c9 c10 c11", items[0][1] + "\n" + items[100 - 90][1], None, "", "clean text"]
+    docs = table(spark, rows + rows[:2])
+    one = sorted((tuple(r) for r in decontam.decontaminate(docs, bench).collect()), key=str)
+    monkeypatch.setattr(decontam.blocks, "__defaults__", (120,))
+    assert len(list(decontam.blocks(bench))) > 2
+    made = decontam.decontaminate(docs, bench)
+    assert made.columns == docs.columns and sorted((tuple(r) for r in made.collect()), key=str) == one

@@ -304,12 +304,13 @@ def contamination_spans(docs: DataFrame, benchmark: DataFrame, window: int = WIN
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
-    """The documents without the text of the merged spans; ``n_chars`` follows where it is a column. Nulls stay."""
-    schema = docs.schema
-    for block in blocks(benchmark):
-        phrases = Phrases(block, window)
+    """The documents without the text of the merged spans of all items; ``n_chars`` follows where it is a column. Nulls stay."""
+    parts = blocks(benchmark)
+    first, second = next(parts), next(parts, None)
+    if second is None:
+        phrases = Phrases(first, window)
 
-        def run(batches, phrases=phrases):
+        def run(batches):
             for rows, spans, _, _ in scan(batches, phrases):
                 at = 0
                 for piece in rows:
@@ -317,8 +318,16 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -
                     at += piece.num_rows
                     yield without(piece, own) if any(own) else piece
 
-        docs = docs.mapInArrow(run, schema)
-    return docs
+        return docs.mapInArrow(run, docs.schema)
+    names, rows = docs.columns, numbered(docs)
+    found = merged_spans(rows, chain([first, second], parts), window).where("size(spans) > 0").select("__row", F.col("spans").alias("__spans"))
+
+    def cut_once(batches):
+        for piece in pieces(batches):
+            own = [[(x["first"], x["last"]) for x in s or ()] for s in piece.column("__spans").to_pylist()]
+            yield without(piece.select(names), own)
+
+    return rows.join(found, "__row", "left").select(*names, "__spans").mapInArrow(cut_once, docs.schema)
 
 
 def without(piece, spans) -> pa.RecordBatch:
