@@ -24,8 +24,8 @@ def keep_good(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_repeated_lines(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Lines that an earlier line equals or nearly equals are taken out of the texts."""
-    return line_dedup.dedup_lines(docs)
+    """Lines that an earlier line equals or nearly equals are taken out of the texts; the shortest must be equal, empty ones stay."""
+    return line_dedup.dedup_lines(docs, min_chars=1)
 
 
 def keep_one_of_each_group(spark, docs: DataFrame, sf_dir: str) -> DataFrame:

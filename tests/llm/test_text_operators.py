@@ -464,3 +464,12 @@ def test_decontamination_in_blocks_cuts_once(spark, monkeypatch):
     assert len(list(decontam.blocks(bench))) > 2
     made = decontam.decontaminate(docs, bench)
     assert made.columns == docs.columns and sorted((tuple(r) for r in made.collect()), key=str) == one
+
+
+def test_line_dedup_stage_drops_short_repeats(spark):
+    import corpus_pipeline
+
+    long = "a line that is long enough to be near another"
+    docs = ["one\n\ntwo\nx", "two\n\n one \nthree\n\nx", long + "\ntwa", long + "!\none"]
+    got = {r["doc_id"]: r["text"] for r in corpus_pipeline.drop_repeated_lines(spark, table(spark, docs), "").collect()}
+    assert [got[k] for k in range(4)] == [docs[0], "\nthree\n", long + "\ntwa", ""]

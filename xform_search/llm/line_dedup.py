@@ -19,7 +19,8 @@ costs one row from there on. Then, for the distinct lines:
 4. Each line and the earliest of its classes are verified by edit distance.
 
 Defined results: lines are cut at newlines and compared without outer spaces;
-lines under ``MIN_CHARS`` characters always stay; null texts stay null; rows
+lines under ``min_chars`` characters always stay, and those under
+``near_chars`` go only if an earlier line equals them; null texts stay null; rows
 that repeat doc_id and text count as one document and keep the same lines; a
 null doc_id comes before all others. Other columns pass through untouched,
 whatever their names (those of the working columns begin with two
@@ -44,12 +45,12 @@ def lines_of(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     return rows.select(*_ID, F.trim("t").alias("t")).where(F.char_length("t") >= min_chars)
 
 
-def distinct_lines(lines: DataFrame) -> DataFrame:
-    """The earliest place of each distinct line, its length and the keys of its halves."""
+def distinct_lines(lines: DataFrame, near_chars: int = MIN_CHARS) -> DataFrame:
+    """The earliest place of each distinct line and the keys of its halves; none for lines under ``near_chars``."""
     half = lambda n: f"shiftleft(1, char_length(bin({n} div 2)) - 1)"
     keyed = lines.withColumn("n", F.char_length("t")).withColumn("p", F.expr(half("(n - 1)"))).withColumn("q", F.expr(half("n")))
     ends = "xxhash64('a', {0}, left(t, {0})), xxhash64('z', {0}, right(t, {0}))"
-    keys = F.expr(f"CASE WHEN p = q THEN array({ends.format('p')}) ELSE array({ends.format('p')}, {ends.format('q')}) END")
+    keys = F.expr(f"CASE WHEN n < {near_chars} THEN cast(array() AS array<bigint>) WHEN p = q THEN array({ends.format('p')}) ELSE array({ends.format('p')}, {ends.format('q')}) END")
     hashed = keyed.select(F.struct(*_ID).alias("id"), F.expr("xxhash64(t)").alias("m1"), F.expr("xxhash64(7, t)").alias("m2"), keys.alias("keys"))
     return hashed.groupBy("m1", "m2").agg(F.min("id").alias("id"), F.min("keys").alias("keys")).select("id.*", "keys")
 
@@ -95,18 +96,18 @@ def near_lines(docs: DataFrame, firsts: DataFrame, block: int = BLOCK) -> DataFr
     return checked.select("id.*").distinct()
 
 
-def kept_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True) -> DataFrame:
+def kept_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True, near_chars: int = MIN_CHARS) -> DataFrame:
     """Per document (__d, __h) the places of its lines that stay, of those long enough to count."""
-    firsts = cut(distinct_lines(lines_of(docs, min_chars)))
+    firsts = cut(distinct_lines(lines_of(docs, min_chars), near_chars))
     stay = firsts.select(*_ID)
     if near:
         stay = stay.join(near_lines(docs, firsts), list(_ID), "left_anti")
     return stay.groupBy("__d", "__h").agg(F.collect_list("__p").alias("__stay"))
 
 
-def dedup_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True, stats: bool = False) -> DataFrame:
-    """The documents with repeated lines taken out; with ``stats`` also n_lines and n_removed."""
-    kept = kept_lines(docs, min_chars, near)
+def dedup_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True, stats: bool = False, near_chars: int = MIN_CHARS) -> DataFrame:
+    """The documents with repeated lines of ``min_chars`` and near-repeated ones of ``near_chars`` taken out; with ``stats`` also n_lines and n_removed."""
+    kept = kept_lines(docs, min_chars, near, near_chars)
     named = docs.withColumns({"__d": F.expr(_D), "__h": F.expr("xxhash64(text)")})
     joined = named.join(kept, ["__d", "__h"], "left").withColumn("__ls", F.split(F.col("text").cast("string"), "\n", -1))
     stays = f"filter(__ls, (x, i) -> char_length(trim(x)) < {min_chars} OR array_contains(__stay, i))"
