@@ -473,3 +473,18 @@ def test_line_dedup_stage_drops_short_repeats(spark):
     docs = ["one\n\ntwo\nx", "two\n\n one \nthree\n\nx", long + "\ntwa", long + "!\none"]
     got = {r["doc_id"]: r["text"] for r in corpus_pipeline.drop_repeated_lines(spark, table(spark, docs), "").collect()}
     assert [got[k] for k in range(4)] == [docs[0], "\nthree\n", long + "\ntwa", ""]
+
+
+def test_windows_find_what_whole_lines_hold():
+    field, rng = pii.fitted(), random.Random(5)
+    text = "on 12 may please write joe99 (at) example.com"
+    assert ("email", text.index("joe99"), len(text)) in pii.added_spans(text, [], field)
+    for country, size in (("FR", 23), ("PL", 24), ("MT", 27), ("XX", 30)):
+        body = "".join(rng.choice("0123456789") for _ in range(size))
+        value = f"{country}{98 - int(body + ''.join(str(int(c, 36)) for c in country) + '00') % 97:02d}{body}"
+        value = " ".join(value[k : k + 4] for k in range(0, len(value), 4))
+        text = f"please pay to IBAN {value} today"
+        assert ("iban", 19, 19 + len(value)) in pii.added_spans(text, [], field)
+    for _ in range(80):
+        line = "  ".join(pii.sentence(rng)[0] + " ".join(["word"] * rng.randrange(30)) for _ in range(3))
+        assert pii.added_spans(line, [], field) == field.decode(line, [m.span() for m in re.finditer(r"\S+", line)])

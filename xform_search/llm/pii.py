@@ -30,7 +30,8 @@ from pyspark.sql import functions as F
 from xform_search.llm.textkit import columns, pieces, texts_of
 
 KINDS = ("email", "ip", "card", "phone", "secret", "iban")
-MAX_TOKENS = 6
+#: An IBAN of 34 characters in groups of four has nine tokens.
+MAX_TOKENS = 9
 #: Generated sentences the field is fitted on, and passes over them.
 SENTENCES, PASSES, SEED = 350, 4, 11
 
@@ -302,11 +303,12 @@ def sentence(rng: random.Random) -> tuple[str, list[tuple[str, int, int]]]:
             spans.append(("email", len(text), len(text) + len(value)))
             text += value + " "
         elif roll < 0.33:
-            body = digits(18)
-            check = 98 - int(body + "131400") % 97
-            value = f"DE{check:02d}{body}"
+            country, size = rng.choice((("DE", 18), ("DE", 18), ("FR", 23), ("IT", 23), ("PL", 24), ("PT", 21), ("MT", 27), ("LC", 28), ("XX", 30)))
+            body = digits(size)
+            check = 98 - int(body + "".join(str(int(c, 36)) for c in country) + "00") % 97
+            value = f"{country}{check:02d}{body}"
             if rng.random() < 0.5:
-                value = " ".join(value[k : k + 4] for k in range(0, 22, 4))
+                value = " ".join(value[k : k + 4] for k in range(0, len(value), 4))
             text += rng.choice(("", "IBAN "))
             spans.append(("iban", len(text), len(text) + len(value)))
             text += value + " "
@@ -333,41 +335,49 @@ def fitted(sentences: int = SENTENCES, passes: int = PASSES, seed: int = SEED) -
 
 
 def added_spans(text: str, base: list[tuple[str, int, int]], field: Field) -> list[tuple[str, int, int]]:
-    """What the field finds beside the base spans."""
-    out, blocked = [], sorted((a, b) for _, a, b in base)
-    windows: list[list[int]] = []
-    for m in _TRIGGER.finditer(text):
-        # whitespace within MAX_TOKENS tokens of the trigger, within its line
-        if windows and m.start() < windows[-1][1]:
-            continue
-        low, high = m.start(), m.end()
-        for _ in range(MAX_TOKENS):
-            cut = max(text.rfind(" ", 0, low), text.rfind("\n", 0, low))
-            low = cut if cut > 0 and text[cut] == " " else cut + 1
-            if low == cut + 1 or low <= 0:
-                break
-        for _ in range(MAX_TOKENS):
-            right = _GAP.search(text, high)
-            high = right.start() if right else len(text)
-            if not right or right.group() == "\n":
-                break
-            high += 1
-        low = max(low, 0)
-        if windows and low < windows[-1][1]:
-            windows[-1][1] = max(high, windows[-1][1])
+    """What the field finds beside the base spans: what it finds in each stretch of a line between them."""
+    out, at = [], 0
+    for a, b in [*sorted((a, b) for _, a, b in base), (len(text), len(text))]:
+        while at < a:
+            end = text.find("\n", at, a)
+            end = a if end < 0 else end
+            if end - at >= 6:
+                out += stretch_spans(text, at, end, field)
+            at = end + 1 if end < a else a
+        at = max(at, b)
+    return out
+
+
+def stretch_spans(text: str, low: int, high: int, field: Field) -> list[tuple[str, int, int]]:
+    """The field's spans in a stretch, from windows of MAX_TOKENS tokens around every trigger; the outermost tokens of a window are in no candidate."""
+    triggers = _TRIGGER.finditer(text, low, high)
+    trigger = next(triggers, None)
+    out: list[tuple[str, int, int]] = []
+    if trigger is None:
+        return out
+    tokens: list[tuple[int, int]] = []
+    since = None
+    for m in _TOKEN.finditer(text, low, high):
+        tokens.append(m.span())
+        hot = False
+        while trigger is not None and trigger.start() < m.end():
+            hot, trigger = True, next(triggers, None)
+        if hot:
+            since = 0
+        elif since is None:
+            del tokens[:-MAX_TOKENS]
         else:
-            windows.append([low, high])
-    for low, high in windows:
-        at = low
-        for a, b in [*(x for x in blocked if x[0] < high and x[1] > low), (high, high)]:
-            if a - at >= 6:
-                tokens = [m.span() for m in _TOKEN.finditer(text, at, a)]
+            since += 1
+            if since == 2 * MAX_TOKENS:
                 out += field.decode(text, tokens)
-            at = max(at, b)
+                tokens, since = tokens[-MAX_TOKENS:], None
+        if trigger is None and since is None:
+            break
+    if since is not None:
+        out += field.decode(text, tokens)
     return out
 
 
-_GAP = re.compile(r"\s")
 FOUND = "doc_id long, base array<struct<kind:string,start:long,end:long>>, added array<struct<kind:string,start:long,end:long>>"
 
 
