@@ -488,3 +488,19 @@ def test_windows_find_what_whole_lines_hold():
     for _ in range(80):
         line = "  ".join(pii.sentence(rng)[0] + " ".join(["word"] * rng.randrange(30)) for _ in range(3))
         assert pii.added_spans(line, [], field) == field.decode(line, [m.span() for m in re.finditer(r"\S+", line)])
+
+
+def test_conversations_may_use_the_same_identifiers(spark):
+    import json
+
+    call = lambda *c: json.dumps({"tool_calls": [dict(zip(("id", "name", "arguments", "depends_on"), x, strict=False)) for x in c]})
+    rows = [
+        (1, 0, "assistant", call(("call_1", "calculate", {"expression": "1"}), ("call_2", "calculate", {"expression": "2"}, ["call_1"]))),
+        (1, 1, "tool", json.dumps({"tool_call_id": "call_1", "content": "one"})),
+        (2, 0, "assistant", call(("call_2", "calculate", {"expression": "3"}), ("call_1", "calculate", {"expression": "4"}, ["call_2"]))),
+        (2, 1, "tool", json.dumps({"tool_call_id": "call_2", "content": "three"})),
+        (3, 0, "tool", json.dumps({"tool_call_id": "call_1", "content": "stray"})),
+    ]
+    frame = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    got = {(r["conv_id"], r["call_id"]): (r["level"], r["status"], r["copies"], r["answers"]) for r in chat_format.link(*chat_format.parsed_messages(frame)).collect()}
+    assert got == {(1, "call_1"): (0, "linked", 1, 1), (1, "call_2"): (1, "open", 1, 0), (2, "call_2"): (0, "linked", 1, 1), (2, "call_1"): (1, "open", 1, 0), (3, "call_1"): (None, "orphan", 0, 1)}
