@@ -7,7 +7,7 @@ from xform_search.operators import baselines as B
 from xform_search.operators import dual as D
 from xform_search.operators import index as I
 from xform_search.operators import metrics as M
-from xform_search.operators import scan, sketch
+from xform_search.operators import scan, sketch, store
 from xform_search.plans import planner
 from xform_search.plans import reduce as R
 
@@ -159,3 +159,86 @@ def test_partial_scan_recall_is_about_its_share(data, queries):
     part = scan.search_partial(data, dense, 0.4, 50)
     recall = truth.join(part, ["qid", "id"], "left_semi").count() / truth.count()
     assert 0.2 < recall < 0.6
+
+
+def test_a_stored_index_is_opened_pruned_and_grows(spark, data, points, queries, tmp_path):
+    qs, path = queries[1:3], f"{tmp_path}/index"
+    plain = I.build_index(data, 14, 6, 1, 1.0, layout="inverted", length=2.0)
+    index = store.write_index(plain, path)
+    assert found(I.search_index(index, qs, 5)) == found(I.search_index(plain, qs, 5))
+    plan = I.candidates(store.open_index(spark, path), qs, 2)._jdf.queryExecution().toString()
+    assert "PartitionFilters: [cell" in plan and "mapInArrow" not in plan and "MapInArrow" not in plan
+    # rows deleted, and others appended without hashing the old ones
+    store.delete_stored(spark, path, data.where("id < 100"))
+    more = spark.createDataFrame([(900 + i, p.tolist()) for i, p in enumerate(points[:50])], "id long, vec array<double>")
+    grown = store.append_stored(spark, path, more)
+    ids = {r["id"] for r in I.buckets(grown).select("id").distinct().collect()}
+    assert ids == set(range(100, 300)) | set(range(900, 950))
+    small = store.compact(spark, path, f"{tmp_path}/smaller")
+    key = lambda i: sorted(tuple(r) for r in I.buckets(i).select("tbl", "bucket", "id").collect())
+    assert key(small) == key(grown) and found(I.search_index(small, qs, 5)) == found(I.search_index(grown, qs, 5))
+    with pytest.raises(Exception, match="already exists"):
+        store.write_index(plain, path)
+
+
+def test_the_planner_searches_stored_indexes(spark, data, points, queries, tmp_path):
+    table = planner.VectorTable.of(data)
+    dense = [t for t in queries if t.qid in (1, 2)]
+    index = store.write_index(I.build_index(data, 14, 8, 1, 50.0, layout="inverted"), f"{tmp_path}/wide")
+    want = {t.qid: brute(points, t, 5) for t in dense}
+    # buckets so wide that every row is found: both ways are exact then
+    assert found(table.search(dense, 5, "index", index=f"{tmp_path}/wide")) == want
+    sure = found(table.search(dense, 5, "cascade", recall=0.9999, index=index))
+    assert sum(len(set(v) & set(want[q])) for q, v in sure.items()) >= 9
+    odd = found(table.search(dense, 5, "index", where="id % 2 = 1", index=index))
+    assert all(i % 2 for v in odd.values() for i in v) and {len(v) for v in odd.values()} == {5}
+    # hashed once: the second search reads what the first has written
+    first = table.search(dense, 5, "index")
+    assert table.index(dense) is table.index(dense) and found(first) == found(table.search(dense, 5, "index"))
+
+
+def test_elided_index_and_norm_parts_find_all_at_full_width(data, points, queries):
+    table = planner.VectorTable.of(data)
+    assert table.one_length()
+    linear = [R.TransformQuery(0, queries[1].m, np.zeros(len(queries[1].q)), 5)]
+    index = table.index(linear, width=50.0)
+    assert index.family.d == 14 and found(I.search_index(index, linear, 5)) == {0: brute(points, linear[0], 5)}
+    parts = I.build_parts(data.selectExpr("id", "transform(vec, x -> x * (1 + id % 5)) AS vec"), 14, 3, tables=4, width=1e4, layout="inverted")
+    scaled = points * (1 + np.arange(300) % 5)[:, None]
+    assert [p.length for p in parts] == sorted(p.length for p in parts)
+    got = found(I.search_parts(parts, data.selectExpr("id", "transform(vec, x -> x * (1 + id % 5)) AS vec"), queries[1:3], 5))
+    assert got == {t.qid: brute(scaled, t, 5) for t in queries[1:3]}
+
+
+def test_thresholds_keep_what_the_cascade_finds(data, queries):
+    qs = queries[1:3]
+    inline = I.build_index(data, 14, 8, 1, 1.0, layout="inline")
+    inverted = I.build_index(data, 14, 8, 1, 1.0, layout="inverted")
+    s = sketch.Sketch(6)
+    open_ = {t.qid: 1e9 for t in qs}
+    want = found(I.search_index(inline, qs, 5))
+    assert found(I.search_cascade_below(inline, qs, 5, s, bounds=open_)) == found(I.search_cascade_below(inverted, qs, 5, s, bounds=open_)) == want
+    tight = {t.qid: 1.0 for t in qs}
+    assert found(I.search_cascade_below(inline, qs, 5, s, bounds=tight)) == found(I.search_cascade_below(inverted, qs, 5, s, bounds=tight))
+
+
+def test_lifted_points_give_the_spectral_values():
+    from xform_search.operators import qhash as H
+
+    x = np.random.default_rng(3).standard_normal((70, 24))
+    family = H.QuadHash(24, 40)
+    assert family.lifts and not H.QuadHash(24, 8).lifts
+    out = np.empty((70, 40))
+    family._spectral_into(np.pad(x, [(0, 0), (0, 8)]), out)
+    assert np.allclose(family.raw(x), out)
+
+
+def test_every_row_against_all_in_blocks(spark, data, points):
+    u = np.random.default_rng(8).standard_normal((6, 14))
+    y = points @ u.T
+    got = found(scan.search_rows(data, data, u, 3, block=64))
+    for i in (0, 17, 299):
+        d = np.linalg.norm(y - y[i], axis=1)
+        d[i] = np.inf
+        assert got[i] == np.argsort(d, kind="stable")[:3].tolist()
+    assert len(got) == 300 and scan.search_rows(data, data.limit(0), u, 3).count() == 0

@@ -14,10 +14,11 @@ from xform_search.operators import dual as D
 from xform_search.operators import index as I
 from xform_search.operators import metrics as M
 from xform_search.operators import qhash as H
-from xform_search.operators import scan, sketch
+from xform_search.operators import scan, sketch, store
 from xform_search.plans import planner
 from xform_search.plans import reduce as R
 from xform_search.sources.features import embeddings
+from xform_search.sources.folders import work_folder
 
 K, LONG = 10, 64
 LENGTH, TABLES, PER, WIDTH, PROBES = 2.0, 6, 2, 2.0, 6
@@ -401,6 +402,81 @@ SELECT (tbl + 1)::BIGINT AS tables, round((SELECT count(*) FROM c JOIN t USING (
         return I.buckets(index).select(F.col("tbl").cast("long").alias("tbl"), "bucket", "id")
 
     add("index_append", appended, _BUCKETS)
+
+    def stored(spark, sf):
+        """Written, appended to, deleted from and opened again; the lookup reads the probed cells."""
+        data, path = embeddings(spark, sf, 14), work_folder(spark, "stored")
+        store.write_index(index14(spark, sf, data=data.where("id % 3 <> 0")), path, 4)
+        store.append_stored(spark, path, data.where("id % 3 = 0"))
+        store.delete_stored(spark, path, data.where("id % 7 = 0"))
+        return shown(I.search_index(store.open_index(spark, path), qs, K, PROBES))
+
+    left = f"SELECT * FROM ({S.emb(14)}) WHERE id % 7 <> 0"
+    add("stored_index_topk", stored, lambda: S.within(pairs(), left, qs, K))
+
+    def compacted(spark, sf):
+        data, path = embeddings(spark, sf, 14), work_folder(spark, "stored")
+        store.write_index(index14(spark, sf, data=data), path, 4)
+        store.delete_stored(spark, path, data.where("id % 7 = 0"))
+        index = store.compact(spark, path, work_folder(spark, "compacted"))
+        return I.buckets(index).select(F.col("tbl").cast("long").alias("tbl"), "bucket", "id")
+
+    add("stored_index_compact", compacted, lambda: f"SELECT * FROM ({_BUCKETS()}) WHERE id % 7 <> 0")
+
+    # other families and reductions: probes that don't depend on the data, so the twins can name them
+    def variant(kind, homogenized, widened, asked, source, length):
+        d = 14 + homogenized + widened
+        fam = H.QuadHash(d, TABLES * PER, WIDTH, kind, 7)
+        shape = I.KernelAgnosticIndex(None, None, fam, TABLES, PER, length, homogenized, "inverted", widened)
+        rows = S.reduced(source, length, homogenized) if widened else f"SELECT id, x AS y FROM ({source})"
+        hit = f"SELECT qid, id FROM ({S.buckets(rows, fam, PER)}) JOIN {S.probes(shape.probes(asked, PROBES))} USING (tbl, bucket) GROUP BY qid, id"
+        return S.within(hit, source, asked, K)
+
+    add("index_topk_dense", lambda spark, sf: shown(I.search_index(index14(spark, sf, kind="dense"), qs, K, PROBES)), lambda: variant("dense", True, True, qs, S.emb(14), LENGTH))
+    planes = [R.hyperplane_query(i, a, K) for i, a in enumerate(spots(14, 4, 61))]
+
+    def plane_index(spark, sf):
+        index = I.build_index(embeddings(spark, sf, 14), 14, TABLES, PER, WIDTH, "spectral", "inverted", False, 1.5, 7)
+        return shown(I.search_index(index, planes, K, PROBES))
+
+    add("hyperplane_index_topk", plane_index, lambda: variant("spectral", False, True, planes, S.emb(14), 1.5))
+    unit = f"SELECT id, list_transform(x, lambda v: v / sqrt(list_dot_product(x, x))) AS x FROM ({S.emb(14)})"
+
+    def elided(spark, sf):
+        """Rows of one length and targets of zero: neither coordinate is appended."""
+        data = embeddings(spark, sf, 14).withColumn("len", V.norm(F.col("vec"))).select("id", F.expr("transform(vec, x -> x / len)").alias("vec"))
+        index = I.build_index(data, 14, TABLES, PER, WIDTH, "spectral", "inverted", False, 1.0, 7, widened=False)
+        return shown(I.search_index(index, planes, K, PROBES))
+
+    add("index_topk_elided", elided, lambda: variant("spectral", False, False, planes, unit, 1.0))
+    lengths = [1.2, 1.6]
+
+    def parted(spark, sf):
+        data = embeddings(spark, sf, 14)
+        parts = I.build_parts(data, 14, 2, lengths, tables=TABLES, per_table=PER, width=WIDTH, layout="inverted", seed=7)
+        return shown(I.search_parts(parts, data, qs, K, PROBES))
+
+    def parted_sql():
+        half = f"(SELECT quantile_cont(sqrt(list_dot_product(x, x)), 0.5) FROM ({S.emb(14)}))"
+        hits = []
+        for length, test in zip(lengths, ("<=", ">"), strict=True):
+            shape = I.KernelAgnosticIndex(None, None, family(), TABLES, PER, length, True, "inverted")
+            rows = S.reduced(f"SELECT * FROM ({S.emb(14)}) WHERE sqrt(list_dot_product(x, x)) {test} {half}", length)
+            hits.append(f"SELECT qid, id FROM ({S.buckets(rows, family(), PER)}) JOIN {S.probes(shape.probes(qs, PROBES))} USING (tbl, bucket) GROUP BY qid, id")
+        return S.within(" UNION ALL ".join(f"SELECT * FROM ({h})" for h in hits), S.emb(14), qs, K)
+
+    add("norm_parts_topk", parted, parted_sql)
+    reach = {t.qid: 1.5 + 0.5 * t.qid for t in qs}
+
+    def below(layout):
+        return lambda spark, sf: shown(I.search_cascade_below(index14(spark, sf, layout), qs, K, sketch.Sketch(2), bounds=reach, n_probe=PROBES))
+
+    def below_sql():
+        est = f"SELECT p.qid, p.id, sqrt({S.squared('m', 'x', 'q')}) AS e FROM ({pairs()}) p JOIN ({S.emb(14)}) USING (id) JOIN {S.asked(sketched(qs, 2))} a USING (qid)"
+        return S.within(f"SELECT qid, id FROM ({est}) WHERE e <= 1.5 + 0.5 * qid", S.emb(14), qs, K)
+
+    add("cascade_below_topk", below("inline"), below_sql)
+    add("cascade_below_topk_inverted", below("inverted"), below_sql)
     g = general(LONG, 3, 40, 31)
 
     def alive_sql(rows, keep):
@@ -418,8 +494,17 @@ SELECT (tbl + 1)::BIGINT AS tables, round((SELECT count(*) FROM c JOIN t USING (
         lambda spark, sf: shown(sketch.search_sketch(embeddings(spark, sf), g, K, 15, 100, "ratio", 1.2)),
         lambda: S.within(f"SELECT qid, id FROM (SELECT *, max(CASE WHEN n <= {K} THEN e END) OVER (PARTITION BY qid) AS top FROM ({alive_sql(15, 100)})) WHERE e <= 1.2 * top", S.emb(LONG), g, K),
     )
-    add("sketch_calibrated", lambda spark, sf: shown(sketch.search_sketch(embeddings(spark, sf), g, K, 15, None, "calibrated")))
-    add("auto_search", lambda spark, sf: shown(planner.VectorTable.of(embeddings(spark, sf)).search(g, K)))
+
+    def calibrated_sql():
+        """The pilot of 4k survivors gives a length; all rows whose estimate stays within its share are scored."""
+        factor = S.num(np.sqrt(sketch.chi_square_quantile(0.8, 15) / 15) * (1 + 1e-12))
+        reached = f"SELECT qid, max(d) AS far FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY d, id) AS r FROM (SELECT p.qid, p.id, sqrt({S.squared('m', 'x', 'q')}) AS d FROM est p JOIN ({S.emb(LONG)}) USING (id) JOIN {S.asked(g)} a USING (qid) WHERE n <= {4 * K})) WHERE r <= {K} GROUP BY qid"
+        return f"WITH est AS ({alive_sql(15, 10**9)}), far AS ({reached}) " + S.within(f"SELECT qid, id FROM est JOIN far USING (qid) WHERE e <= far * {factor}", S.emb(LONG), g, K)
+
+    add("sketch_calibrated", lambda spark, sf: shown(sketch.search_sketch(embeddings(spark, sf), g, K, 15, None, "calibrated")), calibrated_sql)
+    # a small table of 64 numbers with 40 rows to a query: the planner takes the calibrated sketch
+    add("auto_search", lambda spark, sf: shown(planner.VectorTable.of(embeddings(spark, sf)).search(g, K)), calibrated_sql)
+    add("auto_search_exact", lambda spark, sf: shown(planner.VectorTable.of(embeddings(spark, sf, 14)).search(qs, K)), lambda: S.exact(S.emb(14), qs, K))
     mn = [R.TransformQuery(i, s.a, np.zeros(len(s.a)), K) for i, s in enumerate(subspaces())]
     add(
         "snr_profile",
@@ -484,8 +569,37 @@ def _baselines():
             out = part if out is None else out.unionByName(part)
         return shown(out), s.log
 
-    add("lazy_rebuild_topk", lambda spark, sf: lazy(spark, sf)[0])
-    add("lazy_sketch_topk", lambda spark, sf: lazy(spark, sf, sketch.Sketch(6))[0])
+    def epochs():
+        """(query, kernel the index was built for, rebuilt) of the sequence."""
+        own, out = None, []
+        for sigma in drifting:
+            missed = own is None or B.drift(sigma, own) > 0.25
+            own = sigma if missed else own
+            out.append((sigma, own, missed))
+        return out
+
+    lazy_queries = [R.mahalanobis_query(i, sigma, q, K) for i, (sigma, q) in enumerate(zip(drifting, spots(14, 5, 44), strict=True))]
+
+    def lazy_sql(sk=None):
+        parts = []
+        for i, (q, (_, own, _)) in enumerate(zip(spots(14, 5, 44), epochs(), strict=True)):
+            u = R.kernel_factor(own)
+            parts.append(l2_hits(0, u, H.GaussianHash(len(u), 6, 1.0, 5), q, 4, i))
+        found = " UNION ALL ".join(f"SELECT * FROM ({p})" for p in parts)
+        if sk is not None:
+            est = f"SELECT p.qid, p.id, sqrt({S.squared('m', 'x', 'q')}) AS e FROM ({found}) p JOIN ({S.emb(14)}) USING (id) JOIN {S.asked([sk.query(t) for t in lazy_queries])} a USING (qid)"
+            found = f"SELECT qid, id FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY e, id) AS n FROM ({est})) WHERE n <= 100"
+        return S.within(found, S.emb(14), lazy_queries, K)
+
+    add("lazy_rebuild_topk", lambda spark, sf: lazy(spark, sf)[0], lazy_sql)
+    add("lazy_sketch_topk", lambda spark, sf: lazy(spark, sf, sketch.Sketch(6))[0], lambda: lazy_sql(sketch.Sketch(6)))
+
+    def misses(spark, sf):
+        """Rebuilds of the lazy searcher over the drifting kernels."""
+        log = [(e["qid"], e["reindexed"]) for e in lazy(spark, sf)[1]]
+        return M.miss_ratio(spark.createDataFrame(log, "qid long, reindexed int")).select("qid", "misses", F.round("ratio", 6).alias("ratio"))
+
+    add("miss_ratio", misses, lambda: f"SELECT qid::BIGINT AS qid, (sum(r) OVER w)::BIGINT AS misses, round(sum(r) OVER w / count(*) OVER w, 6) AS ratio FROM {S.listed('v', [(i, int(m)) for i, (_, _, m) in enumerate(epochs())], 'qid, r')} WINDOW w AS (ORDER BY qid)")
     w = weighted("uniform", 14, 3, 45)
 
     def cosine_sql():
@@ -507,14 +621,14 @@ def _baselines():
 def _measures():
     qs = small_queries()
     truth = lambda spark, sf, k=20: scan.search_exact(embeddings(spark, sf, 14), qs, k)
-    found = lambda spark, sf: I.search_index(index14(spark, sf, "inline"), qs, 20, 3)
+    found = lambda spark, sf, k=20: I.search_index(index14(spark, sf, "inline"), qs, k, 3)
     t_sql, c_sql = (lambda k: S.exact(S.emb(14), qs, k)), (lambda: _candidates_sql(qs, 3))
-    f_sql = lambda: S.within(f"SELECT qid, id FROM ({c_sql()})", S.emb(14), qs, 20)
+    f_sql = lambda k=20: S.within(f"SELECT qid, id FROM ({c_sql()})", S.emb(14), qs, k)
     add(
         "recall_at_k",
-        lambda spark, sf: M.recall_at(found(spark, sf), truth(spark, sf), [1, 5, 10, 20]).select("k", F.round("recall", 6).alias("recall")),
-        lambda: f"""WITH t AS ({t_sql(20)}), f AS ({f_sql()}), m AS (SELECT t.qid, t.rank AS a, f.rank AS b FROM t LEFT JOIN f USING (qid, id))
-SELECT k::BIGINT AS k, round(avg(r), 6) AS recall FROM (SELECT k, qid, avg(CASE WHEN b <= k THEN 1.0 ELSE 0.0 END) AS r FROM m, (VALUES (1), (5), (10), (20)) v(k) WHERE a <= k GROUP BY k, qid) GROUP BY k""",
+        lambda spark, sf: M.recall_at(found(spark, sf, 100), truth(spark, sf, 100), [1, 5, 10, 20, 50, 100]).select("k", F.round("recall", 6).alias("recall")),
+        lambda: f"""WITH t AS ({t_sql(100)}), f AS ({f_sql(100)}), m AS (SELECT t.qid, t.rank AS a, f.rank AS b FROM t LEFT JOIN f USING (qid, id))
+SELECT k::BIGINT AS k, round(avg(r), 6) AS recall FROM (SELECT k, qid, avg(CASE WHEN b <= k THEN 1.0 ELSE 0.0 END) AS r FROM m, (VALUES (1), (5), (10), (20), (50), (100)) v(k) WHERE a <= k GROUP BY k, qid) GROUP BY k""",
     )
     n = "(SELECT count(*) FROM embeddings)"
     sel_sql = lambda: f"SELECT q.qid, coalesce(c.n, 0) AS verified, coalesce(c.n, 0) / {n} AS s FROM (SELECT unnest(range({len(qs)})) AS qid) q LEFT JOIN (SELECT qid, count(*) AS n FROM ({c_sql()}) GROUP BY qid) c USING (qid)"
@@ -535,12 +649,6 @@ SELECT k::BIGINT AS k, round(avg(r), 6) AS recall FROM (SELECT k, qid, avg(CASE
         lambda: f"""WITH t AS ({t_sql(20)}), f AS ({f_sql()}), r AS (SELECT t.qid, avg(CASE WHEN f.id IS NULL THEN 0.0 ELSE 1.0 END) AS recall FROM t LEFT JOIN f USING (qid, id) GROUP BY t.qid)
 SELECT r.qid, round(recall, 6) AS recall, round(s, 6) AS selectivity, CASE WHEN recall > 0 THEN round(s / recall, 6) END AS ratio FROM r JOIN ({sel_sql()}) USING (qid)""",
     )
-    log = [(i, int(i % 3 == 0 or i == 7)) for i in range(12)]
-    add(
-        "miss_ratio",
-        lambda spark, sf: M.miss_ratio(spark.createDataFrame(log, "qid long, reindexed int")).select("qid", "misses", F.round("ratio", 6).alias("ratio")),
-        lambda: f"SELECT qid::BIGINT AS qid, (sum(r) OVER w)::BIGINT AS misses, round(sum(r) OVER w / count(*) OVER w, 6) AS ratio FROM {S.listed('v', log, 'qid, r')} WINDOW w AS (ORDER BY qid)",
-    )
     add(
         "index_size",
         lambda spark, sf: spark.createDataFrame([(layout, index14(spark, sf, layout).rows.count(), index14(spark, sf, layout).size_bytes() // (1 if layout == "inline" else TABLES)) for layout in ("inline", "inverted")], "layout string, n_rows long, bytes long"),
@@ -564,8 +672,7 @@ SELECT r.qid, round(recall, 6) AS recall, round(s, 6) AS selectivity, CASE WHEN
         """Rows left after the hash, the sketch and the exact step."""
         index = index14(spark, sf)
         found = I.candidates(index, qs, PROBES).select("qid", "id")
-        kept = sketch.scored_survivors(index.data, qs, sketch.Sketch(2), 10_000_000).join(found, ["qid", "id"], "left_semi").select("qid", "id", "estimate")
-        kept = scan.topk(kept.withColumnRenamed("estimate", "dist"), 40)
+        kept = scan.verify(found, index.data, [sketch.Sketch(2).query(t) for t in qs], 40)
         parts = [(index.data.count() * len(qs), "all"), (found.count(), "hash"), (kept.count(), "sketch"), (min(kept.groupBy("qid").count().agg(F.sum(F.least("count", F.lit(K)))).first()[0] or 0, K * len(qs)), "exact")]
         return spark.createDataFrame([(s, int(c)) for c, s in parts], "stage string, n_rows long")
 

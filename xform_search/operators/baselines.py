@@ -15,7 +15,7 @@ from xform_search.operators.qhash import GaussianHash
 from xform_search.operators.index import combine, probe_sequence
 from xform_search.operators.scan import project_dataset, sampled, topk, usable, verify
 from xform_search.operators.sketch import Sketch
-from xform_search.plans.reduce import TransformQuery, mahalanobis_query
+from xform_search.plans.reduce import TransformQuery, kernel_factor, mahalanobis_query
 
 
 def l2_buckets(vectors: DataFrame, family: GaussianHash, per_table: int) -> DataFrame:
@@ -63,26 +63,38 @@ class RebuildSearcher:
     log: list[dict] = field(default_factory=list)
 
     def _rebuild(self, sigma: np.ndarray) -> None:
-        self.kernel, self.u = sigma, psd_factor(sigma)
+        self.kernel, self.u = sigma, kernel_factor(sigma)
         self.family = GaussianHash(len(self.u), self.tables * self.per_table, self.width, self.seed)
         if getattr(self, "rows", None) is not None:
             self.rows.unpersist()
         self.rows = l2_buckets(project_dataset(self.data, self.u), self.family, self.per_table).persist()
 
     def search(self, qid: int, sigma: np.ndarray, q: np.ndarray, k: int) -> DataFrame:
-        moved = np.inf if self.kernel is None else drift(sigma, self.kernel)
-        missed, began = moved > self.tau, time.perf_counter()
-        if missed:
-            self._rebuild(sigma)
-            self.rows.count()
-        built = time.perf_counter()
-        found = l2_candidates(self.rows, self.family, self.per_table, {qid: self.u @ q}, self.n_probe)
-        query = mahalanobis_query(qid, sigma, q, k)
-        if self.sketch is not None:
-            found = verify(found, self.data, [self.sketch.query(query)], self.keep).select("qid", "id")
-        out = verify(found, self.data, [query], k)
-        self.log.append({"qid": qid, "drift": None if np.isinf(moved) else moved, "reindexed": int(missed), "reindex_s": built - began})
-        return out
+        return next(self.search_run([(qid, sigma, q)], k))[1]
+
+    def search_run(self, queries, k: int):
+        """(candidates, results) for each run of the queries (qid, kernel, target) that one index serves; read them before the next run, which may rebuild."""
+        held: list[tuple[int, np.ndarray, np.ndarray]] = []
+        for qid, sigma, q in queries:
+            moved = np.inf if self.kernel is None else drift(sigma, self.kernel)
+            missed = moved > self.tau
+            if missed and held:
+                yield self._found(held, k)
+                held = []
+            began = time.perf_counter()
+            if missed:
+                self._rebuild(sigma)
+                self.rows.count()
+            self.log.append({"qid": qid, "drift": None if np.isinf(moved) else moved, "reindexed": int(missed), "reindex_s": time.perf_counter() - began if missed else 0.0})
+            held.append((qid, sigma, q))
+        if held:
+            yield self._found(held, k)
+
+    def _found(self, queries: list[tuple[int, np.ndarray, np.ndarray]], k: int) -> tuple[DataFrame, DataFrame]:
+        found = l2_candidates(self.rows, self.family, self.per_table, {qid: self.u @ q for qid, _, q in queries}, self.n_probe)
+        asked = [mahalanobis_query(qid, sigma, q, k) for qid, sigma, q in queries]
+        kept = found if self.sketch is None else verify(found, self.data, [self.sketch.query(t) for t in asked], self.keep).select("qid", "id")
+        return found, verify(kept, self.data, asked, k)
 
 
 def per_job_search(data: DataFrame, kernels: dict[int, np.ndarray], queries: list[tuple[int, int, np.ndarray]], k: int, tables: int = 8, per_table: int = 1, width: float = 1.0, n_probe: int = 4, seed: int = 42) -> DataFrame:

@@ -13,7 +13,7 @@ signal allows (a tenth and more of the rows) inline is the better one.
 from __future__ import annotations
 
 import heapq
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -22,8 +22,8 @@ from pyspark.sql import functions as F
 
 from xform_search.functions.linalg import blocks, padded
 from xform_search.operators.qhash import QuadHash, balanced_scale, best_shift, hashed
-from xform_search.operators.scan import Best, Stack, complete, shipped, topk, verify
-from xform_search.operators.sketch import Sketch
+from xform_search.operators.scan import Best, Stack, complete, shipped, topk, vectors, usable, verify
+from xform_search.operators.sketch import Sketch, chi_square_quantile
 from xform_search.plans.reduce import TransformQuery, homogenize, homogenize_query, largest_norm, normalize, widen_query
 
 MIX = 1_000_003
@@ -80,10 +80,18 @@ class KernelAgnosticIndex:
     length: float
     homogenized: bool
     layout: str
+    #: False where all rows have one length already, so that no coordinate needs to fill it.
+    widened: bool = True
+    #: Of a stored index: into how many cells each table is cut on disk; its rows have a column ``cell``.
+    cells: int = 0
+
+    @property
+    def d(self) -> int:
+        return self.family.d - self.widened - self.homogenized
 
     def reduced(self, t: TransformQuery) -> TransformQuery:
         t = homogenize_query(t) if self.homogenized else t
-        return widen_query(t)
+        return widen_query(t) if self.widened else t
 
     def raw_query(self, t: TransformQuery, shift="auto", scale="balanced") -> np.ndarray:
         m = self.reduced(t).matrix
@@ -111,25 +119,29 @@ def typical_width(reduced: DataFrame, family: QuadHash, queries: list[np.ndarray
     return float(2 * np.median(np.abs(x[:, None, :] - y[None, :, :]))) or 1.0
 
 
-def build_index(data: DataFrame, d: int, tables: int = 50, per_table: int = 1, width="auto", kind: str = "spectral", layout: str = "inline", homogenized: bool = True, length: float | None = None, seed: int = 42) -> KernelAgnosticIndex:
-    """Hashes every row once. ``homogenized=False`` serves queries with q = 0 only; ``length`` leaves head-room for rows to come."""
+def shaped(data: DataFrame, d: int, homogenized: bool, widened: bool, length: float | None) -> tuple[DataFrame, DataFrame, float]:
+    """(complete rows, rows as they are hashed, their length)."""
     good = complete(data, d)
-    shaped = homogenize(good) if homogenized else good.withColumn("vec", F.col("vec").cast("array<double>"))
-    v = largest_norm(shaped) if length is None else length
-    reduced = normalize(shaped, v)
-    wide = d + homogenized + 1
+    rows = homogenize(good) if homogenized else good.withColumn("vec", F.col("vec").cast("array<double>"))
+    v = largest_norm(rows) if length is None else length
+    return good, normalize(rows, v) if widened else rows, v
+
+
+def build_index(data: DataFrame, d: int, tables: int = 50, per_table: int = 1, width="auto", kind: str = "spectral", layout: str = "inline", homogenized: bool = True, length: float | None = None, seed: int = 42, widened: bool = True) -> KernelAgnosticIndex:
+    """Hashes every row once. ``homogenized=False`` serves queries with q = 0 only, ``widened=False`` rows of one length only; ``length`` leaves head-room for rows to come."""
+    good, reduced, v = shaped(data, d, homogenized, widened, length)
+    wide = d + homogenized + widened
     family = QuadHash(wide, tables * per_table, 1.0, kind, seed)
     if width == "auto":
         width = typical_width(reduced, family, [])
     family = QuadHash(wide, tables * per_table, float(width), kind, seed)
-    index = KernelAgnosticIndex(good, None, family, tables, per_table, v, homogenized, layout)
+    index = KernelAgnosticIndex(good, None, family, tables, per_table, v, homogenized, layout, widened)
     index.rows = coded(reduced, good, index)
     return index
 
 
 def coded(reduced: DataFrame, data: DataFrame, index: KernelAgnosticIndex) -> DataFrame:
-    family, per_table, d = index.family, index.per_table, index.family.d
-    own = d - 1 - index.homogenized
+    family, per_table, d, own = index.family, index.per_table, index.family.d, index.d
     ddl = "id long, vec array<double>, buckets array<long>"
 
     def run(batches):
@@ -146,23 +158,19 @@ def coded(reduced: DataFrame, data: DataFrame, index: KernelAgnosticIndex) -> Da
     return rows
 
 
-def append_index(index: KernelAgnosticIndex, new: DataFrame) -> KernelAgnosticIndex:
-    """The index with more rows; the old ones are not hashed again. New rows may not be longer than the index allows."""
-    own = index.family.d - 1 - index.homogenized
-    good = complete(new, own)
-    shaped = homogenize(good) if index.homogenized else good.withColumn("vec", F.col("vec").cast("array<double>"))
-    if largest_norm(shaped) > index.length * (1 + 1e-9):
+def fresh_rows(index: KernelAgnosticIndex, new: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(complete rows, their index rows) of rows to come; they may not be longer than the index allows."""
+    good, reduced, _ = shaped(new, index.d, index.homogenized, index.widened, index.length)
+    longest = largest_norm(homogenize(good) if index.homogenized else good.withColumn("vec", F.col("vec").cast("array<double>")))
+    if longest > index.length * (1 + 1e-9):
         raise ValueError("a new row is longer than the index allows; build a part of its own")
-    fresh = coded(normalize(shaped, index.length), good, index)
-    return KernelAgnosticIndex(index.data.unionByName(good, allowMissingColumns=True), index.rows.unionByName(fresh), index.family, index.tables, index.per_table, index.length, index.homogenized, index.layout)
+    return good, coded(reduced, good, index)
 
 
-def write_index(index: KernelAgnosticIndex, path: str) -> None:
-    """Inverted rows partitioned by table and sorted by bucket, so that a lookup reads few row groups; inline rows as they are."""
-    if index.layout == "inverted":
-        index.rows.repartition("tbl", F.pmod(F.col("bucket"), F.lit(16))).sortWithinPartitions("tbl", "bucket").write.mode("overwrite").partitionBy("tbl").parquet(path)
-    else:
-        index.rows.write.mode("overwrite").parquet(path)
+def append_index(index: KernelAgnosticIndex, new: DataFrame) -> KernelAgnosticIndex:
+    """The index with more rows; the old ones are not hashed again."""
+    good, fresh = fresh_rows(index, new)
+    return replace(index, data=index.data.unionByName(good, allowMissingColumns=True), rows=index.rows.unionByName(fresh))
 
 
 def buckets(index: KernelAgnosticIndex) -> DataFrame:
@@ -177,7 +185,11 @@ def candidates(index: KernelAgnosticIndex, queries: list[TransformQuery], n_prob
     spark = index.rows.sparkSession
     probes = [(q, t, b) for q, own in index.probes(queries, n_probe, **how).items() for t, b in own]
     wanted = spark.createDataFrame(probes, "qid long, tbl int, bucket long")
-    hit = buckets(index).join(F.broadcast(wanted), ["tbl", "bucket"])
+    rows = buckets(index)
+    if index.cells:
+        # only the cells of probed buckets are read
+        rows = rows.where(F.col("cell").isin(sorted({t * index.cells + b % index.cells for _, t, b in probes}))).drop("cell")
+    hit = rows.join(F.broadcast(wanted), ["tbl", "bucket"])
     return hit.groupBy("qid", "id").agg(F.count("*").alias("hits"), F.min("tbl").alias("first_table")).where(F.col("hits") >= min_hits)
 
 
@@ -190,13 +202,55 @@ def search_index(index: KernelAgnosticIndex, queries: list[TransformQuery], k: i
 
 def search_cascade(index: KernelAgnosticIndex, queries: list[TransformQuery], k: int, sketch: Sketch, keep: int, n_probe: int = 8, min_hits: int = 1, **how) -> DataFrame:
     """Index, then row sketch over what it finds, then exact distances of the ``keep`` best estimates of each task."""
-    return _inline(index, queries, k, n_probe, min_hits, (sketch, keep), how)
+    if index.layout == "inverted":
+        found = candidates(index, queries, n_probe, min_hits, **how)
+        return verify(verify(found, index.data, [sketch.query(t) for t in queries], keep).select("qid", "id"), index.data, queries, k)
+    return _inline(index, queries, k, n_probe, min_hits, (sketch, keep, None), how)
+
+
+def cascade_bounds(index: KernelAgnosticIndex, queries: list[TransformQuery], k: int, sketch: Sketch, recall: float, n_probe: int = 8, min_hits: int = 1, **how) -> dict[int, float]:
+    """Estimates up to which found rows must be scored: a pilot of 4k survivors gives a k-th length, the chi-square quantile the rest."""
+    pilot = search_cascade(index, queries, k, sketch, 4 * k, n_probe, min_hits, **how)
+    reach = {r["qid"]: r["d"] for r in pilot.groupBy("qid").agg(F.max("dist").alias("d")).collect()}
+    factor = float(np.sqrt(chi_square_quantile(recall, sketch.rows) / sketch.rows))
+    return {t.qid: reach.get(t.qid, 0.0) * factor for t in queries}
+
+
+def search_cascade_below(index: KernelAgnosticIndex, queries: list[TransformQuery], k: int, sketch: Sketch, recall: float = 0.8, bounds: dict[int, float] | None = None, n_probe: int = 8, min_hits: int = 1, **how) -> DataFrame:
+    """The cascade with a threshold for survivors instead of a number: a task holds k rows for each query, however many rows there are."""
+    bounds = bounds or cascade_bounds(index, queries, k, sketch, recall, n_probe, min_hits, **how)
+    if index.layout == "inline":
+        return _inline(index, queries, k, n_probe, min_hits, (sketch, k, bounds), how)
+    found, d = candidates(index, queries, n_probe, min_hits, **how), queries[0].d
+    by_id = {t.qid: (Stack([sketch.query(t)]), Stack([t]), bounds[t.qid] ** 2) for t in queries}
+    get = shipped(index.data.sparkSession, by_id, sum(8 * (0 if f.rows is None else f.rows.size) for _, f, _ in by_id.values()))
+
+    def run(batches):
+        stacks = get()
+        best = {q: Best(1, [k]) for q in stacks}
+        for part, x in blocks(batches, "vec", d):
+            qid, ids = part.column("qid").to_numpy(), part.column("id").to_numpy()
+            for q in np.unique(qid).tolist():
+                short, full, top = stacks[q]
+                at = np.flatnonzero(qid == q)
+                at = at[short.squared(x[at])[:, 0] <= top * (1 + 1e-12)]
+                if len(at):
+                    best[q].add(0, full.squared(x[at])[:, 0], ids[at])
+        for q, b in best.items():
+            if len(b.id[0]):
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(b.id[0]), q)), pa.array(b.id[0]), pa.array(np.sqrt(b.score[0]))], ["qid", "id", "dist"])
+
+    joined = found.select("qid", "id").join(vectors(usable(index.data, d)), "id")
+    return topk(joined.select("qid", "id", "vec").mapInArrow(run, "qid long, id long, dist double"), k)
 
 
 def _inline(index, queries, k, n_probe, min_hits, filtered, how):
+    """One scan that tests and verifies. ``filtered``: sketch, rows kept by it, and bounds of the estimates or None."""
     d, probes = queries[0].d, index.probes(queries, n_probe, **how)
     table = [[np.array(sorted(b for t, b in probes[q.qid] if t == tbl)) for tbl in range(index.tables)] for q in queries]
     short = [Stack([filtered[0].query(t)]) for t in queries] if filtered else None
+    bounds = [filtered[2][t.qid] ** 2 * (1 + 1e-12) for t in queries] if filtered and filtered[2] else None
+    by_estimate = bool(filtered) and bounds is None
     keep = filtered[1] if filtered else k
     full = [Stack([t]) for t in queries]
     qids = [t.qid for t in queries]
@@ -204,7 +258,7 @@ def _inline(index, queries, k, n_probe, min_hits, filtered, how):
 
     def run(batches):
         tables, estimates, exact = get()
-        best = Best(len(qids), [keep] * len(qids), d)
+        best = Best(len(qids), [keep] * len(qids), d if by_estimate else 0)
         width = len(tables[0])
         for part, x in blocks(batches, "vec", d):
             ids = part.column("id").to_numpy()
@@ -214,22 +268,45 @@ def _inline(index, queries, k, n_probe, min_hits, filtered, how):
                 for t in range(width):
                     hits += np.isin(own[:, t], tables[j][t])
                 at = np.flatnonzero(hits >= min_hits)
-                if len(at):
-                    best.add(j, (estimates or exact)[j].squared(x[at])[:, 0], ids[at], x[at])
+                if bounds and len(at):
+                    at = at[estimates[j].squared(x[at])[:, 0] <= bounds[j]]
+                if not len(at):
+                    continue
+                if by_estimate:
+                    best.add(j, estimates[j].squared(x[at])[:, 0], ids[at], x[at])
+                else:
+                    best.add(j, exact[j].squared(x[at])[:, 0], ids[at])
         for j, qid in enumerate(qids):
             if len(best.id[j]):
-                dist = np.sqrt(exact[j].squared(best.extra[j])[:, 0])
-                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(dist), qid)), pa.array(best.id[j]), pa.array(np.sqrt(best.score[j])), pa.array(dist)], ["qid", "id", "estimate", "dist"])
+                score = np.sqrt(best.score[j])
+                dist = np.sqrt(exact[j].squared(best.extra[j])[:, 0]) if by_estimate else score
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(dist), qid)), pa.array(best.id[j]), pa.array(score), pa.array(dist)], ["qid", "id", "estimate", "dist"])
 
-    inline = index.rows if index.layout == "inline" else None
-    if inline is None:
+    if index.layout != "inline":
         raise ValueError("this search needs the inline layout")
-    found = inline.select("id", "vec", "buckets").mapInArrow(run, "qid long, id long, estimate double, dist double")
-    if filtered:
+    found = index.rows.select("id", "vec", "buckets").mapInArrow(run, "qid long, id long, estimate double, dist double")
+    if by_estimate:
         found = topk(found, keep, "estimate").drop("rank")
     return topk(found.select("qid", "id", "dist"), k)
 
 
+def build_parts(data: DataFrame, d: int, parts: int, lengths: list[float] | None = None, **how) -> list[KernelAgnosticIndex]:
+    """An index for each range of the vectors' lengths, each with its own longest row: shorter rows lose less of their signal to the filling coordinate."""
+    from xform_search.operators.qhash import norm_parts
+
+    marked = norm_parts(complete(data, d), parts)
+    return [build_index(marked.where(F.col("part") == p).drop("part", "length"), d, length=lengths[p] if lengths else None, **how) for p in range(parts)]
+
+
+def search_parts(indexes: list[KernelAgnosticIndex], data: DataFrame, queries: list[TransformQuery], k: int, n_probe: int = 8, min_hits: int = 1, **how) -> DataFrame:
+    """The best k over the candidates of all parts; each part has its own probes."""
+    found = None
+    for index in indexes:
+        own = candidates(index, queries, n_probe, min_hits, **how).select("qid", "id")
+        found = own if found is None else found.unionByName(own)
+    return verify(found, data, queries, k)
+
+
 def curve(found: DataFrame, truth: DataFrame, tables: int, n: int, queries: int) -> DataFrame:
     """(tables, recall, selectivity) for every number of tables; ``found``: qid, id, first_table."""
     good = found.join(truth.select("qid", "id"), ["qid", "id"], "left_semi").groupBy("first_table").agg(F.count("*").alias("good"))

@@ -25,6 +25,10 @@ from pyspark.sql import functions as F
 from xform_search.functions.linalg import CACHE_BYTES, blocks, fwht, fwht_columns, hadamard, pad, padded
 
 
+#: Dimensions and bytes of coefficients up to which spectral forms are applied to lifted points, and bytes of these made at once.
+LIFT_BELOW, LIFT_BYTES, LIFT_CHUNK = 130, 64 << 20, 2 << 20
+
+
 def symmetric_gaussian(d: int, rng: np.random.Generator) -> np.ndarray:
     """Independent upper triangle, diagonal N(0, 1), the rest N(0, 1/2)."""
     a = rng.standard_normal((d, d))
@@ -120,6 +124,8 @@ class QuadHash:
 
     def raw(self, x: np.ndarray) -> np.ndarray:
         """N x count of x'Zx."""
+        if self.kind == "spectral" and self.lifts:
+            return self._lifted(x)
         x = pad(x, self.wide)
         out = np.empty((len(x), self.count))
         if self.kind == "spectral":
@@ -129,6 +135,36 @@ class QuadHash:
             out[:, t] = self._form(x, x, p)
         return out
 
+    @property
+    def lifts(self) -> bool:
+        """Is one product of the points' squares and products with all Z at once the cheaper way? For many functions of few dimensions it is."""
+        return self.d <= LIFT_BELOW and self.count >= self.d and self.d * (self.d + 1) // 2 * self.count * 8 <= LIFT_BYTES
+
+    @cached_property
+    def _flat(self) -> np.ndarray:
+        """d(d + 1)/2 x count: each spectral Z over the first d coordinates, its upper triangle."""
+        at = np.triu_indices(self.d)
+        twice = np.where(at[0] == at[1], 1.0, 2.0)
+        eye, out = pad(np.eye(self.d), self.wide), np.empty((len(twice), self.count))
+        for t, (spectrum, signs) in enumerate(self.parts):
+            turned = self.rotate(eye, signs)
+            out[:, t] = ((turned * spectrum) @ turned.T)[at] * twice
+        return out
+
+    def _lifted(self, x: np.ndarray) -> np.ndarray:
+        """The same values as products of the lifted points, chunk by chunk."""
+        d, flat, out = self.d, self._flat, np.empty((len(x), self.count))
+        step = max(16, LIFT_CHUNK // (8 * len(flat)))
+        lifted = np.empty((min(step, len(x)), len(flat)))
+        for k in range(0, len(x), step):
+            part = x[k : k + step]
+            own, at = lifted[: len(part)], 0
+            for i in range(d):
+                np.multiply(part[:, i:], part[:, i : i + 1], out=own[:, at : at + d - i])
+                at += d - i
+            np.matmul(own, flat, out=out[k : k + step])
+        return out
+
     def _spectral_into(self, x: np.ndarray, out: np.ndarray) -> None:
         """All spectral hashes, chunk by chunk: a chunk, turned so that points are columns, stays in cache for every function."""
         step = max(8, CACHE_BYTES // (8 * self.wide))

@@ -160,8 +160,35 @@ def search_exact(data: DataFrame, queries: list[TransformQuery], k: int | None =
     return out
 
 
+def search_rows(data: DataFrame, own: DataFrame, u: np.ndarray, k: int, block: int = 512) -> DataFrame:
+    """(qid, id, dist, rank): for each row of ``own`` its k nearest others under the kernel U'U.
+
+    The rows come to the driver in blocks of bounded size; a block is one pass
+    over the projected table, and its results are written before the next.
+    """
+    from xform_search.plans.reduce import l2_query
+    from xform_search.sources.folders import work_folder
+
+    projected, folder = project_dataset(data, u), work_folder(data.sparkSession, "rows")
+    project_dataset(data.limit(0), u).select(F.lit(0).cast("long").alias("qid"), "id", F.lit(0.0).alias("dist"), F.lit(0).alias("rank")).write.parquet(folder)
+    held: list[TransformQuery] = []
+
+    def act():
+        found = search_exact(projected, held, k + 1).where("qid <> id").drop("rank")
+        topk(found, k).write.mode("append").parquet(folder)
+        held.clear()
+
+    for r in project_dataset(own, u).orderBy("id").toLocalIterator():
+        held.append(l2_query(r["id"], np.array(r["vec"]), k))
+        if len(held) == block:
+            act()
+    if held:
+        act()
+    return data.sparkSession.read.parquet(folder)
+
+
 def verify(candidates: DataFrame, data: DataFrame, queries: list[TransformQuery], k: int) -> DataFrame:
-    """Exact distances of (qid, id) pairs and the best k: one shuffle by id, unless the pairs are few enough to send."""
+    """Exact distances of (qid, id) pairs and the best k: one join by id, in which Spark sends the pairs where it finds them small."""
     d = queries[0].d
     by_id = {t.qid: Stack([t]) for t in queries}
     get = shipped(data.sparkSession, by_id, sum(8 * s.rows.size for s in by_id.values() if s.rows is not None))

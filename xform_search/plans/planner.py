@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
@@ -11,10 +11,12 @@ from pyspark.sql import functions as F
 
 from xform_search.functions.linalg import blocks
 from xform_search.functions.vectors import squared_norm
-from xform_search.operators.index import build_index, search_cascade, search_index
+from xform_search.operators.index import KernelAgnosticIndex, build_index, search_cascade_below, search_index
 from xform_search.operators.scan import complete, rejected, sampled, search_exact, usable, vectors
-from xform_search.operators.sketch import Sketch, calibrated_keep, default_rows, search_sketch
+from xform_search.operators.sketch import Sketch, default_rows, search_sketch
+from xform_search.operators.store import open_index, write_index
 from xform_search.plans.reduce import TransformQuery
+from xform_search.sources.folders import work_folder
 
 #: Dimensions up to which the index alone serves, and from which the sketch alone does; rows under which no index pays.
 INDEX_BELOW, SKETCH_ABOVE, SMALL = 64, 200, 100_000
@@ -43,6 +45,7 @@ class VectorTable:
     n: int
     longest: float
     shortest: float
+    indexes: dict[bool, KernelAgnosticIndex] = field(default_factory=dict)
 
     @staticmethod
     def of(data: DataFrame, id: str = "id", vec: str = "vec") -> VectorTable:
@@ -69,19 +72,37 @@ class VectorTable:
         steps = {"exact": "scan", "sketch": "scan with sketch -> survivors -> exact", "index": "homogenise -> normalise -> hash -> probe -> exact", "cascade": "homogenise -> normalise -> hash -> probe -> sketch -> exact"}[name]
         return f"{name}: {steps}; per query multiply-adds " + ", ".join(f"{k} {v:.3g}" for k, v in costs.items())
 
-    def search(self, queries: list[TransformQuery], k: int = 50, method: str = "auto", recall: float = 0.8, where=None, seed: int = 42, index=None) -> DataFrame:
-        """(qid, id, dist, rank). ``where`` filters rows before the search, below the scan's kernels."""
+    def one_length(self) -> bool:
+        """Have all rows the same length, so that no coordinate needs to fill it?"""
+        return self.longest - self.shortest <= 1e-6 * max(self.longest, 1e-300)
+
+    def index(self, queries: list[TransformQuery], path: str | None = None, seed: int = 42, **how) -> KernelAgnosticIndex:
+        """The stored index for such queries; hashed and written at the first call, opened from then on.
+
+        Queries whose targets are all zero need no homogenised rows, and rows
+        of one length none that are filled up.
+        """
+        linear = not any(t.q.any() for t in queries)
+        if linear not in self.indexes:
+            built = build_index(self.data, self.d, layout="inverted", homogenized=not linear, widened=not self.one_length(), seed=seed, **how)
+            self.indexes[linear] = write_index(built, path or work_folder(self.data.sparkSession, "index"))
+        return self.indexes[linear]
+
+    def search(self, queries: list[TransformQuery], k: int = 50, method: str = "auto", recall: float = 0.8, where=None, seed: int = 42, index: KernelAgnosticIndex | str | None = None) -> DataFrame:
+        """(qid, id, dist, rank). ``where`` filters rows before the search, below the scan's kernels; ``index``: an index or the folder of a stored one."""
         data = self.data if where is None else self.data.where(where)
         name = self.plan(queries, method)
         if name == "exact":
             return search_exact(data, queries, k)
         if name == "sketch":
             return search_sketch(data, queries, k, rule="calibrated", recall=recall, seed=seed)
-        index = index or build_index(data, self.d, seed=seed)
+        held = open_index(data.sparkSession, index) if isinstance(index, str) else index or self.index(queries, seed=seed)
+        if where is not None and held.layout == "inline":
+            raise ValueError("a filtered search needs an inverted or a stored index")
+        held = replace(held, data=held.data.where(where)) if where is not None else held
         if name == "index":
-            return search_index(index, queries, k)
-        sketch = Sketch(default_rows(self.d), seed)
-        return search_cascade(index, queries, k, sketch, calibrated_keep(data, queries, sketch, k, recall))
+            return search_index(held, queries, k)
+        return search_cascade_below(held, queries, k, Sketch(default_rows(self.d), seed), recall)
 
 
 def snr_profile(data: DataFrame, queries: list[TransformQuery], share: float = 1.0) -> DataFrame:

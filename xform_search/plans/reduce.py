@@ -67,12 +67,22 @@ class Subspace:
         return Subspace(self.a, np.zeros(len(self.b)))
 
 
+def kernel_factor(sigma: np.ndarray) -> np.ndarray:
+    """U with U'U = sigma: by Cholesky where the kernel is large and positive definite, else from its spectrum, with as many rows as the rank."""
+    if len(sigma) > 128:
+        try:
+            return np.linalg.cholesky((sigma + sigma.T) / 2).T
+        except np.linalg.LinAlgError:
+            pass
+    return psd_factor(sigma)
+
+
 def l2_query(qid: int, q: np.ndarray, k: int = 10) -> TransformQuery:
     return TransformQuery(qid, None, q, k, "l2", np.ones(len(q)))
 
 
 def mahalanobis_query(qid: int, sigma: np.ndarray, q: np.ndarray, k: int = 10) -> TransformQuery:
-    u = psd_factor(sigma)
+    u = kernel_factor(sigma)
     return TransformQuery(qid, u, u @ q, k, "mahalanobis")
 
 

@@ -6,6 +6,10 @@ import uuid
 
 
 def work_folder(spark, name: str) -> str:
-    """A fresh folder in the place that all executors share; a local one only where the session names none."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or "/tmp/checkpoints"
+    """A fresh folder in the place that all executors share; a local one only where the session names none and runs on one machine."""
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if root is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        root = "/tmp/checkpoints"
     return f"{root}/{name}-{uuid.uuid4().hex}"
