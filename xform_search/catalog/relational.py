@@ -143,19 +143,15 @@ def _joins():
     both("join_interval", "SELECT a.event_id, count(*) AS n FROM {events} a JOIN {events} b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR GROUP BY a.event_id")
 
     def neighbours(spark, sf):
-        """Every fiftieth row's nearest others under one kernel."""
+        """The nearest others, under one kernel, of every row whose id a hundred divides."""
         data = embeddings(spark, sf, 14)
-        u = R.psd_factor(kernels(14, 1, 61)[0])
-        own = data.where("id % 50 = 0").orderBy("id").limit(100).collect()
-        qs = [R.TransformQuery(r["id"], u, u @ np.array(r["vec"]), K) for r in own]
-        found = scan.search_exact(data, qs, 6).where("qid <> id").drop("rank")
-        return shown(scan.topk(found, 5))
+        return shown(scan.search_rows(data, data.where("id % 100 = 0"), R.psd_factor(kernels(14, 1, 61)[0]), 5))
 
     u14 = lambda: S.mat(R.psd_factor(kernels(14, 1, 61)[0]))
     add(
         "join_knn_self",
         neighbours,
-        lambda: S.best(f"SELECT a.id AS qid, b.id, sqrt(list_sum(list_transform({u14()}, lambda r: power(list_dot_product(r, b.x) - list_dot_product(r, a.x), 2)))) AS d FROM (SELECT * FROM ({S.emb(14)}) WHERE id % 50 = 0 ORDER BY id LIMIT 100) a JOIN ({S.emb(14)}) b ON a.id <> b.id", 5),
+        lambda: S.best(f"SELECT a.id AS qid, b.id, sqrt(list_sum(list_transform({u14()}, lambda r: power(list_dot_product(r, b.x) - list_dot_product(r, a.x), 2)))) AS d FROM (SELECT * FROM ({S.emb(14)}) WHERE id % 100 = 0) a JOIN ({S.emb(14)}) b ON a.id <> b.id", 5),
     )
     both("join_star", "SELECT n_name, r_name, count(*) AS n, round(avg(l_discount), 9) AS d FROM {lineitem} JOIN {orders} ON l_orderkey = o_orderkey JOIN {customer} ON o_custkey = c_custkey JOIN {nation} ON c_nationkey = n_nationkey JOIN {region} ON n_regionkey = r_regionkey GROUP BY n_name, r_name")
     both("join_lateral", "SELECT c.c_custkey, t.o_orderkey FROM {customer} c, LATERAL (SELECT o_orderkey FROM {orders} o WHERE o.o_custkey = c.c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 1) t")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 import time
 
 import numpy as np
@@ -66,23 +67,35 @@ def at_targets(found_curve, label: dict) -> list[tuple]:
     return out
 
 
-def rho_sweep(spark, sf, d: int = 62, rhos=(1, 3, 7, 15, 31), count: int = 10, tables: int = 100, per_table: int = 8, n_probe: int = 8):
-    """Selectivity of the index at each target recall, by dimension of the subspaces."""
-    pool, data = pool_and_rest(embeddings(spark, sf, d))
+def rho_sweep(spark, data, d: int, rhos=(1, 3, 7, 15, 31), count: int = 100, tables: int = 100, n_probe: int = 8):
+    """Selectivity of the index at each target recall, by dimension of the subspaces; ``data``: (id, vec).
+
+    Of two shapes of tables, many functions to a table (each separates little
+    at a low signal) and few, a target takes the one that reaches it at the
+    smaller selectivity; a curve that ends below a target is given its last
+    step, the scan of all rows, as a user would.
+    """
+    pool, data = pool_and_rest(data)
     data = data.persist()
     n = data.count()
-    k = 10 if n <= 1000 else 50
-    # many functions to a table: at a low signal each separates little
-    index = I.build_index(data, d, tables, per_table, "auto", layout="inverted")
-    index.rows = index.rows.persist()
-    out = []
-    for rho in rhos:
-        qs = span_queries(pool, rho, count, k)
-        truth = scan.search_exact(data, qs, k)
-        out += at_targets(I.tables_to_recall(index, qs, truth, n_probe), {"rho": rho})
-    index.rows.unpersist()
+    k = min(50, max(5, n // 50))
+    qs = {rho: span_queries(pool, rho, count, k) for rho in rhos}
+    truth = {rho: scan.search_exact(data, own, k).persist() for rho, own in qs.items()}
+    best: dict[tuple, tuple] = {}
+    for per_table, probes in ((8, n_probe), (2, 2 * n_probe)):
+        index = I.build_index(data, d, tables, per_table, "auto", layout="inverted")
+        index.rows = index.rows.persist()
+        for rho in rhos:
+            for row in at_targets(I.tables_to_recall(index, qs[rho], truth[rho], probes), {"rho": rho}):
+                known = best.get(row[:2])
+                if row[3] is not None and (known is None or row[3] < known[3]):
+                    best[row[:2]] = (*row, per_table)
+        index.rows.unpersist()
+    out = [best.get((rho, t), (rho, t, None, 1.0, 1.0, None)) for rho in rhos for t in TARGETS]
+    for t in truth.values():
+        t.unpersist()
     data.unpersist()
-    return spark.createDataFrame(out, "rho long, target double, tables long, selectivity double, ratio double")
+    return spark.createDataFrame([(d, n, *x) for x in out], "d long, n long, rho long, target double, tables long, selectivity double, ratio double, per_table long")
 
 
 def method_times(spark, data, qs, k, keep, rows, index=None):
@@ -103,16 +116,20 @@ def method_times(spark, data, qs, k, keep, rows, index=None):
     return out
 
 
-def filter_and_cascade(spark, sf, d: int = 62, rho: int = 3, count: int = 10):
-    """Row sketch and cascade against the exact scan on the embeddings."""
-    pool, data = pool_and_rest(embeddings(spark, sf, d))
+def filter_and_cascade(spark, data, d: int, rho: int = 3, count: int = 20, rows: int = 15):
+    """Row sketch, index and cascade against the exact scan; t1_s: hashing the queries and reading out candidates, t2_s: filtering and verifying them."""
+    pool, data = pool_and_rest(data)
     data = data.persist()
     n = data.count()
     index = I.build_index(data, d, 50, 1, "auto", layout="inline")
     index.rows = index.rows.persist()
-    k = 10 if n <= 1000 else 50
-    out = method_times(spark, data, span_queries(pool, rho, count, k), k, max(k, n // 2), 15, index)
-    return spark.createDataFrame([(d, rho, *x) for x in out], "d long, rho long, method string, seconds double, recall double, selectivity double")
+    k = min(50, max(5, n // 50))
+    qs = span_queries(pool, rho, count, k)
+    out = method_times(spark, data, qs, k, max(k, n // 2), rows, index)
+    t1, _ = timed(lambda: I.candidates(index, qs).groupBy("qid").count())
+    index.rows.unpersist()
+    data.unpersist()
+    return spark.createDataFrame([(d, rho, m, t / count, t1 / count if m == "cascade" else None, max(0.0, t - t1) / count if m == "cascade" else None, r, s) for m, t, r, s in out], "d long, rho long, method string, seconds double, t1_s double, t2_s double, recall double, selectivity double")
 
 
 def wide_spans(spark, sf, d: int = 4094, rho: int = 127, count: int = 2, k: int = 10):
@@ -126,38 +143,68 @@ def wide_spans(spark, sf, d: int = 4094, rho: int = 127, count: int = 2, k: int
     return spark.createDataFrame([(d, rho, *x) for x in out], "d long, rho long, method string, seconds double, recall double, selectivity double")
 
 
-def online(spark, data, label: str, d: int, batches: int, size: int, k: int, methods=("exact", "lazy", "lazy_sketch", "sketch"), tau: float = 0.05, rows: int | None = None, width: float = 4.0):
-    """Drifting kernels: gross time, rebuild time, misses and recall of each method over the sequence."""
+def online(spark, data, label: str, d: int, count: int = 100, k: int = 50, methods=("exact", "index", "lazy", "lazy_sketch", "sketch"), tau: float = 0.05, rows: int | None = None, width: float = 4.0, sample: int = 1000):
+    """A sequence of queries whose kernels drift as an online learner fits labelled pairs: seconds a query, in rebuilding
+    and in all the rest, misses, recall and selectivity of each method.
+
+    Queries come in groups whose matrices fit a pass. ``scan_s`` is the scan's time, which re-projecting costs as well;
+    ``charged_s`` is selectivity times that, what the candidates' exact distances cost; ``over_sketch`` compares
+    gross times with the sketch's, as measured and as they were at 0.1 and no misses.
+    """
     data = data.persist()
     n = data.count()
-    ks = loops.kernel_sequence(data, label, d, batches, size, 5)
-    spot = np.array([r["vec"] for r in data.orderBy(F.xxhash64("id", F.lit(3))).select("vec").limit(len(ks)).collect()], float)
-    qs = [R.mahalanobis_query(i, s, q, k) for i, (s, q) in enumerate(zip(ks, spot, strict=False))]
-    true = [{r["id"] for r in scan.search_exact(data, [t], k).collect()} for t in qs]
+    k = min(k, max(5, n // 20))
+    some = data.orderBy(F.xxhash64("id", F.lit(3))).select("vec", label).limit(sample + count).collect()
+    x, y = np.array([r["vec"] for r in some], float), np.array([r[label] for r in some])
+    spot = x[: min(count, len(x) // 2)]
     rows = rows or sketch.default_rows(d)
-    out = []
+    keep = max(4 * k, n // 20)
+    group = max(1, min(len(spot), scan.QUERY_BYTES // (8 * d * d)))
+    lazy = {m: B.RebuildSearcher(data, d, 12, 2, width, 6, tau=tau, sketch=sketch.Sketch(rows) if m == "lazy_sketch" else None, keep=keep) for m in methods if m.startswith("lazy")}
+    index = None
+    if "index" in methods:
+        index = I.build_index(data, d, 60, 2, "auto", layout="inline")
+        index.rows = index.rows.persist()
+        index.rows.count()
+    gross, hits, seen = dict.fromkeys(methods, 0.0), dict.fromkeys(methods, 0.0), dict.fromkeys(methods, 0)
+    kernels = enumerate(zip(loops.pairwise_kernels(x[len(spot) :], y[len(spot) :], len(spot)), spot, strict=True))
+    while part := [(i, s, q) for i, (s, q) in itertools.islice(kernels, group)]:
+        qs = [R.mahalanobis_query(i, s, q, k) for i, s, q in part]
+        true: dict[int, set] = {}
+        for method in ("exact", *[m for m in methods if m != "exact"]):
+            began, got = time.perf_counter(), []
+            if method in lazy:
+                for found, answer in lazy[method].search_run(part, k):
+                    got += answer.collect()
+                    away = time.perf_counter()
+                    seen[method] += found.count()
+                    began += time.perf_counter() - away
+            elif method == "index":
+                got = I.search_index(index, qs, k, 16).collect()
+                away = time.perf_counter()
+                seen[method] += I.candidates(index, qs, 16).count()
+                began += time.perf_counter() - away
+            else:
+                got = (scan.search_exact(data, qs, k) if method == "exact" else sketch.search_sketch(data, qs, k, rows, keep)).collect()
+                seen[method] += len(qs) * (n if method == "exact" else min(n, keep))
+            gross[method] += time.perf_counter() - began
+            if method == "exact":
+                for r in got:
+                    true.setdefault(r["qid"], set()).add(r["id"])
+            hits[method] += sum(r["id"] in true[r["qid"]] for r in got)
+    m, out = len(spot), []
+    scan_s, truth = gross["exact"] / m, m * min(k, n)
     for method in methods:
-        lazy = B.RebuildSearcher(data, d, 12, 2, width, 6, tau=tau, sketch=sketch.Sketch(rows) if method == "lazy_sketch" else None, keep=max(4 * k, n // 20))
-        index = I.build_index(data, d, 40, 1, "auto", layout="inline") if method == "index" else None
-        if index is not None:
-            index.rows = index.rows.persist()
-            index.rows.count()
-        gross = hits = 0.0
-        for i, t in enumerate(qs):
-            make = {
-                "exact": lambda: scan.search_exact(data, [t], k),
-                "sketch": lambda: sketch.search_sketch(data, [t], k, rows, max(4 * k, n // 20)),
-                "lazy": lambda: lazy.search(i, ks[i], spot[i], k),
-                "lazy_sketch": lambda: lazy.search(i, ks[i], spot[i], k),
-                "index": lambda: I.search_index(index, [t], k),
-            }[method]
-            s, got = timed(make)
-            gross += s
-            hits += len({r["id"] for r in got} & true[i]) / max(1, len(true[i]))
-        misses = sum(x["reindexed"] for x in lazy.log)
-        out.append((d, method, gross / len(qs), sum(x["reindex_s"] for x in lazy.log) / len(qs), misses / len(qs), hits / len(qs)))
+        log = lazy[method].log if method in lazy else []
+        misses, re_s = sum(e["reindexed"] for e in log) / m, sum(e["reindex_s"] for e in log) / m
+        net, per_miss = gross[method] / m - re_s, re_s / misses if misses else 0.0
+        other = gross.get("sketch", gross["exact"]) / m
+        share = seen[method] / (m * n)
+        out.append((d, method, m, gross[method] / m, re_s, net, scan_s, share * scan_s, misses, hits[method] / truth, share, gross[method] / m / other, (net + 0.1 * per_miss) / other, net / other, M.break_even(per_miss, net, other) if misses else None))
+    if index is not None:
+        index.rows.unpersist()
     data.unpersist()
-    return spark.createDataFrame(out, "d long, method string, gross_s double, reindex_s double, miss_ratio double, recall double")
+    return spark.createDataFrame(out, "d long, method string, queries long, gross_s double, reindex_s double, net_s double, scan_s double, charged_s double, miss_ratio double, recall double, selectivity double, over_sketch double, over_sketch_at_01 double, over_sketch_at_0 double, break_even_misses double")
 
 
 def weighted_sweep(spark, sf, d: int = 62, tables: int = 60, n_probe: int = 4):
@@ -177,42 +224,45 @@ def weighted_sweep(spark, sf, d: int = 62, tables: int = 60, n_probe: int = 4):
     return spark.createDataFrame(out, "method string, weights string, target double, tables long, selectivity double, ratio double")
 
 
-def hash_timing(spark, sf, dims=(32, 64, 128, 256, 512, 1024, 4096), count: int = 256):
-    """Microseconds for one hash of one point over hashed document vectors: spectral, dense in blocks (one matrix
-    product for all points) and dense one point at a time, as a hash without batches has it."""
-    texts = spark.read.parquet(f"{sf}/documents.parquet").select(F.col("doc_id").alias("id"), "text").orderBy("doc_id").limit(count)
-    out = []
+def fastest(act, times: int = 3) -> float:
+    best = np.inf
+    for _ in range(times):
+        began = time.perf_counter()
+        act()
+        best = min(best, time.perf_counter() - began)
+    return best
 
-    def fastest(act, times: int = 5):
-        best = np.inf
-        for _ in range(times):
-            began = time.perf_counter()
-            act()
-            best = min(best, time.perf_counter() - began)
-        return best
 
+def hash_timing(spark, sf, dims=(32, 64, 128, 256, 512, 1024, 4096), runs: int = 10_000, functions: int = 32, low: int = 360):
+    """Microseconds for one hash of one point over hashed document vectors: spectral, dense in blocks (one matrix
+    product for all points) and dense one point at a time, as a hash without batches has it; ``runs`` values of each
+    kind, and a tenth where one takes over a millisecond. The last columns are days to hash a billion rows with 360 functions."""
+    texts = spark.read.parquet(f"{sf}/documents.parquet").select(F.col("doc_id").alias("id"), "text").orderBy("doc_id").limit(max(1, runs // functions))
+    out = []
     for d in dims:
         x = np.array([r["vec"] for r in features.hashed_text(texts, d).select("vec").collect()], float)
         row = {}
-        for kind, functions in (("spectral", 8), ("dense", 8 if d <= 512 else 2)):
-            family = H.QuadHash(d, functions, 1.0, kind)
+        # an index's usual number of functions where drawing them is cheap
+        for kind, own in (("spectral", low if d <= H.LIFT_BELOW else functions), ("dense", functions if d <= 512 else 2)):
+            family = H.QuadHash(d, own, 1.0, kind)
             _ = family.parts
             family.raw(x[:8])
-            row[kind] = fastest(lambda family=family: family.raw(x)) / len(x) / functions * 1e6
+            row[kind] = fastest(lambda family=family: family.raw(x)) / len(x) / own * 1e6
         z = family.parts[0][0]
-        row["single"] = fastest(lambda z=z: [float(p @ z @ p) for p in x[:64]], 3) / len(x[:64]) * 1e6
-        out.append((d, row["spectral"], row["dense"], row["single"], row["dense"] / row["spectral"], row["single"] / row["spectral"]))
-    return spark.createDataFrame(out, "d long, spectral_us double, dense_us double, dense_single_us double, ratio double, ratio_single double")
+        points = x[: 64 if d > 512 else len(x)]
+        row["single"] = fastest(lambda z=z, points=points: [float(p @ z @ p) for p in points]) / len(points) * 1e6
+        out.append((d, row["spectral"], row["dense"], row["single"], row["dense"] / row["spectral"], row["single"] / row["spectral"], M.index_days(1e9, 360, row["spectral"]), M.index_days(1e9, 360, row["single"])))
+    return spark.createDataFrame(out, "d long, spectral_us double, dense_us double, dense_single_us double, ratio double, ratio_single double, spectral_days double, dense_single_days double")
 
 
-def scaling(spark, sf, dims=(62, 126, 254, 510, 1022)):
+def scaling(spark, sf, dims=(62, 126, 254, 510, 1022, 2046, 4094), count: int = 3):
     """Exact scan against row sketch by dimension: the ratio's growth."""
     out = []
     for d in dims:
         data = features.documents(spark, sf, d).select("id", "vec").persist()
         n = data.count()
         rng = np.random.default_rng(d)
-        qs = [R.TransformQuery(i, rng.standard_normal((d, d)) / np.sqrt(d), rng.standard_normal(d), 10) for i in range(3)]
+        qs = [R.TransformQuery(i, rng.standard_normal((d, d)) / np.sqrt(d), rng.standard_normal(d), 10) for i in range(count)]
         rows = method_times(spark, data, qs, 10, max(10, n // 10), sketch.default_rows(d))
         data.unpersist()
         counts = M.operation_counts(n, d, d, sketch.default_rows(d), n // 10, 1, 1, 1.0)
@@ -220,23 +270,54 @@ def scaling(spark, sf, dims=(62, 126, 254, 510, 1022)):
     return spark.createDataFrame(out, "d long, exact_s double, sketch_s double, ratio double, operations_ratio double, recall double")
 
 
+def spanning(points, d: int):
+    """(id, vec): of each id and Arrow batch at most d + 1 points with the same affine span, so that no id gathers more than that from a batch."""
+    import pyarrow as pa
+
+    def run(batches):
+        for batch in batches:
+            x = np.asarray(batch.column("vec").flatten(), float).reshape(batch.num_rows, d)
+            ids, owner = np.unique(batch.column("id").to_numpy(), return_inverse=True)
+            if len(x) and np.bincount(owner).max() > d + 1:
+                parts = []
+                for k in range(len(ids)):
+                    own = x[owner == k]
+                    if len(own) > d + 1:
+                        _, size, vt = np.linalg.svd(own[1:] - own[0], full_matrices=False)
+                        own = np.vstack([own[:1], own[0] + vt[size > 1e-9 * max(size.max(), 1e-300)]])
+                    parts.append(own)
+                ids, x = np.repeat(ids, [len(p) for p in parts]), np.vstack(parts)
+            else:
+                ids = ids[owner]
+            yield pa.RecordBatch.from_arrays([pa.array(ids), pa.ListArray.from_arrays(pa.array(np.arange(0, x.size + 1, d, dtype=np.int32)), pa.array(x.ravel()))], ["id", "vec"])
+
+    return points.select("id", F.col("vec").cast("array<double>").alias("vec")).mapInArrow(run, "id long, vec array<double>")
+
+
+def principal_subspaces(data, group: str, d: int, rank: int):
+    """(obj_id, r, m, q): for each value of a column of few values the subspace through its mean along its ``rank`` main directions."""
+    out = []
+    for g, (n, mean, cov) in sorted(features.moments_by(data, group, d).items()):
+        a = np.linalg.eigh(cov)[1][:, :-rank].T
+        if n > rank:
+            out.append((g, len(a), a.ravel().tolist(), (a @ mean).tolist()))
+    return data.sparkSession.createDataFrame(out, D.OBJECTS)
+
+
 def conversation_subspaces(spark, sf, d: int = 62):
-    """One affine span for each conversation of two turns and more; returns (obj_id, r, m, q)."""
+    """One affine span for each conversation of two different turns and more that doesn't fill the space; returns (obj_id, r, m, q)."""
     import pandas as pd
 
     turns = spark.read.parquet(f"{sf}/conversations.parquet").select(F.col("conv_id").alias("id"), "turn", "text")
     hashed = features.hashed_text(turns, d)
-    # at most `most` turns of a conversation span it: more would fill the space
-    most = d // 4
-    ranked = hashed.withColumn("size", F.expr("aggregate(vec, 0D, (s, x) -> s + x * x)")).where("size > 0").groupBy("id").agg(F.expr(f"slice(array_sort(collect_list(struct(turn, vec))), 1, {most})").alias("ts"))
-    flat = ranked.where("size(ts) >= 2").select("id", F.inline("ts"))
+    flat = spanning(hashed.withColumn("size", F.expr("aggregate(vec, 0D, (s, x) -> s + x * x)")).where("size > 0").select("id", "vec"), d)
 
     def span(rows: pd.DataFrame) -> pd.DataFrame:
         x = np.unique(np.stack(rows["vec"].to_numpy()).astype(float), axis=0)
-        if len(x) < 2:
+        rank = np.linalg.matrix_rank(x[1:] - x[0]) if len(x) > 1 else 0
+        if not 0 < rank < d:
             return pd.DataFrame({"obj_id": [], "r": [], "m": [], "q": []})
-        _, s, vt = np.linalg.svd(x[1:] - x[0], full_matrices=True)
-        rank = int((s > 1e-9 * s.max()).sum())
+        _, _, vt = np.linalg.svd(x[1:] - x[0], full_matrices=True)
         a = vt[rank:]
         return pd.DataFrame({"obj_id": [int(rows["id"].iloc[0])], "r": [len(a)], "m": [a.ravel()], "q": [a @ x[0]]})
 
@@ -248,26 +329,23 @@ def _register():
     um = S.mat(u)
 
     def classify(spark, sf):
-        """Vote of the five nearest under a kernel; ties go to the smaller label."""
+        """Vote of the five nearest under a kernel for every row whose id a hundred divides; ties go to the smaller label."""
         data = embeddings(spark, sf, 14)
-        own = data.where("id % 20 = 0").orderBy("id").limit(200).collect()
-        qs = [R.TransformQuery(r["id"], u, u @ np.array(r["vec"]), 6) for r in own]
-        near = scan.topk(scan.search_exact(data, qs, 6).where("qid <> id").drop("rank"), 5)
+        near = scan.search_rows(data, data.where("id % 100 = 0"), u, 5)
         votes = near.join(data.select("id", "label"), "id").groupBy("qid", "label").agg(F.count("*").alias("n"))
         return votes.groupBy("qid").agg(F.max_by(F.col("label").cast("long"), F.struct("n", -F.col("label"))).alias("voted"))
 
-    pairs = lambda pick: f"SELECT a.id AS qid, b.id, b.label, sqrt(list_sum(list_transform({um}, lambda r: power(list_dot_product(r, b.x) - list_dot_product(r, a.x), 2)))) AS d FROM (SELECT * FROM ({S.emb(14)}) WHERE {pick} ORDER BY id LIMIT 200) a JOIN ({S.emb(14)}) b ON a.id <> b.id"
-    add("w_knn_classify", classify, f"SELECT qid, arg_max(label, (n, -label))::BIGINT AS voted FROM (SELECT qid, label, count(*) AS n FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY d, id) AS k FROM ({pairs('id % 20 = 0')})) WHERE k <= 5 GROUP BY qid, label) GROUP BY qid")
+    pairs = lambda pick: f"SELECT a.id AS qid, b.id, b.label, sqrt(list_sum(list_transform(range(1, len(a.y) + 1), lambda i: power(a.y[i] - b.y[i], 2)))) AS d FROM (SELECT * FROM e WHERE {pick}) a JOIN e b ON a.id <> b.id"
+    mapped = f"WITH e AS (SELECT id, label, list_transform({um}, lambda r: list_dot_product(r, x)) AS y FROM ({S.emb(14)})) "
+    add("w_knn_classify", classify, f"{mapped}SELECT qid, arg_max(label, (n, -label))::BIGINT AS voted FROM (SELECT qid, label, count(*) AS n FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY d, id) AS k FROM ({pairs('id % 100 = 0')})) WHERE k <= 5 GROUP BY qid, label) GROUP BY qid")
 
     def outliers(spark, sf):
-        """Rows whose fifth neighbour is farthest, among every fifth row."""
+        """The ten rows whose fifth neighbour is farthest, among all rows."""
         data = embeddings(spark, sf, 14)
-        own = data.where("id % 5 = 0").orderBy("id").limit(200).collect()
-        qs = [R.TransformQuery(r["id"], u, u @ np.array(r["vec"]), 6) for r in own]
-        near = scan.topk(scan.search_exact(data, qs, 6).where("qid <> id").drop("rank"), 5)
+        near = scan.search_rows(data, data, u, 5)
         return near.where("rank = 5").select(F.col("qid").alias("id"), F.round("dist", 6).alias("score")).orderBy(F.desc("score"), "id").limit(10)
 
-    add("w_outliers", outliers, f"SELECT qid AS id, round(d, 6) AS score FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY d, id) AS k FROM ({pairs('id % 5 = 0')})) WHERE k = 5 ORDER BY score DESC, id LIMIT 10")
+    add("w_outliers", outliers, f"{mapped}SELECT qid AS id, round(d, 6) AS score FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY d, id) AS k FROM ({pairs('true')})) WHERE k = 5 ORDER BY score DESC, id LIMIT 10")
 
     def cluster(spark, sf):
         """One assign-and-update step of clustering under a kernel."""
@@ -298,42 +376,62 @@ def _register():
 
     add("w_nation_jobs", nation_kernels, "SELECT n_name, count(*) AS n, round(var_pop(l_quantity), 4) AS vq, round(var_pop(l_discount), 8) AS vd, round(covar_pop(l_quantity, l_tax), 6) AS c FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name")
 
-    def nation_queries(spark, sf):
-        """Queries of 25 jobs, each with its own static kernel, interleaved in the order of events, over one scan."""
+    def nation_queries(spark, sf, count=100):
+        """Queries of 25 jobs, each with the shrunk inverse covariance of its nation's lines as its static kernel, interleaved in the order of events, over one scan."""
         data = features.line30(spark, sf)
         t = lambda n: spark.read.parquet(f"{sf}/{n}.parquet")
         owner = t("orders").join(t("customer"), F.col("o_custkey") == F.col("c_custkey")).select(F.col("o_orderkey").alias("orderkey"), F.col("c_nationkey").alias("job"))
-        spread = data.join(owner, "orderkey").select("job", F.posexplode("vec").alias("i", "v")).groupBy("job", "i").agg(F.var_pop("v").alias("s")).collect()
-        weights = {j: np.ones(30) for j in range(25)}
-        for r in spread:
-            weights[r["job"]][r["i"]] = 1.0 / np.sqrt(0.1 + 0.9 * (r["s"] or 0.0))
-        order = [r["user_id"] % 25 for r in t("events").orderBy("ts", "event_id").select("user_id").limit(50).collect()]
+        # 30 x 30 sums for each of 25 jobs
+        owned = data.join(owner, "orderkey").select("job", "vec")
+        sums = features.moments_by(owned, "job", 30)
+        kernel = {j: R.psd_factor(np.linalg.inv(0.9 * cov + 0.1 * np.trace(cov) / 30 * np.eye(30))) for j, (_, _, cov) in sums.items()}
+        jobs = sorted(kernel)
+        order = [jobs[r["user_id"] % len(jobs)] for r in t("events").orderBy("ts", "event_id").select("user_id").limit(count).collect()] if jobs else []
         spot = np.array([r["vec"] for r in data.orderBy(F.xxhash64("id")).select("vec").limit(len(order)).collect()], float)
-        return shown(scan.search_exact(data, [R.weighted_query(i, weights[j], q, 5) for i, (j, q) in enumerate(zip(order, spot, strict=True))], 5))
+        return shown(scan.search_exact(data, [R.TransformQuery(i, kernel[j], kernel[j] @ q, 5) for i, (j, q) in enumerate(zip(order, spot, strict=True))], 5))
 
     add("w_nation_queries", nation_queries)
 
-    def wide_jobs(spark, sf, d=16382, rank=8):
-        """One low-rank factor for each source over very wide hashed texts; the factor is used as it is, no kernel matrix is formed."""
-        data = features.documents(spark, sf, d).select("id", "vec")
+    def wide_jobs(spark, sf, d=16382, rank=8, each=1):
+        """One low-rank factor for each source, its main directions in a bounded sample of its own texts, over very wide hashed texts; the factor is used as it is, no kernel matrix is formed."""
+        data = features.documents(spark, sf, d).select("id", "vec", "source")
+        names = [r["source"] for r in data.select("source").distinct().orderBy("source").limit(1000).collect()]
         qs = []
-        spot = np.array([r["vec"] for r in data.orderBy(F.xxhash64("id")).select("vec").limit(5).collect()], float)
-        for j, q in enumerate(spot):
-            u = np.random.default_rng(j).standard_normal((rank, d)) / np.sqrt(d)
-            qs.append(R.TransformQuery(j, u, u @ q, 5))
-        return shown(scan.search_exact(data, qs, 5))
+        for j, name in enumerate(names):
+            # 32 texts of a source span its factor
+            own = np.array([r["vec"] for r in data.where(F.col("source").eqNullSafe(name)).orderBy(F.xxhash64("id")).select("vec").limit(32 + each).collect()], float)
+            if len(own) < 3:
+                continue
+            _, s, vt = np.linalg.svd(own[each:] - own[each:].mean(axis=0), full_matrices=False)
+            u = (s[:rank, None] / max(s[0], 1e-300)) * vt[:rank]
+            qs += [R.TransformQuery(each * j + i, u, u @ q, 5) for i, q in enumerate(own[:each])]
+        return shown(scan.search_exact(data.select("id", "vec"), qs, 5))
 
     add("w_wide_jobs", wide_jobs)
-    add("w_rho_sweep", lambda spark, sf: rho_sweep(spark, sf, count=4, rhos=(1, 3, 7, 15)))
-    add("w_filter_cascade", lambda spark, sf: filter_and_cascade(spark, sf, count=4))
-    add("w_d4094", lambda spark, sf: wide_spans(spark, sf, d=1022, rho=31, count=1))
+    wide = lambda spark, sf, d: features.documents(spark, sf, d).select("id", "vec")
+    add("w_rho_sweep", lambda spark, sf: rho_sweep(spark, embeddings(spark, sf, 62), 62))
+    add("w_rho_sweep_doc126", lambda spark, sf: rho_sweep(spark, wide(spark, sf, 126), 126, (1, 3, 7, 15, 31, 63)))
+    add("w_rho_sweep_doc190", lambda spark, sf: rho_sweep(spark, wide(spark, sf, 190), 190, (1, 3, 7, 15, 31, 63)))
+    add("w_filter_cascade", lambda spark, sf: filter_and_cascade(spark, embeddings(spark, sf, 62), 62))
+    add("w_filter_cascade_doc126", lambda spark, sf: filter_and_cascade(spark, wide(spark, sf, 126), 126))
+    add("w_filter_cascade_doc190", lambda spark, sf: filter_and_cascade(spark, wide(spark, sf, 190), 190, 1, rows=20))
+    add("w_d4094", lambda spark, sf: wide_spans(spark, sf, d=4094, rho=127, count=2))
     add("w_weighted", lambda spark, sf: weighted_sweep(spark, sf))
-    add("w_hash_timing", lambda spark, sf: hash_timing(spark, sf, (32, 64, 128, 256), 64))
-    add("w_scaling", lambda spark, sf: scaling(spark, sf, (62, 126)))
-    add("w_index_projection", lambda spark, sf: spark.createDataFrame([(n, int(r), d, round(M.index_days(r, 360, us), 4)) for n, r, d, us in (("dense", 1e9, 200, 38.6), ("spectral", 1e9, 200, 0.7), ("dense", 1e8, 4096, 16336.3), ("spectral", 1e8, 4096, 12.7))], "kind string, n_rows long, d long, days double"), " UNION ALL ".join(f"SELECT '{n}' AS kind, {int(r)}::BIGINT AS n_rows, {d}::BIGINT AS d, round({r}::DOUBLE * 360 * {us} / 1e6 / 86400, 4) AS days" for n, r, d, us in (("dense", 1e9, 200, 38.6), ("spectral", 1e9, 200, 0.7), ("dense", 1e8, 4096, 16336.3), ("spectral", 1e8, 4096, 12.7))))
-    add("w_line30_online", lambda spark, sf: online(spark, features.line30(spark, sf, False).select("id", "vec", "label"), "label", 30, 3, 10, 10, ("exact", "lazy", "index")))
-    for d, batches in ((254, 2), (510, 1), (1022, 1)):
-        add(f"w_doc{d}", lambda spark, sf, d=d, b=batches: online(spark, features.labelled_documents(spark, sf, d).select("id", "vec", "label"), "label", d, b, 4, 10, width=8.0))
+    add("w_hash_timing", lambda spark, sf: hash_timing(spark, sf))
+    add("w_scaling", lambda spark, sf: scaling(spark, sf))
+
+    def projected_days(spark, sf):
+        """Days to hash 10^9 rows of 200 and 10^8 of 4096 numbers with 360 functions, at the speed measured here."""
+        rows = []
+        for d, n in ((200, 1e9), (4096, 1e8)):
+            r = hash_timing(spark, sf, (d,), 2000, 16).first()
+            rows += [("dense", int(n), d, r["dense_single_us"], M.index_days(n, 360, r["dense_single_us"])), ("spectral", int(n), d, r["spectral_us"], M.index_days(n, 360, r["spectral_us"]))]
+        return spark.createDataFrame(rows, "kind string, n_rows long, d long, microseconds double, days double")
+
+    add("w_index_projection", projected_days)
+    add("w_line30_online", lambda spark, sf: online(spark, features.line30(spark, sf, False).select("id", "vec", "label"), "label", 30, methods=("exact", "index", "lazy", "sketch")))
+    for d in (254, 510, 1022):
+        add(f"w_doc{d}", lambda spark, sf, d=d: online(spark, features.labelled_documents(spark, sf, d).select("id", "vec", "label"), "label", d, width=8.0, methods=("exact", "lazy", "lazy_sketch", "sketch")))
 
     def sequence(spark, sf):
         """Drift of each learnt kernel from the one before."""
@@ -343,11 +441,28 @@ def _register():
     add("w_kernel_sequence", sequence)
 
     def conversations(spark, sf):
-        points = {r["id"]: np.array(r["vec"], float) for r in features.hashed_text(spark.read.parquet(f"{sf}/benchmark.parquet").select(F.col("item_id").alias("id"), "text"), 62).orderBy("id").limit(20).collect()}
-        return shown(D.search_dual(conversation_subspaces(spark, sf), points, 5))
+        """For every benchmark item the conversations whose span it is nearest to."""
+        items = features.hashed_text(spark.read.parquet(f"{sf}/benchmark.parquet").select(F.col("item_id").alias("id"), "text"), 62)
+        return shown(D.search_dual(conversation_subspaces(spark, sf), {r["id"]: np.array(r["vec"], float) for r in items.toLocalIterator()}, 5))
 
     add("w_conv_subspaces", conversations)
 
+    def label_duals(spark, sf):
+        """For every row whose id a hundred divides the labels whose main subspace it is nearest to."""
+        data = embeddings(spark, sf, 62)
+        points = {r["id"]: np.array(r["vec"], float) for r in data.where("id % 100 = 0").toLocalIterator()}
+        return shown(D.search_dual(principal_subspaces(data, "label", 62, 5), points, 3))
+
+    add("w_label_subspaces", label_duals)
+
+    def source_duals(spark, sf):
+        """For every document whose id a hundred divides the sources whose main subspace it is nearest to; sources by number."""
+        data = features.documents(spark, sf, 62).withColumn("source", F.expr("try_cast(substr(source, 4) AS long)")).where("source IS NOT NULL")
+        points = {r["id"]: np.array(r["vec"], float) for r in data.where("id % 100 = 0").select("id", "vec").toLocalIterator()}
+        return shown(D.search_dual(principal_subspaces(data, "source", 62, 3), points, 3))
+
+    add("w_source_subspaces", source_duals)
+
     def projections(spark, sf):
         """Smallest and largest projections onto the same spans."""
         pool, data = pool_and_rest(embeddings(spark, sf))
@@ -369,14 +484,17 @@ def _register():
         qs = [R.hyperplane_query(i, np.array(m[a]) - np.array(m[b]), K) for i, (a, b) in enumerate((a, b) for a in labels for b in labels if a < b)]
         return shown(scan.search_exact(embeddings(spark, sf), qs, K))
 
-    add("w_hyperplanes", hyper)
+    hyper_sql = f"""WITH e AS ({S.emb(64)}), m AS (SELECT label, list(v ORDER BY i) AS c FROM (SELECT label, i, avg(x[i]) AS v FROM e, (SELECT unnest(range(1, 65)) AS i) GROUP BY label, i) GROUP BY label),
+p AS (SELECT row_number() OVER (ORDER BY a.label, b.label) - 1 AS qid, list_transform(range(1, 65), lambda i: a.c[i] - b.c[i]) AS w FROM m a JOIN m b ON a.label < b.label)
+{S.best('SELECT qid, id, abs(list_dot_product(w, x)) AS d FROM p, e', K)}"""
+    add("w_hyperplanes", hyper, hyper_sql)
 
     def user_outliers(spark, sf):
+        """Every user's three nearest others under the inverse covariance."""
         data = features.user30(spark, sf).persist()
         _, _, cov = features.moments(data, 30)
         u = R.psd_factor(np.linalg.inv(cov + 0.1 * np.trace(cov) / 30 * np.eye(30)))
-        own = data.orderBy("id").limit(60).collect()
-        return shown(scan.search_exact(data, [R.TransformQuery(r["id"], u, u @ np.array(r["vec"], float), 3) for r in own], 3))
+        return shown(scan.search_rows(data, data, u, 3))
 
     add("w_user_outliers", user_outliers)
 

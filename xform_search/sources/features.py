@@ -112,4 +112,30 @@ def moments(data: DataFrame, d: int) -> tuple[int, np.ndarray, np.ndarray]:
     return n, mean, flat[d:].reshape(d, d) / max(1, n) - np.outer(mean, mean)
 
 
-__all__ = ["centred", "documents", "embeddings", "hashed_text", "labelled_documents", "line30", "moments", "synthetic", "user30"]
+def moments_by(data: DataFrame, group: str, d: int) -> dict[int, tuple[int, np.ndarray, np.ndarray]]:
+    """The same for each value of an integer column of few values: a task sends d^2 numbers for each."""
+    from xform_search.functions.linalg import blocks
+
+    def run(batches):
+        held: dict[int, list] = {}
+        for part, x in blocks(batches, "vec", d):
+            g = part.column("g").to_numpy()
+            for k in np.unique(g).tolist():
+                own = x[g == k]
+                n, s, c = held.get(k, (0, 0.0, 0.0))
+                held[k] = (n + len(own), s + own.sum(axis=0), c + own.T @ own)
+        for k, (n, s, c) in held.items():
+            yield pa.RecordBatch.from_arrays([pa.array([k]), pa.array([np.concatenate(([n], s, c.ravel())).tolist()])], ["g", "v"])
+
+    parts = data.select(F.col(group).cast("long").alias("g"), F.col("vec").cast("array<double>").alias("vec")).where("g IS NOT NULL").mapInArrow(run, "g long, v array<double>")
+    out: dict[int, np.ndarray] = {}
+    for r in parts.select("g", F.posexplode("v").alias("i", "v")).groupBy("g", "i").agg(F.sum("v").alias("v")).orderBy("g", "i").toLocalIterator():
+        out.setdefault(r["g"], []).append(r["v"])
+    made = {}
+    for k, v in out.items():
+        n, mean = int(v[0]), np.array(v[1 : d + 1]) / v[0]
+        made[k] = (n, mean, np.array(v[d + 1 :]).reshape(d, d) / v[0] - np.outer(mean, mean))
+    return made
+
+
+__all__ = ["centred", "documents", "embeddings", "hashed_text", "labelled_documents", "line30", "moments", "moments_by", "synthetic", "user30"]

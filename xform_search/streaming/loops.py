@@ -75,6 +75,32 @@ def learn(sigma: np.ndarray, x: np.ndarray, y: np.ndarray, near: list[tuple[np.n
     return out * len(out) / np.trace(out)
 
 
+def pairwise_kernels(x: np.ndarray, y: np.ndarray, count: int, pairs: int = 4, rate: float = 0.5, seed: int = 0):
+    """``count`` kernels of an online learner, starting from plain distance: each step fits a few labelled pairs.
+
+    A pair of one label is pulled below the typical distance, one of two labels
+    pushed above it, by the rank-one update that stays positive definite:
+    O(d^2) for a pair. ``x``, ``y``: a bounded sample of labelled rows.
+    """
+    rng, sigma = np.random.default_rng(seed), np.eye(x.shape[1])
+    gaps = x[rng.integers(0, len(x), 256)] - x[rng.integers(0, len(x), 256)]
+    low, high = np.quantile((gaps**2).sum(axis=1), (0.3, 0.7)) if len(x) else (0.0, 1.0)
+    for step in range(count):
+        yield sigma
+        for _ in range(pairs):
+            i, j = rng.integers(0, len(x), 2)
+            z = x[i] - x[j]
+            s = sigma @ z
+            now, goal = float(z @ s), float(low if y[i] == y[j] else high)
+            if now <= 1e-12 or (now <= goal) == (y[i] == y[j]):
+                continue
+            eta = rate / (1 + 0.02 * step) / max(now, goal) ** 2
+            reach = eta * goal * now - 1
+            fitted = (reach + np.sqrt(reach**2 + 4 * eta * now**2)) / (2 * eta * now)
+            gain = eta * (fitted - goal)
+            sigma = sigma - gain / (1 + gain * now) * np.outer(s, s)
+
+
 def kernel_sequence(data: DataFrame, labels: str, d: int, batches: int, size: int, k: int = 10, rate: float = 2.0) -> list[np.ndarray]:
     """Kernels learnt from batches of labelled rows, starting from plain distance. A batch and its neighbours are bounded: size * k rows."""
     kernels = [np.eye(d)]
