@@ -242,3 +242,13 @@ def test_every_row_against_all_in_blocks(spark, data, points):
         d[i] = np.inf
         assert got[i] == np.argsort(d, kind="stable")[:3].tolist()
     assert len(got) == 300 and scan.search_rows(data, data.limit(0), u, 3).count() == 0
+
+
+@pytest.mark.parametrize("method", ["collision", "projected_range", "project_tree"])
+def test_stored_projections_answer_like_a_scan_and_read_ranges(data, queries, tmp_path, method):
+    qs = queries[1:3]
+    held = store.write_projections(data, 14, f"{tmp_path}/{method}", 8, seed=5, length=2.0, ranges=8)
+    for budget in (20, 300):
+        assert found(store.search_projections(held, qs, 5, method, budget)) == found(I.disk_search(data, 14, qs, 5, method, 8, budget, seed=5, length=2.0))
+    near, read = store.near_values(held, held.goals(qs), dict.fromkeys((1, 2), 1e-6), range(8))
+    assert 0 < read <= 2 * 8 * 2 < 8 * 8 and "PartitionFilters: [range" in near._jdf.queryExecution().toString()

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterator
 
 import numpy as np
@@ -456,21 +457,23 @@ def _streams():
 
     add("stream_job_state", job_state, "SELECT user_id % 5 AS job, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1")
 
-    def kernel_loop(spark, sf):
-        """Batches of labelled rows arrive; each updates the kernel, and its version is kept with its drift."""
+    def kernel_loop(spark, sf, block=256):
+        """Batches of labelled rows arrive; each block of a batch, in the order of ids, updates the kernel, and the version is kept with its drift."""
         data = embeddings(spark, sf, 14).cache()
         state, log = {"sigma": np.eye(14)}, []
 
         def act(rows, batch):
-            own = rows.limit(40).collect()
-            if not own:
-                return
-            qs = [R.mahalanobis_query(i, state["sigma"], np.array(r["vec"]), 5) for i, r in enumerate(own)]
-            found = scan.search_exact(data, qs, 5).join(data, "id").select("qid", "vec", "label").collect()
-            near = [(np.array([f["vec"] for f in found if f["qid"] == i]).reshape(-1, 14), np.array([f["label"] for f in found if f["qid"] == i])) for i in range(len(own))]
-            fresh = loops.learn(state["sigma"], np.array([r["vec"] for r in own]), np.array([r["label"] for r in own]), near, 2.0)
-            log.append((int(batch), len(own), round(float(np.linalg.norm(fresh - state["sigma"]) / np.linalg.norm(state["sigma"])), 6)))
-            state["sigma"] = fresh
+            arrived = rows.orderBy("id").toLocalIterator()
+            while own := list(itertools.islice(arrived, block)):
+                qs = [R.mahalanobis_query(i, state["sigma"], np.array(r["vec"]), 5) for i, r in enumerate(own)]
+                near = [([], []) for _ in own]
+                for f in scan.search_exact(data, qs, 5).join(data, "id").select("qid", "vec", "label").collect():
+                    near[f["qid"]][0].append(f["vec"])
+                    near[f["qid"]][1].append(f["label"])
+                pulled = [(np.array(v).reshape(-1, 14), np.array(y)) for v, y in near]
+                fresh = loops.learn(state["sigma"], np.array([r["vec"] for r in own]), np.array([r["label"] for r in own]), pulled, 2.0)
+                log.append((len(log), len(own), round(float(np.linalg.norm(fresh - state["sigma"]) / np.linalg.norm(state["sigma"])), 6)))
+                state["sigma"] = fresh
 
         arriving = loops.stream_of(spark, sf, "embeddings").select(F.col("vec_id").alias("id"), F.slice("embedding", 1, 14).cast("array<double>").alias("vec"), "label")
         loops.per_batch(arriving, act)

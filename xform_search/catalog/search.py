@@ -331,7 +331,7 @@ SELECT part::BIGINT AS part, count(*) AS n, round(max(l), 6) AS longest FROM (SE
     def law(spark, sf):
         """Moments of the hash value over draws, for a dense and a one-hot point of length one."""
         x = np.array(embeddings(spark, sf, 64).orderBy("id").limit(1).collect()[0]["vec"])
-        rows = [(kind, name, *(round(v, 3) for v in H.law_statistics(p, kind, 600, 5).values())) for kind in ("spectral", "symmetric", "haar") for name, p in (("dense", x), ("one-hot", np.eye(64)[3]))]
+        rows = [(kind, name, *(round(v, 3) for v in H.law_statistics(p, kind, 2000, 5).values())) for kind in ("spectral", "symmetric", "haar") for name, p in (("dense", x), ("one-hot", np.eye(64)[3]))]
         return spark.createDataFrame(rows, "kind string, point string, mean double, variance double, kurtosis double, distance double")
 
     add("hash_law_stats", law)
@@ -394,6 +394,11 @@ SELECT (tbl + 1)::BIGINT AS tables, round((SELECT count(*) FROM c JOIN t USING (
             alive = f"SELECT qid, id FROM (SELECT *, row_number() OVER (PARTITION BY qid ORDER BY e, id) AS n FROM (SELECT qid, id, {score} AS e FROM ({S.raw(S.reduced(S.emb(14), LENGTH), fam)}) JOIN {S.listed('w', goals, 'qid, t, g')} USING (t) GROUP BY qid, id)) WHERE n <= 60"
             return S.within(alive, S.emb(14), qs, K)
 
+        def by_intervals(spark, sf, method=method):
+            held = store.write_projections(embeddings(spark, sf, 14), 14, work_folder(spark, "projections"), 8, "spectral", 17, LENGTH, 8)
+            return shown(store.search_projections(held, qs, K, method, 60))
+
+        add(name.replace("disk_", "stored_"), by_intervals, disk_sql)
         add(name, lambda spark, sf, method=method: shown(I.disk_search(embeddings(spark, sf, 14), 14, qs, K, method, 8, 60, 0.5, "spectral", 17, LENGTH)), disk_sql)
 
     def appended(spark, sf):
@@ -513,6 +518,26 @@ SELECT (tbl + 1)::BIGINT AS tables, round((SELECT count(*) FROM c JOIN t USING (
     )
 
 
+    by_rho = [(d, rho, R.TransformQuery(100 * d + rho, s.a, np.zeros(len(s.a)), K)) for d in (16, 32, 64) for rho, s in zip((1, 3, 7, 15), subspaces(d, seed=d), strict=True) if rho < d - 1]
+
+    def snr_sweep(spark, sf):
+        """Signal to noise by dimension of the rows and of the subspaces: it falls with both."""
+        out = None
+        for d in (16, 32, 64):
+            own = planner.snr_profile(embeddings(spark, sf, d), [t for e, _, t in by_rho if e == d])
+            out = own if out is None else out.unionByName(own)
+        return out.select(F.expr("qid div 100").alias("d"), (F.col("qid") % 100).alias("rho"), F.round("snr", 6).alias("snr"))
+
+    def snr_sweep_sql():
+        parts = []
+        for d in (16, 32, 64):
+            own = [t for e, _, t in by_rho if e == d]
+            parts.append(f"SELECT {d}::BIGINT AS d, (qid % 100)::BIGINT AS rho, round(avg(2 * {S.squared('m', 'x', 'q')} / (power(list_dot_product(x, x), 2) + g)), 6) AS snr FROM ({S.emb(d)}), {S.asked(own)} JOIN {S.listed('w', [(t.qid, S.num(np.square(t.m.T @ t.m).sum())) for t in own], 'qid, g')} USING (qid) GROUP BY qid")
+        return " UNION ALL ".join(parts)
+
+    add("snr_by_d_and_rho", snr_sweep, snr_sweep_sql)
+
+
 # ------------------------------------------------------------------ baselines and measures
 
 
