@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from xform_search.llm.textkit import _MIX, columns, cut, inverse_powers, pieces, powers, texts_of
+from xform_search.llm.textkit import _MIX, columns, cut, freed, inverse_powers, pieces, powers, texts_of
 
 WINDOW, LONGEST, LEAST = 7, 64, 32
 LEVELS = 3
@@ -190,7 +190,7 @@ def fingerprint_with_next(docs: DataFrame) -> DataFrame:
         if begun:
             yield columns(schema, {k: [v] for k, v in (blank | {"doc_id": ids[0], "part": part, "role": "last", "text": texts[0]}).items()})
 
-    rows = cut(ordered.mapInArrow(run, DDL + ", part int, role string, text string"))
+    rows = cut(ordered.mapInArrow(freed(run), DDL + ", part int, role string, text string"))
     ends = rows.where("role <> 'done'")
     # partition numbers only: at most as many rows as partitions
     numbers = ends.where("role = 'first'").select("part")
@@ -203,7 +203,7 @@ def fingerprint_with_next(docs: DataFrame) -> DataFrame:
             got = [judged([t], [f]) for t, f in zip(texts_of(piece), texts_of(piece, "following"), strict=True)]
             yield columns(SCHEMA, {"doc_id": piece.column("doc_id").to_pylist()} | {k: [g[k][0] for g in got] for k in SCHEMA.names[1:]})
 
-    return rows.where("role = 'done'").select(*SCHEMA.names).unionByName(waiting.mapInArrow(close, DDL))
+    return rows.where("role = 'done'").select(*SCHEMA.names).unionByName(waiting.mapInArrow(freed(close), DDL))
 
 
 def op8_document_fingerprints(spark, sf_dir: str) -> DataFrame:

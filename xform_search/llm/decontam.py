@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from xform_search.llm.textkit import Words, columns, cut, pieces, texts_of
+from xform_search.llm.textkit import Words, columns, cut, freed, pieces, texts_of
 
 WINDOW = 10
 #: Benchmark text a block may hold; a larger benchmark is searched block by block.
@@ -263,7 +263,7 @@ def block_spans(docs: DataFrame, block: list[tuple], window: int, *keys: str) ->
             own = {k: [i for r in rows for i in r.column(k).to_pylist()] for k in keys}
             yield columns(schema, own | {"n_words": counts, "spans": [[{"first": a, "last": b} for a, b in s] for s in spans], "items": items})
 
-    return docs.select(*keys, "text").mapInArrow(run, ", ".join([*[f"{k} long" for k in keys], *SPANS.split(", ")[1:]]))
+    return docs.select(*keys, "text").mapInArrow(freed(run), ", ".join([*[f"{k} long" for k in keys], *SPANS.split(", ")[1:]]))
 
 
 def merged_spans(docs: DataFrame, benchmark_blocks, window: int) -> DataFrame:
@@ -318,7 +318,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -
                     at += piece.num_rows
                     yield without(piece, own) if any(own) else piece
 
-        return docs.mapInArrow(run, docs.schema)
+        return docs.mapInArrow(freed(run), docs.schema)
     names, rows = docs.columns, numbered(docs)
     found = merged_spans(rows, chain([first, second], parts), window).where("size(spans) > 0").select("__row", F.col("spans").alias("__spans"))
 
@@ -327,7 +327,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -
             own = [[(x["first"], x["last"]) for x in s or ()] for s in piece.column("__spans").to_pylist()]
             yield without(piece.select(names), own)
 
-    return rows.join(found, "__row", "left").select(*names, "__spans").mapInArrow(cut_once, docs.schema)
+    return rows.join(found, "__row", "left").select(*names, "__spans").mapInArrow(freed(cut_once), docs.schema)
 
 
 def without(piece, spans) -> pa.RecordBatch:

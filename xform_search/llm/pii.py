@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from xform_search.llm.textkit import columns, pieces, texts_of
+from xform_search.llm.textkit import columns, freed, pieces, texts_of
 
 KINDS = ("email", "ip", "card", "phone", "secret", "iban")
 #: An IBAN of 34 characters in groups of four has nine tokens.
@@ -396,7 +396,7 @@ def find_personal_data(docs: DataFrame, field: Field | None = None) -> DataFrame
             yield columns(schema, {"doc_id": piece.column("doc_id").to_pylist(), "base": [rows(x) for x in base], "added": [rows(x) for x in added]})
 
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return own.mapInArrow(run, FOUND)
+    return own.mapInArrow(freed(run), FOUND)
 
 
 def digest(found: DataFrame) -> DataFrame:

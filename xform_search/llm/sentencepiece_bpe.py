@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from xform_search.llm.textkit import pieces, texts_of
+from xform_search.llm.textkit import freed, pieces, texts_of
 
 LONG = 256
 #: Distinct words a worker remembers; beyond it the memory starts anew.
@@ -289,7 +289,7 @@ def encode_decode(docs: DataFrame, model_path: str) -> DataFrame:
             decoded = pa.array(encoder.decode(ids, ends), pa.binary()).cast(pa.string())
             yield pa.RecordBatch.from_arrays([piece.column("doc_id"), lists, decoded], ["doc_id", "ids", "decoded"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, ENCODED)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(freed(run), ENCODED)
 
 
 def default_model_path() -> str:

@@ -7,9 +7,14 @@ bytes, so a worker's memory does not follow the size of an Arrow batch.
 
 from __future__ import annotations
 
+import ctypes
+import gc
+import itertools
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark.sql import functions as F
 
 CHUNK_BYTES = 1 << 21
 ODD = 0x9E3779B97F4A7C15
@@ -103,19 +108,68 @@ def inverse_powers(n: int) -> np.ndarray:
     return _table(ODD_INVERSE, n)[:n]
 
 
+def freed(run):
+    """``run`` for mapInArrow; what it kept is given back to the machine when its partition ends, as workers stay for later stages."""
+
+    def inner(batches):
+        yield from run(batches)
+        give_back()
+
+    return inner
+
+
+def give_back() -> None:
+    _POWERS.clear()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
+
+
 def shared_folder(spark) -> str:
-    """The folder that all executors share; set here only where the session has none, as in tests."""
-    folder = spark.conf.get("spark.checkpoint.dir", None)
+    """The folder that all executors share; set here only where the session has none and runs on one machine, as in tests."""
     context = spark.sparkContext
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if folder is None:
+        if not context.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        folder = "/tmp/checkpoints"
     if context._jsc.sc().getCheckpointDir().isEmpty():
-        context.setCheckpointDir(folder or "/tmp/checkpoints")
-    return folder or "/tmp/checkpoints"
+        context.setCheckpointDir(folder)
+    return folder
+
+
+def drop_folder(spark, path: str) -> None:
+    """Removes a folder of the shared store, wherever that is."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+
+
+#: Rows of a few numbers that may be sent to every task.
+SENT_ROWS = 500_000
+
+
+def sent(df, rows: int = SENT_ROWS):
+    """For a join: written rows, sent to every task if they were counted to be few, else shuffled."""
+    return F.broadcast(df) if df.count() <= rows else df
+
+
+#: Written steps after which the driver drops what nothing refers to any more.
+TIDY_EVERY = 4
+_STEPS = itertools.count(1)
 
 
 def cut(df):
-    """The rows written to the shared folder and read back, so that a lost executor costs no recomputation."""
+    """The rows written to the shared folder and read back, so that a lost executor costs no recomputation.
+
+    Shuffle files and earlier checkpoints go when the driver's memory is
+    collected, which by itself may take half an hour; every few steps it is asked to.
+    """
     shared_folder(df.sparkSession)
     kept = df.checkpoint(eager=True)
+    if next(_STEPS) % TIDY_EVERY == 0:
+        gc.collect()
+        df.sparkSession._jvm.System.gc()
     # fresh column identities: a checkpoint can't be renewed in a self-join if its constraints name columns it lacks
     return kept.select(*[kept[f"`{c}`"].alias(c) for c in kept.columns])
 
