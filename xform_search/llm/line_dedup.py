@@ -16,10 +16,14 @@ costs one row from there on. Then, for the distinct lines:
    with equal key and place are one replacement apart, and a variant and a
    self with equal key one insertion apart. So the earliest of each such class
    answers for all of it, and no pairs within a class are formed.
-4. Each line and the earliest of its classes are verified by edit distance.
+4. Each line and the earliest of its classes are verified: what follows their
+   first difference must agree, which takes time in proportion to the line.
+
+Each block is hashed once; what lies in front of and behind a block is a hash
+of the blocks' hashes, so a line of megabytes costs little more than its length.
 
 Defined results: lines are cut at newlines and compared without outer spaces;
-lines under ``min_chars`` characters always stay, and those under
+empty lines and those under ``min_chars`` characters always stay, and those under
 ``near_chars`` go only if an earlier line equals them; null texts stay null; rows
 that repeat doc_id and text count as one document and keep the same lines; a
 null doc_id comes before all others. Other columns pass through untouched,
@@ -34,7 +38,9 @@ from pyspark.sql import functions as F
 
 from xform_search.llm.textkit import cut
 
-MAX_EDITS, MIN_CHARS, BLOCK = 1, 20, 64
+MAX_EDITS, MIN_CHARS, NEAR_CHARS, BLOCK = 1, 1, 20, 64
+#: Characters from which a line is cut into blocks of BLOCK * BLOCK, and up to which Spark's edit distance is the faster check.
+LONG, SHORT = 65536, 256
 _D = "coalesce(cast(doc_id AS bigint), -9223372036854775808L)"
 _ID = ("__d", "__h", "__p")
 
@@ -45,7 +51,7 @@ def lines_of(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     return rows.select(*_ID, F.trim("t").alias("t")).where(F.char_length("t") >= min_chars)
 
 
-def distinct_lines(lines: DataFrame, near_chars: int = MIN_CHARS) -> DataFrame:
+def distinct_lines(lines: DataFrame, near_chars: int = NEAR_CHARS) -> DataFrame:
     """The earliest place of each distinct line and the keys of its halves; none for lines under ``near_chars``."""
     half = lambda n: f"shiftleft(1, char_length(bin({n} div 2)) - 1)"
     keyed = lines.withColumn("n", F.char_length("t")).withColumn("p", F.expr(half("(n - 1)"))).withColumn("q", F.expr(half("n")))
@@ -70,18 +76,43 @@ def with_text(docs: DataFrame, ids: DataFrame) -> DataFrame:
     return picked.select("__d", "__h", F.explode("ls").alias("l")).select("__d", "__h", F.col("l.p").alias("__p"), F.col("l.t").alias("t")).distinct()
 
 
-def near_lines(docs: DataFrame, firsts: DataFrame, block: int = BLOCK) -> DataFrame:
+def chunks(t: str, w: str, block: int) -> str:
+    """SQL: the text in pieces of w characters (``block`` or its square)."""
+    cut_at = lambda k: f"regexp_extract_all({t}, '(?s).{{1,{k}}}', 0)"
+    return f"CASE WHEN char_length({t}) <= {w} THEN filter(array({t}), x -> x <> '') WHEN {w} = {block} THEN {cut_at(block)} ELSE {cut_at(block * block)} END"
+
+
+def framed_blocks(texts: DataFrame, block: int = BLOCK, long: int = LONG) -> DataFrame:
+    """Of each line (places, t, n) its blocks as variants (self = 0) and as what a longer neighbour's variant becomes (self = 1): mid, and a hash of what surrounds it."""
+    # larger blocks for very long lines; neighbours in length meet in a common size
+    size = lambda n: f"CASE WHEN {n} < {long} THEN {block} ELSE {block * block} END"
+    sized = texts.select("*", F.explode(F.expr(f"array_distinct(array({size('(n - 1)')}, {size('n')}, {size('(n + 1)')}))")).alias("w"))
+    cut_up = sized.select(*_ID, "n", "w", F.expr(chunks("t", "w", block)).alias("c"), F.expr(chunks("substr(t, w)", "w", block)).alias("c1"))
+    hashed = cut_up.select(*_ID, "n", "w", "c", F.expr("transform(c, x -> xxhash64(x))").alias("h"), F.expr("transform(c1, x -> xxhash64(x))").alias("h1"))
+    blocks = hashed.select("*", F.explode(F.expr("sequence(0, n div w)")).alias("b"))
+    blocks = blocks.withColumn("pre", F.expr("xxhash64(w, b, slice(h, 1, b))")).withColumn("block", F.expr("coalesce(get(c, b), '')"))
+    variant = blocks.where("b * w < n").select(*_ID, "pre", F.lit(0).alias("self"), F.col("block").alias("mid"), F.expr("xxhash64(slice(h, b + 2, n))").alias("post"))
+    own = blocks.select(*_ID, "pre", F.lit(1).alias("self"), F.expr("left(block, w - 1)").alias("mid"), F.expr("xxhash64(slice(h1, b + 1, n))").alias("post"))
+    return variant.unionByName(own).withColumn("frame", F.xxhash64("pre", "post"))
+
+
+def one_edit(block: int = BLOCK, short: int = SHORT) -> str:
+    """SQL: are the different texts t1 and t2 one edit apart? Beyond ``short`` characters in linear time, from the place m of their first difference."""
+    piece = lambda side: f"coalesce(get(p.{side}, cast(f - 1 AS int)), '')"
+    where = f"(f - 1) * {block} + array_position(transform(sequence(1, {block}), k -> substr({piece('a')}, k, 1) = substr({piece('z')}, k, 1)), false)"
+    rest = lambda t, by: f"substr({t}, cast(m + {by} AS int))"
+    same = " OR ".join(f"{rest('t1', i)} = {rest('t2', j)}" for i, j in ((1, 1), (0, 1), (1, 0)))
+    # exists over one element names a value that is used more than once
+    from_place = f"exists(array(array_position(zip_with(p.a, p.z, (x, y) -> x <=> y), false)), f -> f > 0 AND exists(array({where}), m -> {same}))"
+    by_place = f"exists(array(struct({chunks('t1', str(block), block)} AS a, {chunks('t2', str(block), block)} AS z)), p -> {from_place})"
+    return f"CASE WHEN greatest(char_length(t1), char_length(t2)) <= {short} THEN levenshtein(t1, t2, {MAX_EDITS}) = 1 ELSE {by_place} END"
+
+
+def near_lines(docs: DataFrame, firsts: DataFrame) -> DataFrame:
     """The places of distinct lines that an earlier distinct line is one edit away from."""
     halves = sharing(firsts.select(*_ID, F.explode("keys").alias("key")), "key").select(*_ID).distinct()
     texts = cut(with_text(docs, halves)).withColumn("n", F.char_length("t"))
-    # larger blocks for very long lines; neighbours in length meet in a common size
-    size = lambda n: f"CASE WHEN {n} < 65536 THEN {block} ELSE {block * 64} END"
-    sized = texts.select("*", F.explode(F.expr(f"array_distinct(array({size('(n - 1)')}, {size('n')}, {size('(n + 1)')}))")).alias("w"))
-    blocks = sized.select("*", F.explode(F.expr("sequence(0, n div w)")).alias("b")).withColumn("pre", F.expr("xxhash64(w, b, left(t, b * w))"))
-    variant = blocks.where("b * w < n").select(*_ID, "pre", "b", "w", F.lit(0).alias("self"), F.expr("substr(t, b * w + 1, w)").alias("mid"), F.expr("xxhash64(substr(t, b * w + w + 1))").alias("post"))
-    own = blocks.select(*_ID, "pre", "b", "w", F.lit(1).alias("self"), F.expr("substr(t, b * w + 1, w - 1)").alias("mid"), F.expr("xxhash64(substr(t, b * w + w))").alias("post"))
-    framed = variant.unionByName(own).withColumn("frame", F.xxhash64("pre", "post"))
-    open_ = cut(sharing(framed, "frame"))
+    open_ = cut(sharing(framed_blocks(texts), "frame"))
     keys = open_.where("self = 0").select(*_ID, "frame", F.posexplode(F.expr("transform(sequence(1, char_length(mid)), j -> xxhash64(frame, concat(left(mid, j - 1), substr(mid, j + 1))))")).alias("i", "k"))
     keys = keys.select(*_ID, "k", "i").unionByName(open_.where("self = 1").select(*_ID, F.expr("xxhash64(frame, mid)").alias("k"), F.lit(-1).alias("i")))
     least = F.min(F.struct(*_ID))
@@ -92,11 +123,11 @@ def near_lines(docs: DataFrame, firsts: DataFrame, block: int = BLOCK) -> DataFr
     earlier = F.expr("CASE WHEN i = -1 THEN variant_first ELSE least(first, self_first) END")
     pairs = member.select(F.struct(*_ID).alias("id"), earlier.alias("early")).where("early < id").distinct()
     mine, theirs = texts.select(F.struct(*_ID).alias("id"), F.col("t").alias("t1")), texts.select(F.struct(*_ID).alias("early"), F.col("t").alias("t2"))
-    checked = pairs.join(mine, "id").join(theirs, "early").where(F.expr(f"levenshtein(t1, t2, {MAX_EDITS})").between(1, MAX_EDITS))
+    checked = pairs.join(mine, "id").join(theirs, "early").where(F.expr(one_edit()))
     return checked.select("id.*").distinct()
 
 
-def kept_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True, near_chars: int = MIN_CHARS) -> DataFrame:
+def kept_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True, near_chars: int = NEAR_CHARS) -> DataFrame:
     """Per document (__d, __h) the places of its lines that stay, of those long enough to count."""
     firsts = cut(distinct_lines(lines_of(docs, min_chars), near_chars))
     stay = firsts.select(*_ID)
@@ -105,7 +136,7 @@ def kept_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True, n
     return stay.groupBy("__d", "__h").agg(F.collect_list("__p").alias("__stay"))
 
 
-def dedup_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True, stats: bool = False, near_chars: int = MIN_CHARS) -> DataFrame:
+def dedup_lines(docs: DataFrame, min_chars: int = MIN_CHARS, near: bool = True, stats: bool = False, near_chars: int = NEAR_CHARS) -> DataFrame:
     """The documents with repeated lines of ``min_chars`` and near-repeated ones of ``near_chars`` taken out; with ``stats`` also n_lines and n_removed."""
     kept = kept_lines(docs, min_chars, near, near_chars)
     named = docs.withColumns({"__d": F.expr(_D), "__h": F.expr("xxhash64(text)")})
@@ -130,7 +161,7 @@ ORACLE_SQL = f"""
 WITH l AS (SELECT doc_id, unnest(string_split(text, chr(10))) AS raw, generate_subscripts(string_split(text, chr(10)), 1) AS p FROM documents),
 c AS (SELECT doc_id, p, trim(raw, ' ') AS t FROM l WHERE length(trim(raw, ' ')) >= {MIN_CHARS}),
 f AS (SELECT t, length(t) AS n, min((doc_id, p)) AS id FROM c GROUP BY t),
-h AS (SELECT *, CASE WHEN n % 2 = 0 THEN n // 2 ELSE (n - 1) // 2 END AS q FROM f),
+h AS (SELECT *, CASE WHEN n % 2 = 0 THEN n // 2 ELSE (n - 1) // 2 END AS q FROM f WHERE n >= {NEAR_CHARS}),
 k AS (SELECT id, t, n, m, 'a' || left(t, m // 2) AS key FROM h, unnest([n, n + 1, n - 1]) AS u(m)
       UNION ALL SELECT id, t, n, m, 'z' || right(t, m // 2 - 1) FROM h, unnest([n, n + 1, n - 1]) AS u(m)),
 pairs AS (SELECT DISTINCT a.id, a.t AS t1, b.t AS t2 FROM k a JOIN k b ON a.key = b.key AND a.m = b.m AND b.id < a.id AND abs(a.n - b.n) <= 1),
