@@ -1,7 +1,7 @@
 """Language identification by compression.
 
 Each language has a raw-content zstandard dictionary made of pieces of its own
-labelled documents. A text (letters lower-cased, all else a space) is encoded
+labelled documents. A text (a to z and all beyond ASCII, lower-cased; all else a space) is encoded
 in blocks against every dictionary; the language with the smallest total wins.
 A prediction whose lead over the second is narrow is marked as rejected.
 
@@ -18,25 +18,28 @@ judged; other columns are not read.
 from __future__ import annotations
 
 import math
-import re
 
 import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from xform_search.llm.textkit import columns, pieces
+from xform_search.llm.textkit import columns, freed, pieces
 
 SAMPLE, DICTIONARY, LEVEL, BLOCK = 512, 1 << 16, 6, 2048
 #: Relative lead under which a prediction is rejected.
 NARROW = 0.02
 UNKNOWN = "und"
 _KEEP = bytes(c if c >= 128 or 97 <= c <= 122 else 32 for c in range(256))
-_LETTER = re.compile(r"[^\W\d_]")
+
+
+def has_letter(text: str) -> bool:
+    """Is any character of a letter category (Lu, Ll, Lt, Lm, Lo)? Digits, fractions and number letters are not."""
+    return text.isalpha() or any(map(str.isalpha, text))
 
 
 def plain(text: str) -> bytes:
-    """Lower-cased letters, everything else one space."""
+    """Lower-cased letters and all beyond ASCII, everything else one space."""
     return b" ".join(text.lower().encode("utf-8", "surrogatepass").translate(_KEEP).split())
 
 
@@ -79,7 +82,7 @@ class Judge:
 
     def judge(self, text: str | None) -> tuple[str, float, float, bool]:
         """Language, score, relative lead, and if the lead suffices."""
-        if not text or not self.names or not _LETTER.search(text):
+        if not text or not self.names or not has_letter(text):
             return UNKNOWN, 0.0, 0.0, False
         sizes = self.sizes(text)
         best = min(range(len(sizes)), key=sizes.__getitem__)
@@ -100,7 +103,7 @@ def identify(docs: DataFrame, model: list[tuple[str, bytes]]) -> DataFrame:
             yield columns(schema, {"doc_id": piece.column("doc_id").to_pylist()} | {n: [g[k] for g in got] for k, n in enumerate(schema.names[1:])})
 
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    return own.mapInArrow(run, "doc_id long, lang_pred string, score double, lead double, accepted boolean")
+    return own.mapInArrow(freed(run), "doc_id long, lang_pred string, score double, lead double, accepted boolean")
 
 
 def held_out(modulus: int, remainder: int):

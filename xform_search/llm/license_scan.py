@@ -15,7 +15,8 @@ matches is not reported. Beside this, the base phrases are found at every
 place where their words stand next to each other.
 
 Defined results: a null or empty text has no words, no label and score 0;
-repeated rows are each scanned; other columns are not read.
+repeated rows are each scanned; without templates only the base phrases are
+found; other columns are not read.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from xform_search.llm.textkit import Words, columns, pieces, texts_of
+from xform_search.llm.textkit import Words, columns, freed, pieces, texts_of
 
 THRESHOLD = 0.9
 #: Templates of so many different words are sought in paragraphs, others in lines.
@@ -90,6 +91,8 @@ class Templates:
     def ranks(self, words: Words) -> np.ndarray:
         """Each word's rank; -1 outside the vocabulary."""
         hashes = words.hashes()
+        if not len(self.vocabulary):
+            return np.full(len(hashes), -1)
         at = np.minimum(np.searchsorted(self.vocabulary, hashes), len(self.vocabulary) - 1)
         return np.where(self.vocabulary[at] == hashes, self.rank[at], -1)
 
@@ -174,7 +177,7 @@ def block_counts(docs: DataFrame, templates: Templates) -> dict[int, int]:
             total += np.bincount(holdings(Words(texts_of(piece)), templates, False)[1], minlength=len(total))
         yield pa.RecordBatch.from_arrays([pa.array(templates.vocabulary.view(np.int64)), pa.array(total[templates.rank])], ["word", "n"])
 
-    counted = docs.select("text").mapInArrow(run, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    counted = docs.select("text").mapInArrow(freed(run), "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
     return {r["word"]: r["n"] for r in counted.collect()}
 
 
@@ -200,7 +203,7 @@ def scan_licenses(docs: DataFrame, templates=TEMPLATES, threshold: float = THRES
                 found[text].append({"label": ordered.labels[k], "template": k, "containment": share})
             yield columns(schema, {"doc_id": piece.column("doc_id").to_pylist(), "n_words": words.counts, "places": places, "found": found})
 
-    return docs.mapInArrow(run, SCANNED)
+    return docs.mapInArrow(freed(run), SCANNED)
 
 
 def digest(scanned: DataFrame) -> DataFrame:

@@ -12,7 +12,8 @@ Defined results: null and empty texts have the statistics of an empty text and
 a score like any other; a label that is null teaches nothing; of repeated
 labels each counts; without labels, or with labels of one kind, the score is
 that share for all (0.5 without any); other columns are not read, and of ``judge``'s
-rows a column named ``score`` or ``predicted`` is replaced.
+rows a column named ``score`` or ``predicted`` is replaced; names that begin
+with two underscores are reserved.
 """
 
 from __future__ import annotations
