@@ -6,17 +6,21 @@ bits are split into ``BLOCKS`` blocks; two fingerprints that differ in at most
 ``DISTANCE`` bits agree on at least BLOCKS - DISTANCE of them, so joining on
 every choice of that many blocks misses no pair, and the many key bits keep
 unrelated rows apart at any input size. A bucket of the join that many near
-fingerprints share is not expanded into pairs: its members are joined on the
-centres within DISTANCE / 2 bits instead. Two fingerprints are within DISTANCE
-exactly if they share a centre, and all that share one are within DISTANCE of
-each other, so one link from each to the smallest member keeps the components.
+fingerprints share is not expanded into pairs: its members are joined on
+centres instead. Two fingerprints are within DISTANCE exactly if some centre is
+within floor(DISTANCE / 2) bits of one (its near member) and the rest of the
+other, and all that share a centre are within DISTANCE of its near members, so
+one link from each to the smallest near member keeps the components.
 
 Components come from rounds of hooking to the smallest neighbour, each round
-written to the shared folder.
+written to the shared folder; beyond 64 rounds (paths of very many links) the
+job fails, it never returns halves of a component.
 
 Defined results: null and empty texts have fingerprint zero and link like any
 other; repeated rows share a component; ties go to the smallest doc_id; a row
-without doc_id keeps a null component of its own.
+without doc_id has a null component_id. ``keep_one`` keeps of each group the row
+with the smallest doc_id (null last), then the smallest hash of its text;
+of rows that repeat both, any one; a doc_id that several rows have says nothing about the others.
 """
 
 from __future__ import annotations
@@ -31,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from xform_search.llm.textkit import Words, cut, pieces, texts_of
+from xform_search.llm.textkit import Words, cut, freed, pieces, sent, texts_of
 
 SHINGLE, DISTANCE, BLOCKS, SEED = 4, 4, 7, 42
 #: Members of a join bucket beyond which it is linked through centres and not by pairs.
@@ -66,14 +70,15 @@ def fingerprints(texts: list[str], shingle: int = SHINGLE) -> np.ndarray:
 
 
 def with_fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
-    """doc_id and the fingerprint as a long."""
+    """doc_id, a hash of the text and the fingerprint as a long."""
 
     def run(batches):
         for piece in pieces(batches):
             own = fingerprints(texts_of(piece), shingle).view(np.int64)
-            yield pa.RecordBatch.from_arrays([piece.column("doc_id"), pa.array(own)], ["doc_id", "fp"])
+            yield pa.RecordBatch.from_arrays([piece.column("doc_id"), piece.column("th"), pa.array(own)], ["doc_id", "th", "fp"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, fp long")
+    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("th"), F.col("text").cast("string").alias("text"))
+    return own.mapInArrow(freed(run), "doc_id long, th long, fp long")
 
 
 def block_masks(blocks: int = BLOCKS, distance: int = DISTANCE) -> list[int]:
@@ -100,12 +105,25 @@ def links(fps: DataFrame, distance: int = DISTANCE, blocks: int = BLOCKS, crowde
     return near.unionByName(through_centres(shared.where(F.col("n") > crowded).select("fp").distinct(), distance)).distinct()
 
 
+def flips(count: int) -> str:
+    """SQL: every number with ``count`` of its 64 bits set, as an array."""
+    sql = " | ".join(f"shiftleft(1L, x{k})" for k in range(count)) or "0L"
+    for k in range(count - 1, -1, -1):
+        places = "sequence(0, 63)" if k == 0 else f"if(x{k - 1} < 63, sequence(x{k - 1} + 1, 63), cast(array() AS array<int>))"
+        sql = f"transform({places}, x{k} -> {sql})" if k == count - 1 else f"flatten(transform({places}, x{k} -> {sql}))"
+    return sql if count else "array(0L)"
+
+
 def through_centres(fps: DataFrame, distance: int = DISTANCE) -> DataFrame:
-    """Links among fingerprints of crowded buckets: each to the smallest that shares a centre, rows in proportion to the fingerprints."""
-    flips = [0] + [reduce(int.__or__, [1 << b for b in x]) for r in range(1, distance // 2 + 1) for x in combinations(range(64), r)]
-    centres = fps.select("fp", F.explode(F.array(*[F.lit(signed(x)) for x in flips])).alias("flip")).select("fp", F.col("fp").bitwiseXOR(F.col("flip")).alias("centre"))
-    least = centres.groupBy("centre").agg(F.min("fp").alias("a"), F.max("fp").alias("z")).where("a < z").select("centre", "a")
-    return centres.join(least, "centre").where("a < fp").select("a", F.col("fp").alias("b")).distinct()
+    """Links among fingerprints of crowded buckets: each to the smallest near member of a centre it shares, rows in proportion to the fingerprints."""
+    near = distance // 2
+    bits = lambda some: F.expr(f"concat({', '.join(map(flips, some))})")
+    flipped = lambda some, own: fps.select("fp", F.explode(bits(some)).alias("bits")).select("fp", F.col("fp").bitwiseXOR(F.col("bits")).alias("centre"), F.lit(own).alias("near"))
+    centres = flipped(range(near + 1), True)
+    if 2 * near < distance:
+        centres = centres.unionByName(flipped([near + 1], False))
+    least = centres.groupBy("centre").agg(F.min(F.when(F.col("near"), F.col("fp"))).alias("a"), F.count("*").alias("n")).where("a IS NOT NULL AND n > 1").select("centre", "a")
+    return centres.join(least, "centre").where("a <> fp").select(F.least("a", "fp").alias("a"), F.greatest("a", "fp").alias("b")).distinct()
 
 
 def components(pairs: DataFrame, rounds: int = 64) -> DataFrame:
@@ -132,28 +150,42 @@ def components(pairs: DataFrame, rounds: int = 64) -> DataFrame:
     raise RuntimeError(f"components didn't settle in {rounds} rounds")
 
 
-def near_duplicates(docs: DataFrame, distance: int = DISTANCE, shingle: int = SHINGLE) -> DataFrame:
-    """doc_id, fp and component_id, the smallest doc_id reachable over links."""
+def near_groups(docs: DataFrame, distance: int = DISTANCE, shingle: int = SHINGLE) -> DataFrame:
+    """doc_id, th (hash of the text), fp and grp, a name of the group."""
     rows = cut(with_fingerprints(docs, shingle))
-    heads = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("head")))
-    groups = components(links(heads.select("fp"), distance))
-    roots = groups.join(heads, groups["node"] == heads["fp"]).select("fp", "root", "head")
-    least = roots.groupBy("root").agg(F.min("head").alias("least"))
-    named = roots.join(least, "root").select("fp", "least")
+    groups = components(links(rows.select("fp").distinct(), distance))
     # written, so that the join below stands alone and a fingerprint of very many copies can be split
-    final = cut(heads.join(named, "fp", "left").select(F.col("fp"), F.coalesce("least", "head").alias("component_id")))
-    return rows.join(final, "fp").select("doc_id", "fp", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+    named = cut(groups.select(F.col("node").alias("fp"), F.col("root").alias("grp")))
+    return rows.join(named, "fp", "left").select("doc_id", "th", "fp", F.coalesce("grp", "fp").alias("grp"))
 
 
-def keep_one(docs: DataFrame, find=near_duplicates) -> DataFrame:
-    """One row of each group of near duplicates (of ``find``: doc_id and component_id), that with the smallest doc_id; of rows that repeat a doc_id, the least. Rows without doc_id stay."""
-    marked = cut(find(docs))
-    kept = docs.join(marked.where("doc_id <> component_id").select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
-    repeated = cut(marked.groupBy("doc_id").count().where("count > 1 AND doc_id IS NOT NULL").select("doc_id"))
+def with_component(grouped: DataFrame) -> DataFrame:
+    """The rows with component_id, the smallest doc_id of the group; null for rows without doc_id."""
+    grouped = cut(grouped)
+    least = cut(grouped.groupBy("grp").agg(F.min("doc_id").alias("component_id")))
+    return grouped.join(least, "grp").withColumn("component_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")))
+
+
+def near_duplicates(docs: DataFrame, distance: int = DISTANCE, shingle: int = SHINGLE) -> DataFrame:
+    """doc_id, fp and component_id, the smallest doc_id reachable over links."""
+    return with_component(near_groups(docs, distance, shingle)).select("doc_id", "fp", "component_id")
+
+
+def keep_one(docs: DataFrame, find=near_groups) -> DataFrame:
+    """One row of each group of near duplicates (of ``find``: doc_id, th, grp)."""
+    place = F.struct(F.col("doc_id").isNull().alias("__last"), F.coalesce("doc_id", F.lit(0)).alias("__d"), F.col("th").alias("__th"))
+    marked = cut(find(docs).select("grp", place.alias("place")))
+    best = marked.groupBy("grp").agg(F.min("place").alias("best"))
+    gone = cut(marked.join(best, "grp").where("place <> best").select("place.*").distinct())
+    own = F.col("doc_id").cast("long")
+    mine = [own.isNull() == F.col("__last"), F.coalesce(own, F.lit(0)) == F.col("__d"), F.xxhash64("text") == F.col("__th")]
+    kept = docs.join(sent(gone), reduce(lambda a, b: a & b, mine), "left_anti")
+    repeated = cut(marked.groupBy("place").count().where("count > 1").select("place.*").join(gone, ["__last", "__d", "__th"], "left_anti"))
     if repeated.isEmpty():
         return kept
-    again = kept.join(repeated, "doc_id", "left_semi").groupBy("doc_id").agg(F.min(F.struct("text", *[c for c in docs.columns if c != "text"])).alias("r")).select("r.*")
-    return kept.join(repeated, "doc_id", "left_anti").select(*docs.columns).unionByName(again.select(*docs.columns))
+    # rows that repeat id and text: any one of them
+    again = kept.join(sent(repeated), reduce(lambda a, b: a & b, mine)).groupBy("__last", "__d", "__th").agg(F.first(F.struct(*[F.col(f"`{c}`") for c in docs.columns])).alias("__r")).select("__r.*")
+    return kept.join(sent(repeated), reduce(lambda a, b: a & b, mine), "left_anti").unionByName(again)
 
 
 def hex16(column):
