@@ -240,8 +240,9 @@ def plain_lines(texts):
         kept = []
         for line in t.split("\n"):
             s = line.strip(" ")
-            if len(s) >= line_dedup.MIN_CHARS:
-                dup = any(within_one(s, o) for o in seen)
+            if s:
+                near = [o for o in seen if min(len(s), len(o)) >= line_dedup.NEAR_CHARS]
+                dup = s in seen or any(within_one(s, o) for o in near)
                 seen.append(s)
                 if dup:
                     continue
@@ -275,9 +276,19 @@ def test_line_dedup_against_all_pairs(spark):
     assert line_dedup.dedup_lines(table(spark, texts)).columns == table(spark, texts).columns
 
 
-def test_line_dedup_runs_no_python(spark, texts):
-    plan = line_dedup.dedup_lines(table(spark, texts))._jdf.queryExecution().toString()
-    assert "Python" not in plan and "Arrow" not in plan.replace("ArrowEvalPython", "Arrow") or "MapInArrow" not in plan
+def whole_plan(made):
+    return made._jdf.queryExecution().toString()
+
+
+def test_native_operators_run_no_python(spark, texts, monkeypatch):
+    # with nothing written in between, one plan holds all steps
+    monkeypatch.setattr(line_dedup, "cut", lambda df: df)
+    monkeypatch.setattr(chat_format, "cut", lambda df: df)
+    talk = spark.createDataFrame([(1, 0, "user", "x"), (1, 1, "assistant", "y")], "conv_id long, turn long, role string, text string")
+    for made in (line_dedup.dedup_lines(table(spark, texts)), chat_format.link(*chat_format.turns_as_calls(talk))):
+        plan = whole_plan(made)
+        assert "Join" in plan and not re.search("Python|Arrow|Pandas", plan)
+    assert re.search("Arrow", whole_plan(simhash.with_fingerprints(table(spark, texts))))
 
 
 def test_tool_calls_are_linked_levelled_and_validated(spark):
@@ -394,7 +405,7 @@ def test_repeated_rows_and_null_ids(spark):
     got = [(r["doc_id"], r["text"]) for r in line_dedup.dedup_lines(docs).collect()]
     assert sorted(got, key=str) == sorted([(1, "short"), (1, "short"), (2, ""), (None, line), (None, None)], key=str)
     assert simhash.near_duplicates(docs).count() == ctph.fingerprint_with_next(docs).count() == 5
-    assert sorted((r["doc_id"] for r in simhash.keep_one(docs).collect()), key=str) == [1, 2, None, None]
+    assert sorted((r["doc_id"] for r in simhash.keep_one(docs).collect()), key=str) == [1, 2, None]
 
 
 def test_queries_are_registered():

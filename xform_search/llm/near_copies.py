@@ -1,16 +1,22 @@
-"""Near copies by five-word shingles: an exact set-similarity join at Jaccard 0.8, and components.
+"""Near copies by five-word shingles at Jaccard 0.8: SimHash, verified, and an exact join for what its bits don't reach.
 
 A text is the set of hashes of its runs of ``SHINGLE`` words. Two texts are
-near copies if their sets' Jaccard similarity is at least NUM / DEN. None is lost:
+near copies if their sets' Jaccard similarity is at least NUM / DEN. SimHash
+fingerprints of the sets link what lies within ``simhash.DISTANCE`` bits; at a
+similarity of 0.8 about ten of 64 bits differ, and a bound that wide leaves
+blocks too short to tell texts apart, so fingerprints alone would lose most
+pairs. The rest is found by a set join that loses none:
 
 1. With the hashes of every set in one common order, two such sets share one
    of their first n - ceil(0.8 n) + 1 hashes (n the set's size). Any common
    order will do; hashes that a sample of the texts often has come last, so
    that passages common to many texts don't join them.
-2. The first hash that a pair shares must lie in the first ninth of the smaller
-   set, else too few are left; buckets without such a set are dropped.
+2. A hash that two sets have gives a pair. Only hashes of more sets are looked
+   up again (a bucket): the first hash that a pair shares must lie in the first
+   ninth of the smaller set, else too few are left, and buckets without such a
+   set are dropped.
 3. Pairs that share enough first hashes for 0.8 to be possible are verified on
-   the whole sets.
+   the whole sets, those of the fingerprints as well.
 
 Equal sets fold by key before that. In a crowded bucket each set is verified
 against a middle one first; only buckets whose sets are then still in different
@@ -18,7 +24,7 @@ components are expanded into pairs, and of them only pairs across components.
 
 Defined results: texts of fewer than five words are one shingle; null and
 texts without words are copies of each other; ties go to the smallest doc_id;
-rows without doc_id have a null component.
+rows without doc_id have a null component_id.
 """
 
 from __future__ import annotations
@@ -28,8 +34,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from xform_search.llm import simhash
 from xform_search.llm.simhash import components
-from xform_search.llm.textkit import Words, cut, pieces, texts_of
+from xform_search.llm.textkit import Words, cut, freed, pieces, sent, texts_of
 
 SHINGLE, NUM, DEN = 5, 4, 5
 #: Sets of one bucket beyond which it is linked to its least set first.
@@ -82,18 +89,34 @@ def arrays(h: np.ndarray, edge: np.ndarray, size: np.ndarray) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(size))), pa.int32()), pa.array(h[at].view(np.int64)))
 
 
+def set_fingerprints(h: np.ndarray, edge: np.ndarray) -> np.ndarray:
+    """Of each set its 64-bit SimHash: a bit is set if more than half of the hashes have it."""
+    out = np.zeros(len(edge) - 1, np.uint64)
+    size = np.diff(edge)
+    full = np.flatnonzero(size)
+    if len(full):
+        bits = np.unpackbits(mixed(h & np.uint64((1 << 63) - 1)).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+        ones = np.add.reduceat(bits, edge[full], axis=0, dtype=np.int32)
+        out[full] = np.packbits(2 * ones > size[full, None], axis=1, bitorder="little").view(np.uint64)[:, 0]
+    return out
+
+
+ROW = ["doc_id", "th", "key", "fp", "n", "hs"]
+
+
 def with_sets(docs: DataFrame, common: np.ndarray | None = None, whole: bool = False) -> DataFrame:
-    """doc_id, a hash of the text, its set's key and size, and the first hashes that a near copy must share one of (or all of them)."""
+    """doc_id, a hash of the text, its set's key, fingerprint and size, and the first hashes that a near copy must share one of (or all of them)."""
 
     def run(batches):
         for piece in pieces(batches):
             h, edge = shingle_sets(texts_of(piece), common)
             n = np.diff(edge)
             size = n if whole else np.where(n > 0, n - -(-n * NUM // DEN) + 1, 0)
-            yield pa.RecordBatch.from_arrays([piece.column("doc_id"), piece.column("th"), pa.array(set_keys(h, edge).view(np.int64)), pa.array(n), arrays(h, edge, size)], ["doc_id", "th", "key", "n", "hs"])
+            prints = np.zeros(len(n), np.uint64) if whole else set_fingerprints(h, edge)
+            yield pa.RecordBatch.from_arrays([piece.column("doc_id"), piece.column("th"), pa.array(set_keys(h, edge).view(np.int64)), pa.array(prints.view(np.int64)), pa.array(n), arrays(h, edge, size)], ROW)
 
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("th"), F.col("text").cast("string").alias("text"))
-    return own.mapInArrow(run, "doc_id long, th long, key long, n long, hs array<long>")
+    return own.mapInArrow(freed(run), "doc_id long, th long, key long, fp long, n long, hs array<long>")
 
 
 def common_shingles(docs: DataFrame, sample: int = SAMPLE) -> np.ndarray:
@@ -104,61 +127,86 @@ def common_shingles(docs: DataFrame, sample: int = SAMPLE) -> np.ndarray:
     return np.sort(np.array([r["h"] for r in often.collect()], np.int64).view(np.uint64))
 
 
-def verified(pairs: DataFrame, docs: DataFrame, rows: DataFrame) -> DataFrame:
-    """The pairs (a, b) of keys whose whole sets are similar enough."""
-    pairs = cut(pairs)
-    keys = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
-    # one text of each set
-    chosen = rows.join(keys, "key").groupBy("key").agg(F.min("th").alias("th")).select("th").distinct()
-    texts = docs.select("doc_id", "text", F.xxhash64("text").alias("th")).join(chosen, "th", "left_semi")
-    sets = cut(with_sets(texts, whole=True).groupBy("key").agg(F.first("hs").alias("hs")))
-    both = pairs.join(sets.select(F.col("key").alias("a"), F.col("hs").alias("h1")), "a").join(sets.select(F.col("key").alias("b"), F.col("hs").alias("h2")), "b")
+def both_sides(pairs: DataFrame) -> DataFrame:
+    return cut(pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct())
+
+
+def verified(pairs: DataFrame, docs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs (a, b) of keys whose whole sets are similar enough; the text of one row stands for each set."""
+    pairs = cut(able(pairs, sets))
+    chosen = cut(sets.select("key", "th").join(sent(both_sides(pairs)), "key", "left_semi").select(F.col("th").alias("__th")))
+    texts = docs.select("doc_id", "text").join(sent(chosen), F.xxhash64("text") == F.col("__th"), "left_semi")
+    whole = cut(with_sets(texts, whole=True).groupBy("key").agg(F.first("hs").alias("hs")))
+    both = pairs.join(whole.select(F.col("key").alias("a"), F.col("hs").alias("h1")), "a").join(whole.select(F.col("key").alias("b"), F.col("hs").alias("h2")), "b")
     shared = F.size(F.array_intersect("h1", "h2"))
     return cut(both.where(shared * (NUM + DEN) >= (F.size("h1") + F.size("h2")) * NUM).select("a", "b"))
 
 
-def able(pairs: DataFrame, rows: DataFrame) -> DataFrame:
-    """The pairs whose first hashes leave 0.8 possible: beyond those of either set lie ceil(0.8 n) - 1 more."""
+def able(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs whose sizes and first hashes leave 0.8 possible.
+
+    Of the side whose first hashes end earlier in the order only those behind
+    them can still be shared, and of the other those behind that place.
+    """
     pairs = cut(pairs)
-    keys = pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct()
-    sets = cut(rows.join(keys, "key", "left_semi").groupBy("key").agg(F.first("hs").alias("hs"), F.first("n").alias("n")))
-    both = pairs.join(sets.select(F.col("key").alias("a"), F.col("hs").alias("h1"), F.col("n").alias("n1")), "a").join(sets.select(F.col("key").alias("b"), F.col("hs").alias("h2"), F.col("n").alias("n2")), "b")
-    most = f"size(array_intersect(h1, h2)) + (greatest(n1, n2) * {NUM} + {DEN - 1}) div {DEN} - 1"
-    return both.where(F.expr(f"({most}) * {NUM + DEN} >= (n1 + n2) * {NUM}")).select("a", "b")
+    own = cut(sets.select("key", "n", "hs").join(sent(both_sides(pairs)), "key", "left_semi"))
+    both = pairs.join(own.select(F.col("key").alias("a"), F.col("hs").alias("h1"), F.col("n").alias("n1")), "a").join(own.select(F.col("key").alias("b"), F.col("hs").alias("h2"), F.col("n").alias("n2")), "b")
+    both = both.where(f"least(n1, n2) * {DEN} >= greatest(n1, n2) * {NUM}")
+    # as unsigned numbers
+    rank = lambda h: f"({h} ^ -9223372036854775808)"
+    place = f"least({rank('element_at(h1, -1)')}, {rank('element_at(h2, -1)')})"
+    left = " , ".join(f"n{k} - size(filter(h{k}, x -> {rank('x')} <= {place}))" for k in (1, 2))
+    return both.where(F.expr(f"(size(array_intersect(h1, h2)) + least({left})) * {NUM + DEN} >= (n1 + n2) * {NUM}")).select("a", "b")
 
 
-def links(docs: DataFrame, rows: DataFrame, crowded: int = CROWDED) -> DataFrame:
+def ordered_pairs(pairs: DataFrame) -> DataFrame:
+    return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a <> b").distinct()
+
+
+def by_fingerprint(sets: DataFrame) -> DataFrame:
+    """(a, b): keys whose fingerprints SimHash links, each fingerprint's least key standing for it, and each of its other keys with that one."""
+    least = cut(sets.groupBy("fp").agg(F.min("key").alias("least")))
+    same = sets.select("fp", "key").join(least, "fp").where("key <> least").select(F.col("least").alias("a"), F.col("key").alias("b"))
+    near = simhash.links(least.select("fp"))
+    ends = near.join(least.select(F.col("fp").alias("a"), F.col("least").alias("k1")), "a").join(least.select(F.col("fp").alias("b"), F.col("least").alias("k2")), "b")
+    return same.unionByName(ends.select(F.col("k1").alias("a"), F.col("k2").alias("b")))
+
+
+def links(docs: DataFrame, sets: DataFrame, crowded: int = CROWDED) -> DataFrame:
     """(a, b): links between keys of sets that give the same components as all similar pairs."""
-    hashes = rows.select("key", "n", F.posexplode("hs").alias("i", "h"))
+    hashes = sets.select("key", "n", F.posexplode("hs").alias("i", "h"))
+    buckets = cut(hashes.groupBy("h").agg(F.count("*").alias("m"), F.min("key").alias("a"), F.max("key").alias("b")).where("m > 1"))
     # the first hash that a pair shares lies so early in the smaller set that all from there on could be shared
     early = F.expr(f"i * {NUM + DEN} <= n * {DEN - NUM}")
-    shared = hashes.groupBy("h").agg(F.min("key").alias("a"), F.max("key").alias("z"), F.max(early).alias("early")).where("a <> z AND early").select("h")
-    members = cut(hashes.join(shared, "h").groupBy("h", "key").agg(F.min("n").alias("n"), F.min("i").alias("i")))
+    many = hashes.join(sent(cut(buckets.where("m > 2").select("h", "m"))), "h")
+    useful = cut(many.groupBy("h").agg(F.max(early).alias("early")).where("early").select("h"))
+    members = cut(many.join(sent(useful), "h", "left_semi"))
     # the set with the fewest rarer hashes is in the middle of a bucket
-    full = members.groupBy("h").agg(F.count("*").alias("m"), F.min(F.struct("i", "key")).alias("centre")).where(F.col("m") > crowded).select("h", F.col("centre.key").alias("a"))
-    stars = cut(members.join(full, "h").where("key <> a").select(F.least("a", "key").alias("a"), F.greatest("a", "key").alias("b")).distinct())
-    found = None
-    marked = members.withColumn("root", F.col("key"))
-    if not stars.isEmpty():
-        found = verified(able(stars, rows), docs, rows)
-        marked = cut(members.join(components(found), F.col("key") == F.col("node"), "left").select("h", "key", "n", "i", F.coalesce("root", "key").alias("root")))
+    full = members.where(F.col("m") > crowded)
+    centres = full.groupBy("h").agg(F.min(F.struct("i", "key")).alias("centre")).select("h", F.col("centre.key").alias("a"))
+    stars = full.join(centres, "h").select("a", F.col("key").alias("b"))
+    found = verified(ordered_pairs(by_fingerprint(sets).unionByName(buckets.where("m = 2").select("a", "b")).unionByName(stars)), docs, sets)
+    roots = cut(components(found))
+    marked = members.join(sent(roots), F.col("key") == F.col("node"), "left").select("h", "key", "n", "i", F.coalesce("root", "key").alias("root"))
     apart = marked.groupBy("h").agg(F.min("root").alias("r1"), F.max("root").alias("r2")).where("r1 <> r2").select("h")
     rest = cut(marked.join(apart, "h", "left_semi"))
     small = rest.where(early).select("h", F.col("key").alias("k1"), F.col("n").alias("n1"), F.col("i").alias("i1"), F.col("root").alias("r1"))
     large = rest.select("h", F.col("key").alias("k2"), F.col("n").alias("n2"), F.col("i").alias("i2"), F.col("root").alias("r2"))
     possible = F.expr(f"r1 <> r2 AND n1 <= n2 AND n1 * {DEN} >= n2 * {NUM} AND least(n1 - i1, n2 - i2) * {NUM + DEN} >= (n1 + n2) * {NUM}")
-    pairs = small.join(large, "h").where(possible).select(F.least("k1", "k2").alias("a"), F.greatest("k1", "k2").alias("b")).distinct()
-    more = verified(able(pairs, rows), docs, rows)
-    return more if found is None else more.unionByName(found)
+    pairs = small.join(large, "h").where(possible).select(F.col("k1").alias("a"), F.col("k2").alias("b"))
+    return found.unionByName(verified(ordered_pairs(pairs), docs, sets))
+
+
+def near_groups(docs: DataFrame, crowded: int = CROWDED) -> DataFrame:
+    """doc_id, th (hash of the text) and grp, a name of its group of near copies."""
+    rows = cut(with_sets(docs, common_shingles(docs)))
+    sets = cut(rows.where("n > 0").groupBy("key").agg(F.first("hs").alias("hs"), F.min("n").alias("n"), F.min("fp").alias("fp"), F.min("th").alias("th")))
+    groups = components(links(docs, sets, crowded))
+    # written, so that the join below stands alone and a set of very many copies can be split
+    named = cut(groups.select(F.col("node").alias("key"), F.col("root").alias("grp")))
+    return rows.select("doc_id", "th", "key").join(sent(named), "key", "left").select("doc_id", "th", F.coalesce("grp", "key").alias("grp"))
 
 
 def near_copies(docs: DataFrame, crowded: int = CROWDED) -> DataFrame:
     """doc_id and component_id, the smallest doc_id reachable over near copies."""
-    rows = cut(with_sets(docs, common_shingles(docs)))
-    heads = cut(rows.groupBy("key").agg(F.min("doc_id").alias("head")))
-    groups = components(links(docs, rows, crowded))
-    roots = groups.join(heads, groups["node"] == heads["key"]).select("key", "root", "head")
-    least = roots.groupBy("root").agg(F.min("head").alias("least"))
-    named = roots.join(least, "root").select("key", "least")
-    final = cut(heads.join(named, "key", "left").select("key", F.coalesce("least", "head").alias("component_id")))
-    return rows.join(final, "key").select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+    return simhash.with_component(near_groups(docs, crowded)).select("doc_id", "component_id")
