@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from xform_search.llm import decontam, line_dedup, near_copies, quality, sentencepiece_bpe, simhash
-from xform_search.llm.textkit import shared_folder
+from xform_search.llm.textkit import drop_folder, shared_folder
 
 
 def keep_good(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -25,12 +25,12 @@ def keep_good(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_repeated_lines(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines that an earlier line equals or nearly equals are taken out of the texts; the shortest must be equal, empty ones stay."""
-    return line_dedup.dedup_lines(docs, min_chars=1)
+    return line_dedup.dedup_lines(docs)
 
 
 def keep_one_of_each_group(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies: five-word shingles, Jaccard 0.8 or more."""
-    return simhash.keep_one(docs, near_copies.near_copies)
+    """One document of each group of near copies: SimHash of five-word shingles, all links verified to be of Jaccard 0.8 or more, and what its bits don't reach by an exact join."""
+    return simhash.keep_one(docs, near_copies.near_groups)
 
 
 def remove_benchmark_passages(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -57,9 +57,13 @@ ORACLE_SQL = None
 
 
 def run(spark, sf_dir: str) -> DataFrame:
-    folder = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
+    folder, before = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}", None
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES:
         stage(spark, docs, sf_dir).write.parquet(f"{folder}/{name}")
         docs = spark.read.parquet(f"{folder}/{name}")
+        # what the stage has read is no longer needed
+        if before:
+            drop_folder(spark, before)
+        before = f"{folder}/{name}"
     return docs
