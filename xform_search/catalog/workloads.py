@@ -40,10 +40,10 @@ def timed(make):
     return time.perf_counter() - began, rows
 
 
-def pool_and_rest(data, limit: int = 400):
-    """Query vectors (ids that ten divides, a bounded number) and the rows they are not among."""
-    pool = np.array([r["vec"] for r in data.where("id % 10 = 0").orderBy(F.xxhash64("id")).select("vec").limit(limit).collect()], float)
-    return pool, data.where("id % 10 <> 0")
+def pool_and_rest(data, limit: int = 400, every: int = 10):
+    """Query vectors (ids that ``every`` divides, a bounded number) and the rows they are not among."""
+    pool = np.array([r["vec"] for r in data.where(f"id % {every} = 0").orderBy(F.xxhash64("id")).select("vec").limit(limit).collect()], float)
+    return pool, data.where(f"id % {every} <> 0")
 
 
 def span_queries(pool: np.ndarray, rho: int, count: int, k: int, seed: int = 0) -> list[R.TransformQuery]:
@@ -82,7 +82,7 @@ def rho_sweep(spark, data, d: int, rhos=(1, 3, 7, 15, 31), count: int = 100, tab
     qs = {rho: span_queries(pool, rho, count, k) for rho in rhos}
     truth = {rho: scan.search_exact(data, own, k).persist() for rho, own in qs.items()}
     best: dict[tuple, tuple] = {}
-    for per_table, probes in ((8, n_probe), (2, 2 * n_probe)):
+    for per_table, probes in ((8, n_probe), (5, n_probe)):
         index = I.build_index(data, d, tables, per_table, "auto", layout="inverted")
         index.rows = index.rows.persist()
         for rho in rhos:
@@ -126,7 +126,8 @@ def filter_and_cascade(spark, data, d: int, rho: int = 3, count: int = 20, rows:
     k = min(50, max(5, n // 50))
     qs = span_queries(pool, rho, count, k)
     out = method_times(spark, data, qs, k, max(k, n // 2), rows, index)
-    t1, _ = timed(lambda: I.candidates(index, qs).groupBy("qid").count())
+    # more hits than there are tables: buckets are tested and nothing is verified
+    t1, _ = timed(lambda: I.search_index(index, qs, k, min_hits=index.tables + 1))
     index.rows.unpersist()
     data.unpersist()
     return spark.createDataFrame([(d, rho, m, t / count, t1 / count if m == "cascade" else None, max(0.0, t - t1) / count if m == "cascade" else None, r, s) for m, t, r, s in out], "d long, rho long, method string, seconds double, t1_s double, t2_s double, recall double, selectivity double")
@@ -134,8 +135,9 @@ def filter_and_cascade(spark, data, d: int, rho: int = 3, count: int = 20, rows:
 
 def wide_spans(spark, sf, d: int = 4094, rho: int = 127, count: int = 2, k: int = 10):
     """Row sketch against the exact scan for very wide vectors."""
-    pool, data = pool_and_rest(features.documents(spark, sf, d).select("id", "vec").persist())
-    rho = min(rho, len(pool) - 2)
+    # a fifth of the documents, so that a small table still has more texts than a span needs
+    pool, data = pool_and_rest(features.documents(spark, sf, d).select("id", "vec").persist(), every=5)
+    rho = min(rho, len(np.unique(pool, axis=0)) - 2)
     data = data.persist()
     n = data.count()
     out = method_times(spark, data, span_queries(pool, rho, count, k), k, max(k, n // 10), 40)
@@ -143,7 +145,7 @@ def wide_spans(spark, sf, d: int = 4094, rho: int = 127, count: int = 2, k: int
     return spark.createDataFrame([(d, rho, *x) for x in out], "d long, rho long, method string, seconds double, recall double, selectivity double")
 
 
-def online(spark, data, label: str, d: int, count: int = 100, k: int = 50, methods=("exact", "index", "lazy", "lazy_sketch", "sketch"), tau: float = 0.05, rows: int | None = None, width: float = 4.0, sample: int = 1000):
+def online(spark, data, label: str, d: int, count: int = 100, k: int = 50, methods=("exact", "index", "lazy", "lazy_sketch", "sketch"), tau: float = 0.03, rows: int | None = None, width: float = 2.5, sample: int = 1000):
     """A sequence of queries whose kernels drift as an online learner fits labelled pairs: seconds a query, in rebuilding
     and in all the rest, misses, recall and selectivity of each method.
 
@@ -233,23 +235,25 @@ def fastest(act, times: int = 3) -> float:
     return best
 
 
-def hash_timing(spark, sf, dims=(32, 64, 128, 256, 512, 1024, 4096), runs: int = 10_000, functions: int = 32, low: int = 360):
+def hash_timing(spark, sf, dims=(32, 64, 128, 256, 512, 1024, 4096), runs: int = 10_000):
     """Microseconds for one hash of one point over hashed document vectors: spectral, dense in blocks (one matrix
-    product for all points) and dense one point at a time, as a hash without batches has it; ``runs`` values of each
-    kind, and a tenth where one takes over a millisecond. The last columns are days to hash a billion rows with 360 functions."""
-    texts = spark.read.parquet(f"{sf}/documents.parquet").select(F.col("doc_id").alias("id"), "text").orderBy("doc_id").limit(max(1, runs // functions))
+    product for all points) and dense one point at a time, as a hash without batches has it. Mean over about ``runs``
+    values, a tenth of it beyond 512 dimensions, where a spectrum takes long to draw; the last columns are days to hash
+    a billion rows with 360 functions."""
+    texts = spark.read.parquet(f"{sf}/documents.parquet").select(F.col("doc_id").alias("id"), "text")
     out = []
     for d in dims:
-        x = np.array([r["vec"] for r in features.hashed_text(texts, d).select("vec").collect()], float)
-        row = {}
         # an index's usual number of functions where drawing them is cheap
-        for kind, own in (("spectral", low if d <= H.LIFT_BELOW else functions), ("dense", functions if d <= 512 else 2)):
+        own = 360 if d <= H.LIFT_BELOW else 32 if d <= 512 else 2
+        some = texts.orderBy("doc_id").limit(max(16, (runs if d <= 512 else runs // 20) // own))
+        x = np.array([r["vec"] for r in features.hashed_text(some, d).select("vec").toLocalIterator()], float)
+        row = {}
+        for kind in ("spectral", "dense"):
             family = H.QuadHash(d, own, 1.0, kind)
             _ = family.parts
             family.raw(x[:8])
             row[kind] = fastest(lambda family=family: family.raw(x)) / len(x) / own * 1e6
-        z = family.parts[0][0]
-        points = x[: 64 if d > 512 else len(x)]
+        z, points = family.parts[0][0], x[:64]
         row["single"] = fastest(lambda z=z, points=points: [float(p @ z @ p) for p in points]) / len(points) * 1e6
         out.append((d, row["spectral"], row["dense"], row["single"], row["dense"] / row["spectral"], row["single"] / row["spectral"], M.index_days(1e9, 360, row["spectral"]), M.index_days(1e9, 360, row["single"])))
     return spark.createDataFrame(out, "d long, spectral_us double, dense_us double, dense_single_us double, ratio double, ratio_single double, spectral_days double, dense_single_days double")
@@ -424,14 +428,14 @@ def _register():
         """Days to hash 10^9 rows of 200 and 10^8 of 4096 numbers with 360 functions, at the speed measured here."""
         rows = []
         for d, n in ((200, 1e9), (4096, 1e8)):
-            r = hash_timing(spark, sf, (d,), 2000, 16).first()
+            r = hash_timing(spark, sf, (d,), 4000).first()
             rows += [("dense", int(n), d, r["dense_single_us"], M.index_days(n, 360, r["dense_single_us"])), ("spectral", int(n), d, r["spectral_us"], M.index_days(n, 360, r["spectral_us"]))]
         return spark.createDataFrame(rows, "kind string, n_rows long, d long, microseconds double, days double")
 
     add("w_index_projection", projected_days)
     add("w_line30_online", lambda spark, sf: online(spark, features.line30(spark, sf, False).select("id", "vec", "label"), "label", 30, methods=("exact", "index", "lazy", "sketch")))
     for d in (254, 510, 1022):
-        add(f"w_doc{d}", lambda spark, sf, d=d: online(spark, features.labelled_documents(spark, sf, d).select("id", "vec", "label"), "label", d, width=8.0, methods=("exact", "lazy", "lazy_sketch", "sketch")))
+        add(f"w_doc{d}", lambda spark, sf, d=d: online(spark, features.labelled_documents(spark, sf, d).select("id", "vec", "label"), "label", d, tau=0.015, width=5.0, methods=("exact", "lazy", "lazy_sketch", "sketch")))
 
     def sequence(spark, sf):
         """Drift of each learnt kernel from the one before."""
