@@ -265,7 +265,7 @@ def small_field():
 
 def test_decoding_is_the_best_of_all_labellings(small_field):
     for text in ("call 5551234 now", "at a1b2c3d4 x9y8z7w6", "mail joe99 (at) example.com"):
-        tokens = [m.span() for m in re.finditer(r"\S+", text)]
+        tokens = [m.span() for m in pii._TOKEN.finditer(text)]
         segs = pii.segments(text, tokens)
         score = small_field.scores(segs)
         best = max(labellings(len(tokens), segs), key=lambda p: total_of(small_field, p, score))
@@ -275,7 +275,7 @@ def test_decoding_is_the_best_of_all_labellings(small_field):
 
 def test_gradient_is_that_of_the_likelihood(small_field):
     text, gold = "call 5551234 now", [("phone", 5, 12)]
-    tokens = [m.span() for m in re.finditer(r"\S+", text)]
+    tokens = [m.span() for m in pii._TOKEN.finditer(text)]
     segs = pii.segments(text, tokens)
     truth = {(a, b): pii.KINDS.index(k) for k, a, b in gold}
 
@@ -319,3 +319,49 @@ def test_pipeline_on_empty_tables(spark, tmp_path):
     spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
     spark.createDataFrame([], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
     assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0
+
+
+def test_lasso_meets_the_conditions_of_its_optimum():
+    rng = np.random.default_rng(1)
+    z = rng.standard_normal((300, 8))
+    y = (z[:, 0] - 0.7 * z[:, 3] + 0.3 * rng.standard_normal(300) > 0).astype(float)
+    for penalty in (0.02, 0.1):
+        w, b = quality.lasso(z, y, penalty, (np.zeros(8), 0.0), 20_000)
+        residual = 1 / (1 + np.exp(-(z @ w + b))) - y
+        slope = z.T @ residual / len(y)
+        assert abs(residual.mean()) < 1e-3 and w[0] > 0 > w[3]
+        assert all(abs(s + penalty * np.sign(k)) < 2e-3 if k else abs(s) < penalty + 2e-3 for s, k in zip(slope, w, strict=True))
+    assert (w == 0).any()
+
+
+def test_first_split_has_the_largest_gain():
+    rng = np.random.default_rng(2)
+    x = rng.standard_normal((120, 3))
+    grad, hess, least = rng.standard_normal(120) + (x[:, 1] > 0.4), rng.uniform(0.1, 0.3, 120), 5
+    edges = [np.quantile(x[:, f], np.linspace(0, 1, 9)[1:-1]) for f in range(3)]
+    codes = np.stack([np.searchsorted(e, x[:, f], "left") for f, e in enumerate(edges)], axis=1)
+    part = lambda rows: grad[rows].sum() ** 2 / (hess[rows].sum() + 1.0)
+    gains = {(f, float(e)): part(x[:, f] <= e) + part(x[:, f] > e) - part(np.ones(120, bool)) for f in range(3) for e in edges[f] if least <= (x[:, f] <= e).sum() <= 120 - least}
+    rules, values = quality.grow(x, codes, edges, grad, hess, least)
+    f, above, at = rules[0][0]
+    assert not above and (f, at) == max(gains, key=gains.get)
+    assert all(len(r) <= quality.DEPTH for r in rules) and all(quality.holds(r, x).sum() >= least for r in rules)
+    leaf = next(r for r in rules if not any(o[: len(r)] == r and len(o) > len(r) for o in rules))
+    rows = quality.holds(leaf, x)
+    assert np.allclose(values[rows], grad[rows].sum() / (hess[rows].sum() + 1.0))
+
+
+def test_a_cluster_must_name_its_shared_folder(monkeypatch):
+    class Context:
+        master = "spark://host:7077"
+
+    class Session:
+        sparkContext = Context()
+
+        class conf:
+            @staticmethod
+            def get(_, other=None):
+                return other
+
+    with pytest.raises(ValueError, match="checkpoint"):
+        textkit.shared_folder(Session())

@@ -359,7 +359,7 @@ def test_field_on_unseen_sentences():
     good = found = true = 0
     for _ in range(120):
         text, spans = pii.sentence(rng)
-        got = field.decode(text, [m.span() for m in re.finditer(r"\S+", text)])
+        got = field.decode(text, [m.span() for m in pii._TOKEN.finditer(text)])
         good, found, true = good + len(set(got) & set(spans)), found + len(got), true + len(spans)
     assert good / found > 0.9 and good / true > 0.85
 
@@ -498,7 +498,7 @@ def test_windows_find_what_whole_lines_hold():
         assert ("iban", 19, 19 + len(value)) in pii.added_spans(text, [], field)
     for _ in range(80):
         line = "  ".join(pii.sentence(rng)[0] + " ".join(["word"] * rng.randrange(30)) for _ in range(3))
-        assert pii.added_spans(line, [], field) == field.decode(line, [m.span() for m in re.finditer(r"\S+", line)])
+        assert pii.added_spans(line, [], field) == field.decode(line, [m.span() for m in pii._TOKEN.finditer(line)])
 
 
 def test_conversations_may_use_the_same_identifiers(spark):

@@ -87,6 +87,8 @@ def ordered(spans):
 # ---------------------------------------------------------------- the field
 
 _TOKEN = re.compile(r"\S+")
+#: A name that a value follows without a space; the value alone is the segment.
+_NAME = re.compile(r"[A-Za-z_][\w.-]*=+")
 #: What makes a token worth a candidate: a digit or an at sign within it.
 _TRIGGER = re.compile(r"[0-9@]|\b(?:at|AT)\b(?=\W)")
 _EDGE_LEFT, _EDGE_RIGHT = "\"'([{<,;:=|", "\"')]}>,;:.!?|*#$%&"
@@ -161,6 +163,9 @@ def features(span: str, before: str, count: int) -> list[int]:
 
 
 def trimmed(text: str, start: int, end: int) -> tuple[int, int]:
+    """The segment without a name it is assigned to and without punctuation at its ends."""
+    if (name := _NAME.match(text, start, end)) and name.end() < end:
+        start = name.end()
     while start < end and text[start] in _EDGE_LEFT and not (text[start] == "(" and ")" in text[start:end]):
         start += 1
     while end > start and text[end - 1] in _EDGE_RIGHT and not (text[end - 1] == ")" and "(" in text[start:end]):
