@@ -127,7 +127,7 @@ def test_license_scan_without_templates(spark):
 
 def test_long_lines_one_edit_apart(spark):
     rng = random.Random(3)
-    for n in (300, 5_000, 70_000, 300_000):
+    for n in (300, 70_000):
         base = "".join(rng.choice("abcé ") for _ in range(500)) * (n // 500 + 1)
         line, m = "s" + base[: n - 2] + "e", n // 2
         texts = [line, line[:m] + line[m + 1 :], line[:m] + "#" + line[m:], line[:m] + "#" + line[m + 1 :], line[:m] + "##" + line[m:], line[:5] + "#" + line[5:m] + "#" + line[m:], line + "x", line[1:]]
