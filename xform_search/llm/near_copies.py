@@ -36,7 +36,7 @@ from pyspark.sql import functions as F
 
 from xform_search.llm import simhash
 from xform_search.llm.simhash import components
-from xform_search.llm.textkit import Words, cut, freed, pieces, sent, texts_of
+from xform_search.llm.textkit import Words, cut, freed, pieces, sent, texts_of, together
 
 SHINGLE, NUM, DEN = 5, 4, 5
 #: Sets of one bucket beyond which it is linked to its least set first.
@@ -128,7 +128,8 @@ def common_shingles(docs: DataFrame, sample: int = SAMPLE) -> np.ndarray:
 
 
 def both_sides(pairs: DataFrame) -> DataFrame:
-    return cut(pairs.select(F.col("a").alias("key")).unionByName(pairs.select(F.col("b").alias("key"))).distinct())
+    """The keys of written pairs."""
+    return cut(together(pairs.select(F.explode(F.array("a", "b")).alias("key")), pairs.count()).distinct())
 
 
 def verified(pairs: DataFrame, docs: DataFrame, sets: DataFrame) -> DataFrame:

@@ -35,7 +35,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from xform_search.llm.textkit import Words, cut, freed, pieces, sent, texts_of
+from xform_search.llm.textkit import Words, cut, freed, pieces, sent, texts_of, together
 
 SHINGLE, DISTANCE, BLOCKS, SEED = 4, 4, 7, 42
 #: Members of a join bucket beyond which it is linked through centres and not by pairs.
@@ -135,7 +135,7 @@ def components(pairs: DataFrame, rounds: int = 64) -> DataFrame:
     """
     edges = cut(pairs.select(F.col("a").alias("u"), F.col("b").alias("v")))
     for _ in range(rounds):
-        both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
+        both = together(edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v"))), 2 * edges.count())
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("x"), F.col("m").alias("y")).where("x <> y").distinct()
         # every larger node now points below itself; pull its other targets to the smallest
@@ -143,6 +143,7 @@ def components(pairs: DataFrame, rounds: int = 64) -> DataFrame:
         small = large.join(low, "x").select("x", "y", "m")
         fresh = small.select(F.col("m").alias("u"), F.col("y").alias("v")).where("u <> v").unionByName(small.select(F.col("m").alias("u"), F.col("x").alias("v")))
         fresh = cut(fresh.distinct())
+        fresh = together(fresh, fresh.count())
         # stars: no centre is another's leaf
         if fresh.join(fresh.select(F.col("v").alias("u")).distinct(), "u", "left_semi").isEmpty() and fresh.groupBy("v").count().where("count > 1").isEmpty():
             return fresh.select(F.col("v").alias("node"), F.col("u").alias("root")).unionByName(fresh.select(F.col("u").alias("node"), F.col("u").alias("root")).distinct())

@@ -149,6 +149,15 @@ def drop_folder(spark, path: str) -> None:
 SENT_ROWS = 500_000
 
 
+#: Rows of a few numbers that one task works on faster than many.
+FEW_ROWS = 50_000
+
+
+def together(df, count: int, rows: int = FEW_ROWS):
+    """Rows counted to be few in one partition, so that joins and sums of them need no shuffle; others as they are."""
+    return df.coalesce(1) if count <= rows else df
+
+
 def sent(df, rows: int = SENT_ROWS):
     """For a join: written rows, sent to every task if they were counted to be few, else shuffled."""
     return F.broadcast(df) if df.count() <= rows else df
