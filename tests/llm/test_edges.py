@@ -200,6 +200,25 @@ def test_very_long_turns_stay_whole(spark):
     assert json.loads(odd["a"])["arguments"] == {"malformed": "no json"} and json.loads(odd["b"])["arguments"] == {"malformed": None}
 
 
+def test_long_arguments_are_read_as_short_ones(spark):
+    long_ = "y" * 21_000_000
+    given = [("k", "search", json.dumps({"query": q, "limit": 3, "a": [1.50, {"z": 1, "b": 2}]}, indent=1)) for q in ("y", long_)] + [("k", "search", json.dumps({"query": 7, "a": x})) for x in ("y", long_)]
+    frame = spark.createDataFrame([(k, 0, "assistant", call(c)) for k, c in enumerate(given)], "conv_id long, turn long, role string, text string")
+    got = {r["conv_id"]: r for r in chat_format.link(*chat_format.parsed_messages(frame)).collect()}
+    assert [got[k]["errors"] for k in range(4)] == ["unknown:a"] * 2 + ["type:query,unknown:a"] * 2
+    for short, longer in ((0, 1), (2, 3)):
+        assert got[longer]["canonical"].replace(long_, "y") == got[short]["canonical"]
+    assert '"a":[1.5,{"b":2,"z":1}],"limit":3,' in got[1]["canonical"]
+
+
+def test_what_is_no_json_is_malformed_as_before(spark):
+    odd = ["{'query':1}", '{"query":NaN}', '{"query":"a"} x', '{"query":"a","query":"b"}', "", "tru", '{"query":+1}']
+    frame = spark.createDataFrame([(k, 0, "assistant", call(("k", "search", a))) for k, a in enumerate(odd)], "conv_id long, turn long, role string, text string")
+    got = {r["conv_id"]: r["errors"] for r in chat_format.link(*chat_format.parsed_messages(frame)).collect()}
+    read = spark.createDataFrame(list(enumerate(odd)), "k long, a string").selectExpr("k", "try_parse_json(a) IS NULL AS bad")
+    assert {r["k"] for r in read.where("bad").collect()} == {k for k, e in got.items() if e == "malformed"}
+
+
 def edit_distance(a, b):
     row = list(range(len(b) + 1))
     for i, x in enumerate(a, 1):

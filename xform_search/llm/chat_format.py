@@ -14,8 +14,8 @@ replies of its conversation depend.
 
 Defined results: text that is no such JSON holds no call; arguments that are
 no JSON are ``malformed``; of identifiers repeated in a conversation the first (by turn, then
-text) counts and the others are counted in ``copies``; arguments of more than
-12 MB, an object, are written as they came and checked for their keys only; a result without a call
+text) counts and the others are counted in ``copies``; arguments of any length that a variant holds (128 MB, Spark's
+own limit) are read alike, and longer ones fail the job; a result without a call
 has status ``orphan``, a call without a result ``open``; calls in a cycle of
 dependencies have no level; dependencies on unknown calls are ignored; rows
 without conv_id or turn hold no call; other columns are not read.
@@ -40,8 +40,10 @@ SCHEMAS: Schemas = {
 }
 # The variant types that each JSON type comes as.
 TYPES = {"string": "STRING", "integer": "BIGINT|TINYINT|SMALLINT|INT", "number": "BIGINT|DOUBLE|FLOAT|DECIMAL\\(.*", "boolean": "BOOLEAN", "array": "ARRAY<.*", "object": "OBJECT<.*"}
-#: Bytes of arguments up to which they are read as a variant, which holds 16 MB.
-VARIANT_BYTES = 12_000_000
+#: JSON as ``try_parse_json`` reads it, but strings of more than 20 million characters as well.
+READ = "map('maxStringLen', '2147483647', 'allowSingleQuotes', 'false', 'allowNonNumericNumbers', 'false')"
+#: Bytes of arguments up to which a variant surely holds them; longer ones that it can't hold are no malformed JSON.
+VARIANT_BYTES = 100_000_000
 _CALLS = "struct<tool_calls:array<struct<id:string,name:string,arguments:string,depends_on:array<string>>>,tool_call_id:string,content:string>"
 
 
@@ -49,7 +51,7 @@ def parsed_messages(messages: DataFrame) -> tuple[DataFrame, DataFrame]:
     """(calls, results) of the messages whose text is JSON."""
     rows = messages.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.col("text").cast("string").alias("text"))
     rows = rows.where("ltrim(text) LIKE '{%' AND conv_id IS NOT NULL AND turn IS NOT NULL")
-    read = rows.select("conv_id", "turn", F.expr(f"from_json(text, '{_CALLS}')").alias("m"))
+    read = rows.select("conv_id", "turn", F.expr(f"from_json(text, '{_CALLS}', map('maxStringLen', '2147483647'))").alias("m"))
     each = read.select("conv_id", "turn", F.explode("m.tool_calls").alias("c"))
     calls = each.select("conv_id", "turn", F.col("c.id").alias("id"), F.col("c.name").alias("name"), F.col("c.arguments").alias("arguments"), F.col("c.depends_on").alias("depends_on"))
     results = read.where("m.tool_call_id IS NOT NULL").select("conv_id", "turn", F.col("m.tool_call_id").alias("id"), F.col("m.content").alias("content"))
@@ -113,7 +115,7 @@ def chain_ends(pointers: DataFrame) -> DataFrame:
 
 
 def errors(schemas: Schemas):
-    """An array column of what is wrong with the arguments (columns name, v, whole and ks)."""
+    """An array column of what is wrong with the arguments (columns name, v and ks)."""
 
     def of(parameters):
         found = []
@@ -122,11 +124,11 @@ def errors(schemas: Schemas):
             there = F.array_contains("ks", key)
             if required:
                 found.append(F.when(~there, F.lit(f"missing:{key}")))
-            found.append(F.when(there & ~F.col("whole") & ~kind_of.rlike(f"^({TYPES[kind]})$"), F.lit(f"type:{key}")))
+            found.append(F.when(there & ~kind_of.rlike(f"^({TYPES[kind]})$"), F.lit(f"type:{key}")))
         extra = F.transform(F.array_except("ks", F.array(*map(F.lit, parameters))), lambda k: F.concat(F.lit("unknown:"), k))
         return F.concat(F.array_compact(F.array(*found)), extra)
 
-    chain = reduce(lambda c, kv: c.when(F.col("name") == kv[0], of(kv[1])), schemas.items(), F.when(F.col("v").isNull() & ~F.coalesce("whole", F.lit(False)), F.array(F.lit("malformed"))))
+    chain = reduce(lambda c, kv: c.when(F.col("name") == kv[0], of(kv[1])), schemas.items(), F.when(F.col("v").isNull(), F.array(F.lit("malformed"))))
     return chain.otherwise(F.array(F.lit("unknown tool")))
 
 
@@ -138,13 +140,12 @@ def link(calls: DataFrame, results: DataFrame, schemas: Schemas = SCHEMAS) -> Da
     answer = results.groupBy(*key).agg(F.min(F.struct("turn", "content")).alias("r"), F.count("*").alias("answers"))
     ranked = first.join(cut(levels(first)), key, "left")
     both = ranked.join(answer, key, "full_outer")
-    long_ = f"octet_length(arguments) > {VARIANT_BYTES}"
-    both = both.withColumn("v", F.expr(f"CASE WHEN NOT ({long_}) THEN try_parse_json(arguments) END")).withColumn("names", F.expr("json_object_keys(arguments)"))
-    both = both.withColumn("whole", F.expr(f"{long_} AND names IS NOT NULL")).withColumn("ks", F.coalesce("names", F.array().cast("array<string>")))
+    refused = f"if(octet_length(arguments) > {VARIANT_BYTES}, raise_error('arguments of ' || octet_length(arguments) || ' bytes are beyond what a variant holds'), NULL)"
+    both = both.withColumn("v", F.expr(f"coalesce(from_json(arguments, 'variant', {READ}), {refused})")).withColumn("ks", F.coalesce(F.expr("json_object_keys(arguments)"), F.array().cast("array<string>")))
     status = F.when(F.col("copies").isNull(), "orphan").when(F.col("r").isNull(), "open").otherwise("linked")
     wrong = F.when(F.col("copies").isNotNull(), errors(schemas))
     malformed = "to_json(named_struct('malformed', arguments), map('ignoreNullFields', 'false'))"
-    given = F.expr(f"CASE WHEN whole THEN arguments WHEN v IS NULL THEN {malformed} ELSE to_json(v) END")
+    given = F.expr(f"CASE WHEN v IS NULL THEN {malformed} ELSE to_json(v) END")
     rest = F.to_json(F.struct("id", "name", F.col("r.content").alias("result")), {"ignoreNullFields": "false"})
     canonical = F.when(F.col("copies").isNotNull(), F.concat(F.lit('{"arguments":'), given, F.lit(","), F.substring(rest, 2, 2**31 - 1)))
     return both.select(
