@@ -1,6 +1,7 @@
 """Every query that has SQL gives what DuckDB gives, on the smallest tables."""
 
 import os
+import re
 
 import pytest
 
@@ -42,3 +43,13 @@ def test_every_twin_has_its_query():
 @pytest.mark.skipif(not os.path.isdir(SF), reason="the given tables are not here")
 def test_flagship_gives_rows(spark):
     assert entry.entry(spark).count() > 0
+
+
+def plan_of(frame):
+    return frame._jdf.queryExecution().executedPlan().toString()
+
+
+@pytest.mark.skipif(not os.path.isdir(SF), reason="the given tables are not here")
+def test_lateral_join_numbers_rows_in_their_order(spark):
+    plan = plan_of(registry.queries()["join_lateral"](spark, SF))
+    assert re.search(r"row_number\(\) windowspecdefinition\(o_custkey#\d+L?, o_totalprice#\d+ DESC NULLS LAST, o_orderkey", plan), plan

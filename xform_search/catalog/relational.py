@@ -155,7 +155,9 @@ def _joins():
         lambda: S.best(f"SELECT a.id AS qid, b.id, sqrt(list_sum(list_transform({u14()}, lambda r: power(list_dot_product(r, b.x) - list_dot_product(r, a.x), 2)))) AS d FROM (SELECT * FROM ({S.emb(14)}) WHERE id % 100 = 0) a JOIN ({S.emb(14)}) b ON a.id <> b.id", 5),
     )
     both("join_star", "SELECT n_name, r_name, count(*) AS n, round(avg(l_discount), 9) AS d FROM {lineitem} JOIN {orders} ON l_orderkey = o_orderkey JOIN {customer} ON o_custkey = c_custkey JOIN {nation} ON c_nationkey = n_nationkey JOIN {region} ON n_regionkey = r_regionkey GROUP BY n_name, r_name")
-    both("join_lateral", "SELECT c.c_custkey, t.o_orderkey FROM {customer} c, LATERAL (SELECT o_orderkey FROM {orders} o WHERE o.o_custkey = c.c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 1) t")
+    lateral = "SELECT c.c_custkey, t.o_orderkey FROM {{customer}} c, LATERAL (SELECT {} FROM {{orders}} o WHERE o.o_custkey = c.c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 1) t"
+    # Spark numbers a customer's orders in their order only if the subquery returns all that it orders by
+    both("join_lateral", lateral.format("o_orderkey, o_totalprice"), lateral.format("o_orderkey").replace("{customer}", "customer").replace("{orders}", "orders"))
 
 
 def _aggregates():
