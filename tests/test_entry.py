@@ -53,3 +53,19 @@ def plan_of(frame):
 def test_lateral_join_numbers_rows_in_their_order(spark):
     plan = plan_of(registry.queries()["join_lateral"](spark, SF))
     assert re.search(r"row_number\(\) windowspecdefinition\(o_custkey#\d+L?, o_totalprice#\d+ DESC NULLS LAST, o_orderkey", plan), plan
+
+
+@pytest.mark.skipif(not os.path.isdir(SF), reason="the given tables are not here")
+def test_many_orders_are_not_sent_to_every_task(spark, tmp_path):
+    few = registry.queries()["join_broadcast"](spark, SF)
+    assert "BroadcastHashJoin" in plan_of(few)
+    spark.range(600_000).selectExpr("id AS o_orderkey", "CAST(hash(id) AS STRING) AS o_orderpriority").write.parquet(f"{tmp_path}/orders.parquet")
+    spark.range(1_200_000).selectExpr("id % 700000 AS l_orderkey", "CAST(id % 7 AS DOUBLE) AS l_quantity", "uuid() AS l_comment").write.parquet(f"{tmp_path}/lineitem.parquet")
+    limit = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "1MB")
+    try:
+        many = registry.queries()["join_broadcast"](spark, str(tmp_path))
+        assert "BroadcastHashJoin" not in plan_of(many)
+        assert many.agg({"n": "sum"}).first()[0] == 1_100_000
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", limit)

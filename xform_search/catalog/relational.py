@@ -22,6 +22,8 @@ from xform_search.streaming import loops
 
 OUT: dict = {}
 SQL: dict[str, str] = {}
+#: Rows of a few columns that may be sent to every task.
+SENT_ROWS = 500_000
 
 
 def add(name, query, sql=None):
@@ -105,9 +107,16 @@ def _scans():
 
 def _joins():
     text = "SELECT {hint} o_orderpriority, count(*) AS n, round(sum(l_quantity), 6) AS q FROM {{lineitem}} l JOIN {{orders}} o ON l.l_orderkey = o.o_orderkey GROUP BY o_orderpriority"
-    for name, hint in (("broadcast", "BROADCAST(o)"), ("merge", "MERGE(l, o)"), ("shuffle_hash", "SHUFFLE_HASH(o)")):
+    for name, hint in (("merge", "MERGE(l, o)"), ("shuffle_hash", "SHUFFLE_HASH(o)")):
         both(f"join_{name}", text.format(hint=f"/*+ {hint} */"), text.format(hint=""))
 
+    def broadcast(spark, sf):
+        """Orders counted to be few are sent to every task; more are shuffled, as no driver holds them."""
+        orders = table(spark, sf, "orders").select("o_orderkey", "o_orderpriority")
+        return spark.sql(text.format(hint=""), lineitem=table(spark, sf, "lineitem"), orders=F.broadcast(orders) if orders.count() <= SENT_ROWS else orders)
+
+    add("join_broadcast", broadcast, text.format(hint="").replace("{lineitem}", "lineitem").replace("{orders}", "orders"))
+
     def nested(spark, sf):
         """All rows against a handful of queries: the queries are sent, their number is fixed."""
         qs = small_queries()
