@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from xform_search.llm import decontam, line_dedup, near_copies, quality, sentencepiece_bpe, simhash
-from xform_search.llm.textkit import drop_folder, shared_folder
+from xform_search.llm.textkit import drop_folder, shared_folder, tidy
 
 
 def keep_good(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -65,5 +65,6 @@ def run(spark, sf_dir: str) -> DataFrame:
         # what the stage has read is no longer needed
         if before:
             drop_folder(spark, before)
+        tidy(spark)
         before = f"{folder}/{name}"
     return docs

@@ -25,6 +25,8 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from xform_search.llm.textkit import tidy
+
 SAMPLE, SEED = 12_000, 5
 TREES, DEPTH, BINS, RATE = 24, 3, 24, 0.3
 #: Predicted as good from this score on.
@@ -207,6 +209,7 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> RuleEnsembl
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id")
     got = with_statistics(rows).select("doc_id", "quality", *[f"__s_{n}" for n in NAMES]).orderBy("doc_id").toLocalIterator()
     table = np.array([[r["quality"], *(r[f"__s_{n}"] for n in NAMES)] for r in got], float).reshape(-1, 1 + len(NAMES))
+    tidy(docs.sparkSession)
     return RuleEnsemble.fit(table[:, 1:], table[:, 0])
 
 

@@ -9,7 +9,6 @@ from __future__ import annotations
 
 import ctypes
 import gc
-import itertools
 
 import numpy as np
 import pyarrow as pa
@@ -163,22 +162,26 @@ def sent(df, rows: int = SENT_ROWS):
     return F.broadcast(df) if df.count() <= rows else df
 
 
-#: Written steps after which the driver drops what nothing refers to any more.
-TIDY_EVERY = 4
-_STEPS = itertools.count(1)
+def tidy(spark) -> None:
+    """The driver drops what nothing refers to any more, shuffle files with it."""
+    gc.collect()
+    spark._jvm.System.gc()
+    give_back()
 
 
 def cut(df):
     """The rows written to the shared folder and read back, so that a lost executor costs no recomputation.
 
     Shuffle files and earlier checkpoints go when the driver's memory is
-    collected, which by itself may take half an hour; every few steps it is asked to.
+    collected, which by itself may take half an hour; it is asked to after each
+    step, so that they don't pile up and the driver's heap stays small.
     """
-    shared_folder(df.sparkSession)
+    spark = df.sparkSession
+    shared_folder(spark)
     kept = df.checkpoint(eager=True)
-    if next(_STEPS) % TIDY_EVERY == 0:
-        gc.collect()
-        df.sparkSession._jvm.System.gc()
+    # what was written no longer needs its shuffles
+    del df
+    tidy(spark)
     # fresh column identities: a checkpoint can't be renewed in a self-join if its constraints name columns it lacks
     return kept.select(*[kept[f"`{c}`"].alias(c) for c in kept.columns])
 
