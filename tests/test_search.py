@@ -1,6 +1,7 @@
 """Searches against brute force: invariants, partitioning, edge cases."""
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from xform_search.operators import baselines as B
@@ -252,3 +253,47 @@ def test_stored_projections_answer_like_a_scan_and_read_ranges(data, queries, tm
         assert found(store.search_projections(held, qs, 5, method, budget)) == found(I.disk_search(data, 14, qs, 5, method, 8, budget, seed=5, length=2.0))
     near, read = store.near_values(held, held.goals(qs), dict.fromkeys((1, 2), 1e-6), range(8))
     assert 0 < read <= 2 * 8 * 2 < 8 * 8 and "PartitionFilters: [range" in near._jdf.queryExecution().toString()
+
+
+def test_a_task_keeps_no_vectors_of_survivors(spark, monkeypatch):
+    from xform_search.operators import scan, sketch
+    from xform_search.plans import reduce as R
+
+    g = np.random.default_rng(3)
+    x = g.standard_normal((400, 12))
+    data = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id long, vec array<double>")
+    qs = [R.TransformQuery(i, g.standard_normal((5, 12)), g.standard_normal(5), 5) for i in range(3)]
+    carried, made = [], scan.Best.__init__
+
+    def noted(self, queries, keep, carried_=0):
+        carried.append(carried_)
+        made(self, queries, keep, carried_)
+
+    monkeypatch.setattr(scan.Best, "__init__", noted)
+    monkeypatch.setattr(sketch, "shipped", lambda spark, value, size: lambda: value)
+    run = {}
+    monkeypatch.setattr(type(data), "mapInArrow", lambda self, f, ddl: run.update(f=f) or spark.createDataFrame([], ddl))
+    sketch.scored_survivors(data, qs, sketch.Sketch(4), 60)
+    batches = [pa.RecordBatch.from_arrays([pa.array(range(a, a + 100)), pa.array(x[a : a + 100].tolist())], ["id", "vec"]) for a in range(0, 400, 100)]
+    got = [r for b in run["f"](batches) for r in b.to_pylist()]
+    assert carried == [1] and len(got) == 180
+    for r in got:
+        t = qs[r["qid"]]
+        assert abs(r["dist"] - np.linalg.norm(t.matrix @ x[r["id"]] - t.q)) < 1e-9
+    for t in qs:
+        short = sketch.Sketch(4).query(t)
+        by = sorted(range(400), key=lambda i: (np.linalg.norm(short.m @ x[i] - short.q), i))[:60]
+        assert {r["id"] for r in got if r["qid"] == t.qid} == set(by)
+
+
+def test_hashed_texts_come_in_bounded_batches(spark, monkeypatch):
+    from xform_search.sources import features
+
+    rows = spark.createDataFrame([(i, f"w{i} x{i % 7} y") for i in range(50)], "id long, text string").coalesce(1)
+    want = {r["id"]: r["vec"] for r in features.hashed_text(rows, 64).collect()}
+    monkeypatch.setattr(features, "HASHED_BYTES", 64 * 8 * 6)
+    run, kept = {}, type(rows).mapInArrow
+    monkeypatch.setattr(type(rows), "mapInArrow", lambda self, f, ddl: run.update(f=f, slots=self) or kept(self, f, ddl))
+    assert {r["id"]: r["vec"] for r in features.hashed_text(rows, 64).collect()} == want
+    sizes = [b.num_rows for b in run["f"](run["slots"].toArrow().to_batches())]
+    assert max(sizes) == 6 and sum(sizes) == 50
