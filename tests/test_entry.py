@@ -11,7 +11,7 @@ from xform_search import registry
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 #: One of each kind; the whole list is the driver's to run.
-SOME = ["tnn_exact", "matrix_only_form_topk", "dual_index_topk", "quad_codes_spectral", "index_topk", "cascade_topk", "sketch_ratio_rule", "cosine_map_topk", "tables_to_recall", "join_asof", "agg_covariance", "udf_udtf", "stream_append_index", "w_knn_classify"]
+SOME = ["tnn_exact", "matrix_only_form_topk", "dual_index_topk", "quad_codes_spectral", "query_codes", "shifted_codes", "index_topk", "cascade_topk", "sketch_ratio_rule", "cosine_map_topk", "tables_to_recall", "join_asof", "agg_covariance", "udf_udtf", "stream_append_index", "w_knn_classify"]
 
 
 def plain(value):
@@ -35,6 +35,12 @@ def test_query_equals_its_twin(spark, name):
     assert sorted(tuple(map(str, map(plain, r))) for r in mine.select(*names).collect()) == want
 
 
+@pytest.mark.skipif(not os.path.isdir(SF), reason="the given tables are not here")
+@pytest.mark.parametrize("name", ["query_codes", "shifted_codes", "scan_synthetic"])
+def test_rows_come_from_a_given_table(spark, name):
+    assert "Scan parquet" in plan_of(registry.queries()[name](spark, SF))
+
+
 def test_every_twin_has_its_query():
     assert set(registry.oracle_sql()) <= set(registry.queries())
     assert len(registry.queries()) > 150
