@@ -90,7 +90,7 @@ def _scans():
         return got.select("id", F.round(V.total(F.col("vec").cast("array<double>")), 5).alias("total"))
 
     add("scan_vecbin", binary, "SELECT row_number() OVER (ORDER BY vec_id) - 1 AS id, round(list_sum(list_transform(embedding, lambda v: v::DOUBLE)), 5) AS total FROM embeddings")
-    add("scan_synthetic", lambda spark, sf: features.synthetic(spark, 2000, 8).select("id", F.round(V.norm(F.col("vec")), 6).alias("norm")))
+    add("scan_synthetic", lambda spark, sf: features.synthetic(table(spark, sf, "orders").select(F.col("o_orderkey").alias("id")), 8).select("id", F.round(V.norm(F.col("vec")), 6).alias("norm")))
 
     def bucketed(spark, sf):
         """Written in partitions by label and buckets by id, then joined with itself without a shuffle."""
