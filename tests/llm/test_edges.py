@@ -4,6 +4,7 @@ import itertools
 import json
 import random
 import re
+import weakref
 
 import numpy as np
 import pytest
@@ -384,3 +385,16 @@ def test_a_cluster_must_name_its_shared_folder(monkeypatch):
 
     with pytest.raises(ValueError, match="checkpoint"):
         textkit.shared_folder(Session())
+
+
+def test_a_written_step_is_let_go_before_the_driver_tidies(spark, monkeypatch):
+    made, seen = [], []
+
+    def step():
+        frame = spark.range(10).groupBy((F.col("id") % 3).alias("k")).count()
+        made.append(weakref.ref(frame))
+        return frame
+
+    monkeypatch.setattr(textkit, "tidy", lambda spark: seen.append([r() is None for r in made]))
+    kept = [textkit.cut(step()) for _ in range(2)]
+    assert seen == [[True], [True, True]] and [k.count() for k in kept] == [3, 3]
