@@ -234,6 +234,36 @@ def test_lifted_points_give_the_spectral_values():
     assert np.allclose(family.raw(x), out)
 
 
+@pytest.mark.parametrize("d, count", [(24, 40), (24, 8), (140, 9)])
+def test_many_queries_hash_by_their_gram_matrices(d, count, monkeypatch):
+    from xform_search.operators import qhash as H
+
+    g = np.random.default_rng(4)
+    family, ms = H.QuadHash(d, count), [g.standard_normal((r, d)) for r in (d - 2, d - 7, d, 3, d, d + 5)]
+    scales, shifts = g.uniform(0.5, 2, 6).tolist(), g.uniform(-1, 1, 6).tolist()
+    want = [family.raw_query(*of) for of in zip(ms, scales, shifts, strict=True)]
+    monkeypatch.setattr(H.QuadHash, "raw", lambda self, x: pytest.fail("rows of a query's matrix were hashed one by one"))
+    monkeypatch.setattr(H, "LIFT_BYTES", 64 * 3 * 8 * (d * (d + 1) // 2))
+    assert np.allclose(family.raw_queries(ms, scales, shifts), want, rtol=1e-9, atol=1e-8)
+
+
+def test_curves_of_many_groups_in_one_scan(spark, data):
+    g = np.random.default_rng(6)
+    groups = [[R.TransformQuery(i, g.standard_normal((r, 14)), g.standard_normal(r), 7) for i in range(n)] for r, n in ((13, 70), (5, 3), (1, 1))]
+    truth = [scan.search_exact(data, own, 7) for own in groups]
+    for per_table in (1, 3):
+        index = I.build_index(data, 14, 12, per_table, "auto", layout="inline")
+        truths = []
+        for t in truth:
+            truths.append({})
+            for r in t.collect():
+                truths[-1].setdefault(r["qid"], []).append(r["id"])
+        got = I.recall_curves(index, groups, truths, 4)
+        for own, t, rows in zip(groups, truth, got, strict=True):
+            want = [(r["tables"], r["recall"], r["selectivity"]) for r in I.tables_to_recall(index, own, t, 4).orderBy("tables").collect()]
+            assert np.allclose(rows, want, rtol=1e-12)
+
+
 def test_every_row_against_all_in_blocks(spark, data, points):
     u = np.random.default_rng(8).standard_normal((6, 14))
     y = points @ u.T
