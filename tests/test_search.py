@@ -327,3 +327,42 @@ def test_hashed_texts_come_in_bounded_batches(spark, monkeypatch):
     assert {r["id"]: r["vec"] for r in features.hashed_text(rows, 64).collect()} == want
     sizes = [b.num_rows for b in run["f"](run["slots"].toArrow().to_batches())]
     assert max(sizes) == 6 and sum(sizes) == 50
+
+
+def test_any_number_of_survivors_in_two_scans(spark, data, queries, monkeypatch):
+    sk, keeps, made = sketch.Sketch(4), [], scan.Best.__init__
+    monkeypatch.setattr(sketch, "HELD", 30)
+    few = scan.vectors(scan.usable(data.where("id < 40"), 14))
+    for keep in (31, 120, 299, 1000):
+        want = found(scan.topk(sketch.scored_survivors(data, queries, sk, keep).select("qid", "id", "dist"), 7))
+        assert found(sketch.search_sketch(data, queries, 7, 4, keep)) == want
+        assert found(sketch.search_kept(few, queries, sk, keep, 7)) == found(scan.topk(sketch.scored_survivors(few, queries, sk, keep).select("qid", "id", "dist"), 7))
+    assert sketch.search_kept(few.limit(0), queries, sk, 31, 7).count() == 0
+
+    def noted(self, queries, keep, carried=0):
+        keeps.append(max(keep))
+        made(self, queries, keep, carried)
+
+    monkeypatch.setattr(scan.Best, "__init__", noted)
+    run = []
+    monkeypatch.setattr(type(data), "mapInArrow", lambda self, f, ddl: run.append(f) or spark.createDataFrame([], ddl))
+    sketch.search_sketch(data, queries, 7, 4, 200)
+    assert [len(list(f(iter(())))) for f in run] == [1, 0] and keeps == [7]
+
+
+def test_a_rebuilt_index_is_searched_in_one_scan(data, points, monkeypatch):
+    from xform_search.operators import index
+
+    g = np.random.default_rng(11)
+    a = g.standard_normal((14, 14))
+    sigma, spots = a @ a.T / 14, g.standard_normal((3, 14)) / 4
+    for sk, keep, held in ((None, 0, 1000), (sketch.Sketch(5), 40, 1000), (sketch.Sketch(5), 40, 10)):
+        monkeypatch.setattr(index, "HELD", held)
+        s = B.RebuildSearcher(data, 14, 6, 2, 1.0, 4, sketch=sk, keep=keep)
+        (counts, got), = s.search_run([(i, sigma, q) for i, q in enumerate(spots)], 5)
+        assert "Join" not in got._jdf.queryExecution().executedPlan().toString() or held == 10
+        pairs = B.l2_candidates(B.l2_buckets(scan.project_dataset(data, s.u), s.family, 2), s.family, 2, {i: s.u @ q for i, q in enumerate(spots)}, 4)
+        asked = [R.mahalanobis_query(i, sigma, q, 5) for i, q in enumerate(spots)]
+        kept = pairs if sk is None else scan.verify(pairs, data, [sk.query(t) for t in asked], keep)
+        assert found(got) == found(scan.verify(kept.select("qid", "id"), data, asked, 5))
+        assert counts.agg({"n": "sum"}).first()[0] == pairs.count()
