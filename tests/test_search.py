@@ -366,3 +366,23 @@ def test_a_rebuilt_index_is_searched_in_one_scan(data, points, monkeypatch):
         kept = pairs if sk is None else scan.verify(pairs, data, [sk.query(t) for t in asked], keep)
         assert found(got) == found(scan.verify(kept.select("qid", "id"), data, asked, 5))
         assert counts.agg({"n": "sum"}).first()[0] == pairs.count()
+
+
+def test_rows_against_all_rows_take_few_passes(spark, monkeypatch):
+    g = np.random.default_rng(12)
+    x = np.round(g.standard_normal((700, 3)), 1) + 50
+    x[30:60] = x[0]
+    data, u = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id long, vec array<double>").repartition(3), g.standard_normal((3, 3))
+    passes, one = [], scan.topk
+    monkeypatch.setattr(scan, "topk", lambda found, k, by="dist": passes.append(k) or one(found, k, by))
+    monkeypatch.setattr(scan, "TILE", 2048)
+    got = {}
+    for r in scan.search_rows(data, data, u, 4).collect():
+        got.setdefault(r["qid"], {})[r["rank"]] = (r["id"], r["dist"])
+    assert len(passes) == 2 and len(got) == 700
+    y = x @ u.T
+    for i in range(700):
+        dist = np.linalg.norm(y - y[i], axis=1)
+        order = [j for j in np.lexsort((np.arange(700), np.round(dist, 9))) if j != i][:4]
+        assert np.allclose([got[i][k][1] for k in (1, 2, 3, 4)], dist[order], atol=1e-9)
+    assert [got[40][k][0] for k in (1, 2, 3, 4)] == [0, 30, 31, 32]
