@@ -386,3 +386,15 @@ def test_rows_against_all_rows_take_few_passes(spark, monkeypatch):
         order = [j for j in np.lexsort((np.arange(700), np.round(dist, 9))) if j != i][:4]
         assert np.allclose([got[i][k][1] for k in (1, 2, 3, 4)], dist[order], atol=1e-9)
     assert [got[40][k][0] for k in (1, 2, 3, 4)] == [0, 30, 31, 32]
+
+
+def test_zeros_of_triangular_factors_are_not_multiplied():
+    g = np.random.default_rng(13)
+    x, ms = g.standard_normal((50, 600)), [np.triu(g.standard_normal((600, 600))) for _ in range(3)]
+    ms[1][:, 0] = 0
+    qs = [R.TransformQuery(i, m, g.standard_normal(len(m)), 5) for i, m in enumerate((*ms, np.zeros((2, 600))))] + [R.weighted_query(9, g.uniform(0, 1, 600), g.standard_normal(600), 5)]
+    stack = scan.Stack(qs)
+    assert sum(rows.size for _, rows, *_ in stack.pieces) < 0.65 * stack.rows.size
+    want = np.stack([((x @ t.matrix.T - t.q) ** 2).sum(axis=1) for t in qs], axis=1)
+    assert np.allclose(stack.squared(x), want, rtol=1e-10)
+    assert not scan.Stack([R.TransformQuery(0, g.standard_normal((9, 600)), np.zeros(9), 5)]).pieces
