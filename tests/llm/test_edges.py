@@ -398,3 +398,30 @@ def test_a_written_step_is_let_go_before_the_driver_tidies(spark, monkeypatch):
     monkeypatch.setattr(textkit, "tidy", lambda spark: seen.append([r() is None for r in made]))
     kept = [textkit.cut(step()) for _ in range(2)]
     assert seen == [[True], [True, True]] and [k.count() for k in kept] == [3, 3]
+
+
+def test_the_drivers_jvm_gives_back_what_it_has_freed_outside_its_heap(spark):
+    jvm = spark.sparkContext._jvm
+    pid = jvm.java.lang.ProcessHandle.current().pid()
+
+    def held():
+        return sum(int(x) for x in re.findall(r"Rss(?:Anon|Shmem):\s+(\d+)", open(f"/proc/{pid}/status").read())) / 1024
+
+    def deflater():
+        made = jvm.java.util.zip.Deflater()
+        made.setInput(b"some text " * 6000)
+        made.finish()
+        made.deflate(bytearray(70_000))
+        return made
+
+    textkit.tidy(spark)
+    made = [deflater() for _ in range(400)]
+    # every twentieth stays, so that what is freed lies between
+    for k, one in enumerate(made):
+        if k % 20:
+            one.end()
+    for _ in range(2):
+        jvm.System.gc()
+    collected = held()
+    textkit.tidy(spark)
+    assert collected - held() > 40

@@ -13,6 +13,7 @@ import gc
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+from py4j.protocol import Py4JError
 from pyspark.sql import functions as F
 
 CHUNK_BYTES = 1 << 21
@@ -162,10 +163,25 @@ def sent(df, rows: int = SENT_ROWS):
     return F.broadcast(df) if df.count() <= rows else df
 
 
+def trim_jvm(spark) -> None:
+    """What the driver's JVM has freed outside its heap (its compilers', for the most part) is given back to the machine; JVMs that can't keep it."""
+    jvm = spark._jvm
+    try:
+        name = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand")
+        # by reflection on the interface, as the server's own class is closed to callers
+        invoke = next(m for m in jvm.java.lang.Class.forName("javax.management.MBeanServer").getMethods() if m.getName() == "invoke")
+        given = spark.sparkContext._gateway.new_array(jvm.java.lang.Object, 4)
+        given[0], given[1] = name, "systemTrimNativeHeap"
+        invoke.invoke(jvm.java.lang.management.ManagementFactory.getPlatformMBeanServer(), given)
+    except Py4JError:
+        pass
+
+
 def tidy(spark) -> None:
-    """The driver drops what nothing refers to any more, shuffle files with it."""
+    """The driver drops what nothing refers to any more, shuffle files with it, and gives freed memory back."""
     gc.collect()
     spark._jvm.System.gc()
+    trim_jvm(spark)
     give_back()
 
 
