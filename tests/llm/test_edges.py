@@ -4,6 +4,7 @@ import itertools
 import json
 import random
 import re
+import tracemalloc
 import weakref
 
 import numpy as np
@@ -425,3 +426,16 @@ def test_the_drivers_jvm_gives_back_what_it_has_freed_outside_its_heap(spark):
     collected = held()
     textkit.tidy(spark)
     assert collected - held() > 40
+
+
+def test_stretches_are_copied_without_a_number_for_every_byte():
+    rng = np.random.default_rng(3)
+    flat, size = rng.integers(0, 256, 5000, dtype=np.uint8), rng.integers(0, 9, 500_000)
+    start = rng.integers(0, 4900, 500_000)
+    tracemalloc.start()
+    got = sentencepiece_bpe.spread(flat, start, size)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert most < 10 * len(got)
+    assert got.tobytes() == b"".join(flat[a : a + n].tobytes() for a, n in zip(start.tolist(), size.tolist(), strict=True))
+    assert not len(sentencepiece_bpe.spread(flat, start[:0], size[:0]))

@@ -31,6 +31,8 @@ from xform_search.llm.textkit import freed, pieces, texts_of
 LONG = 256
 #: Distinct words a worker remembers; beyond it the memory starts anew.
 REMEMBERED = 400_000
+#: Stretches whose places are held as numbers at a time.
+AT_ONCE = 1 << 15
 SPACE = "▁"
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 NONE = np.int64(1 << 40)
@@ -266,11 +268,15 @@ class Encoder:
 
 
 def spread(flat: np.ndarray, start: np.ndarray, size: np.ndarray) -> np.ndarray:
-    """The stretches flat[start : start + size], one after the other."""
-    if not len(start):
-        return flat[:0]
-    shift = start - (np.cumsum(size) - size)
-    return flat[np.repeat(shift, size) + np.arange(int(size.sum()))]
+    """The stretches flat[start : start + size], one after the other; places are worked out for ``AT_ONCE`` stretches at a time."""
+    out, done = np.empty(int(size.sum()), flat.dtype), 0
+    for k in range(0, len(start), AT_ONCE):
+        own = size[k : k + AT_ONCE]
+        end = np.cumsum(own)
+        total = int(end[-1])
+        out[done : done + total] = flat[np.repeat(start[k : k + AT_ONCE] - (end - own), own) + np.arange(total)]
+        done += total
+    return out
 
 
 ENCODED = "doc_id long, ids array<int>, decoded string"
