@@ -88,6 +88,20 @@ def groups_of(nodes, pairs):
     return root
 
 
+def test_exploded_fingerprints_are_not_sent_to_the_driver(spark, monkeypatch):
+    plans = []
+
+    def ran(frame):
+        frame.collect()
+        plans.append(frame._jdf.queryExecution().executedPlan().toString())
+        return frame
+
+    monkeypatch.setattr(simhash, "cut", ran)
+    prints = spark.range(400).select(F.xxhash64(F.expr("id div 2")).bitwiseXOR(F.expr("id % 2")).alias("fp")).distinct()
+    assert ran(simhash.links(prints, crowded=1)).count() == ran(simhash.links(prints)).count() == 200
+    assert len(plans) == 4 and not any("BroadcastHashJoin" in plan.split("== Initial Plan ==")[0] for plan in plans)
+
+
 def test_flips_are_all_numbers_of_so_many_bits(spark):
     for count, want in ((0, 1), (1, 64), (2, 2016)):
         got = spark.range(1).select(F.expr(simhash.flips(count))).first()[0]

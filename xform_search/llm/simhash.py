@@ -97,11 +97,12 @@ def links(fps: DataFrame, distance: int = DISTANCE, blocks: int = BLOCKS, crowde
     masks = F.array(*[F.lit(signed(m)) for m in block_masks(blocks, distance)])
     keyed = fps.select("fp", F.posexplode(masks).alias("t", "mask")).select("fp", "t", F.col("fp").bitwiseAND(F.col("mask")).alias("key"))
     buckets = keyed.groupBy("t", "key").agg(F.count("*").alias("n")).where("n > 1")
-    shared = keyed.join(buckets, ["t", "key"])
+    # sorted and merged: after an explode Spark takes a table for a fraction of its size and would send it to the driver
+    shared = keyed.join(buckets.hint("merge"), ["t", "key"])
     shared = cut(shared.select("fp", "t", "key", "n"))
     small = shared.where(F.col("n") <= crowded)
     left, right = small.select("t", "key", F.col("fp").alias("a")), small.select("t", "key", F.col("fp").alias("b"))
-    near = left.join(right, ["t", "key"]).where("a < b").where(F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= distance).select("a", "b")
+    near = left.join(right.hint("merge"), ["t", "key"]).where("a < b").where(F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) <= distance).select("a", "b")
     return near.unionByName(through_centres(shared.where(F.col("n") > crowded).select("fp").distinct(), distance)).distinct()
 
 
@@ -123,7 +124,7 @@ def through_centres(fps: DataFrame, distance: int = DISTANCE) -> DataFrame:
     if 2 * near < distance:
         centres = centres.unionByName(flipped([near + 1], False))
     least = centres.groupBy("centre").agg(F.min(F.when(F.col("near"), F.col("fp"))).alias("a"), F.count("*").alias("n")).where("a IS NOT NULL AND n > 1").select("centre", "a")
-    return centres.join(least, "centre").where("a <> fp").select(F.least("a", "fp").alias("a"), F.greatest("a", "fp").alias("b")).distinct()
+    return centres.join(least.hint("merge"), "centre").where("a <> fp").select(F.least("a", "fp").alias("a"), F.greatest("a", "fp").alias("b")).distinct()
 
 
 def components(pairs: DataFrame, rounds: int = 64) -> DataFrame:
