@@ -398,3 +398,37 @@ def test_zeros_of_triangular_factors_are_not_multiplied():
     want = np.stack([((x @ t.matrix.T - t.q) ** 2).sum(axis=1) for t in qs], axis=1)
     assert np.allclose(stack.squared(x), want, rtol=1e-10)
     assert not scan.Stack([R.TransformQuery(0, g.standard_normal((9, 600)), np.zeros(9), 5)]).pieces
+
+
+def test_bins_far_apart_take_no_memory():
+    import tracemalloc
+
+    g = np.random.default_rng(14)
+    score = np.exp(g.standard_normal((2000, 100)))
+    score[7] = 0
+    bins, query = sketch._bins(score), np.tile(np.arange(100), 2000)
+    tracemalloc.start()
+    held = sketch._Counts()
+    for at in range(0, 2000, 100):
+        held.add(query[100 * at : 100 * at + 10_000], bins[at : at + 100].ravel())
+    q, b, n = held.found()
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 30 << 20
+    want = {}
+    for j, x in zip(query.tolist(), bins.ravel().tolist(), strict=True):
+        want[j, x] = want.get((j, x), 0) + 1
+    assert dict(zip(zip(q.tolist(), b.tolist(), strict=True), n.tolist(), strict=True)) == want
+
+
+def test_online_queries_leave_nothing_in_the_executors_heap(spark, points, monkeypatch):
+    from xform_search.catalog import workloads
+    from xform_search.sources import folders
+
+    dropped, kept = [], []
+    monkeypatch.setattr(type(spark.range(1)), "persist", lambda self, *a: kept.append(self) or self)
+    monkeypatch.setattr(folders, "drop", lambda spark, path, drop=folders.drop: dropped.append(path) or drop(spark, path))
+    rows = spark.createDataFrame([(i, v.tolist(), i % 2) for i, v in enumerate(points)], "id long, vec array<double>, label int")
+    got = {r["method"]: r for r in workloads.online(spark, rows, "label", 14, count=6, k=5, methods=("exact", "index", "lazy", "sketch")).collect()}
+    assert got["exact"]["recall"] == 1.0 and got["exact"]["queries"] == 6 and len(got) == 4
+    assert not kept and len(dropped) >= 2
