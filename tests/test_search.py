@@ -3,6 +3,7 @@
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from xform_search.operators import baselines as B
 from xform_search.operators import dual as D
@@ -432,3 +433,33 @@ def test_online_queries_leave_nothing_in_the_executors_heap(spark, points, monke
     got = {r["method"]: r for r in workloads.online(spark, rows, "label", 14, count=6, k=5, methods=("exact", "index", "lazy", "sketch")).collect()}
     assert got["exact"]["recall"] == 1.0 and got["exact"]["queries"] == 6 and len(got) == 4
     assert not kept and len(dropped) >= 2
+
+
+def test_sparse_texts_give_the_same_as_dense_ones(spark, monkeypatch):
+    from xform_search.sources import features
+
+    d, g = 64, np.random.default_rng(15)
+    texts = [" ".join(f"w{j}" for j in g.integers(0, 300, g.integers(0, 90))) for _ in range(120)]
+    rows = spark.createDataFrame([*enumerate(texts), (120, None), (121, "")], "id long, text string").repartition(3)
+    monkeypatch.setattr(features, "HASHED_WORDS", 100)
+    wide, narrow = features.hashed_text(rows, d), features.hashed_text(rows, d, sparse=True)
+    want = {r["id"]: np.array(r["vec"]) for r in wide.collect()}
+    got = {r["id"]: features.dense(r["vec"], d) for r in narrow.collect()}
+    assert len(got) == 122 and all((got[i] == want[i]).all() for i in want)
+    qs = [R.TransformQuery(i, g.standard_normal((9, d)), g.standard_normal(9), 5) for i in range(3)]
+    assert found(scan.search_exact(narrow, qs)) == found(scan.search_exact(wide, qs))
+    monkeypatch.setattr(sketch, "HELD", 10)
+    for keep in (7, 40):
+        assert found(sketch.search_sketch(narrow, qs, 5, 4, keep)) == found(sketch.search_sketch(wide, qs, 5, 4, keep))
+
+
+@pytest.mark.parametrize("run", ["w_d4094", "w_scaling"])
+def test_wide_texts_are_kept_by_their_words(spark, monkeypatch, run):
+    from xform_search.catalog import workloads
+
+    seen, kept, made = [], [], workloads.method_times
+    monkeypatch.setattr(type(spark.range(1)), "persist", lambda self, *a: kept.append(self) or self)
+    monkeypatch.setattr(workloads, "method_times", lambda spark, data, *a: seen.append(scan.sparse(data)) or made(spark, data, *a))
+    sf = "/root/testdata/sf0.001"
+    got = (workloads.wide_spans(spark, sf, 254, 15, 1) if run == "w_d4094" else workloads.scaling(spark, sf, (62, 126), 1)).collect()
+    assert seen == [True] * len(seen) and len(got) == 2 and not kept
