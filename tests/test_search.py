@@ -463,3 +463,29 @@ def test_wide_texts_are_kept_by_their_words(spark, monkeypatch, run):
     sf = "/root/testdata/sf0.001"
     got = (workloads.wide_spans(spark, sf, 254, 15, 1) if run == "w_d4094" else workloads.scaling(spark, sf, (62, 126), 1)).collect()
     assert seen == [True] * len(seen) and len(got) == 2 and not kept
+
+
+def test_factors_of_wide_jobs_come_from_all_texts_of_all_sources(spark, tmp_path):
+    from xform_search.catalog import workloads
+    from xform_search.sources import features
+
+    g, d = np.random.default_rng(16), 128
+    rows = [(i, " ".join(f"w{j}" for j in g.integers(0, 400, g.integers(1, 60))), "ab"[i % 2]) for i in range(160)]
+    rows += [(500 + i, f"w{i} w{i % 3} and", None) for i in range(6)] + [(600, "alone", "c"), (700, "w1 w1", "d"), (701, "w1 w1", "d"), (702, "w1 w1", "d")]
+    rows += [(800 + i, f"w{i} w{i + 7} x{i % 2}", "e") for i in range(3)]
+    spark.createDataFrame(rows, "doc_id long, text string, source string").repartition(5).write.parquet(f"{tmp_path}/documents.parquet")
+    texts = spark.read.parquet(f"{tmp_path}/documents.parquet").select(F.col("doc_id").alias("id"), "text", "source", F.xxhash64("doc_id").alias("h"))
+    docs = features.hashed_text(texts, d).collect()
+    x = {r["id"]: np.array(r["vec"], float) for r in docs}
+    want = {}
+    for j, name in enumerate((None, "a", "b", "c", "d", "e")):
+        own = np.array([x[r["id"]] for r in sorted((r for r in docs if r["source"] == name), key=lambda r: r["h"])])
+        if len(own) >= 3:
+            _, s, vt = np.linalg.svd(own[1:] - own[1:].mean(axis=0), full_matrices=False)
+            u = (s[:8, None] / s[0] if s[0] > 1e-9 else np.zeros((len(s), 1))) * vt[:8]
+            want[j] = np.sort([np.linalg.norm(u @ (v - own[0])) for v in x.values()])[:5]
+    for at_once in (1, 128 << 20):
+        got = {}
+        for r in workloads.wide_jobs(spark, str(tmp_path), d, at_once=at_once).orderBy("qid", "rank").collect():
+            got.setdefault(r["qid"], []).append(r["dist"])
+        assert got.keys() == want.keys() and all(np.allclose(got[j], want[j], atol=2e-6) for j in want)
